@@ -1,4 +1,26 @@
-"""Queries."""
+"""Queries of the duplicate operators (6 and 9)."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import minhash_dedup, suffix_dedup
+from .common import table
+
+#: Fixed by the contract of query 6; 24 bands of 4 rows miss a pair at 0.85 less than once in 1e7.
+CONTRACT = {"shingle": 3, "percent": 85, "bands": 24, "rows": 4}
+
+
+def op6_odd_sketch_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash_dedup.near_duplicates(table(spark, sf_dir, "documents"), **CONTRACT)
+
+
+def op9_deep_shallow_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"), 50)
+    removed = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["stop"] - s["start"])
+    return out.select("doc_id", "n_bytes", removed.alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
+QUERIES = {"op6_odd_sketch_near_dedup": op6_odd_sketch_near_dedup, "op9_deep_shallow_dedup": op9_deep_shallow_dedup}
+ORACLES: dict[str, str] = {}
