@@ -1,4 +1,24 @@
-"""Queries."""
+"""Queries of the native filters (1, 2 and 10)."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from . import decontaminate, outlier_rules, url_rules
+from .common import table
+
+
+def op1_spaced_seed_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op2_mcd_outliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return outlier_rules.judge(table(spark, sf_dir, "documents")).drop("distance")
+
+
+def op10_url_association_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_rules.judge(table(spark, sf_dir, "pages")).drop("mined")
+
+
+QUERIES = {"op1_spaced_seed_decontamination": op1_spaced_seed_decontamination, "op2_mcd_outliers": op2_mcd_outliers, "op10_url_association_rules": op10_url_association_rules}
+ORACLES: dict[str, str] = {}
