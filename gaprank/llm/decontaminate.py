@@ -89,3 +89,9 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     out = docs.select(F.col(id_col).alias("doc")).join(per, "doc", "left")
     bad = F.col("n_items").isNotNull()
     return out.select(F.col("doc").alias(id_col), bad.alias("contaminated"), F.coalesce("n_items", F.lit(0)).cast("long").alias("n_items"), F.col("item").alias("item_id"), F.coalesce("agree", F.lit(0)).cast("long").alias("agree"), (~bad).alias("kept"))
+
+
+def clean(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", **names) -> DataFrame:
+    """The rows of docs, all columns, whose id no match has flagged."""
+    bad = matches(docs, benchmark, id_col, text_col, **names).select(F.col("doc").alias(id_col)).distinct()
+    return docs.join(_sized(stored(bad, "flagged")), id_col, "left_anti").select(*docs.columns)
