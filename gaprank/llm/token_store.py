@@ -19,8 +19,10 @@ from pyspark.sql import Window as W
 
 from .common import stored
 
-CACHE_CHUNKS = 400_000
-BATCH_CHARS = 2_000_000
+CACHE_CHUNKS = 500_000
+#: Closing marks; a run of them is one piece.
+MARKS = "!\"#$%&()*+,-./:;<=>?@[]^_`{|}~"
+BATCH_CHARS = 1_000_000
 PART_DOCS = 8_192
 #: Stands for a null id in the files.
 NO_ID = -(2**63)
@@ -32,29 +34,65 @@ _encoders: dict[str, tuple] = {}
 class ChunkEncoder:
     """Ids of texts by the tokenizers library. Texts are cut at spaces and line feeds, where this kind of
     vocabulary (word ends, white space dropped) never joins pieces; distinct chunks are encoded once and
-    kept in a bounded cache."""
+    kept in a bounded cache. A chunk of plain letters and closing marks is two pieces, and its lower-cased
+    letters go straight to the library's model; below U+0300 the normalizer does no more than that."""
 
     def __init__(self, path: str, width: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
-        self.tok, self.width, self.cache = Tokenizer.from_file(path), width, {}
+        from .bpe import byte_symbols
 
-    def encode(self, texts: list[str], end: bytes) -> list[bytes]:
-        import numpy as np
+        self.tok, self.width = Tokenizer.from_file(path), width
+        self.cache: dict[str, bytes] = {}
+        self.words: dict[str, bytes] = {}
+        self.symbols = byte_symbols()
+        self.simple = self.tok.encode("Ab.", add_special_tokens=False).ids == [t.id for w in ("ab", ".") for t in self.tok.model.tokenize(w)]
+
+    def _pack(self, ids) -> bytes:
+        import array
+
+        return array.array("I" if self.width == "<u4" else "H", ids).tobytes()
+
+    def _word(self, word: str) -> bytes:
+        known = self.words.get(word)
+        if known is None:
+            shown = word if word.isascii() else "".join([self.symbols[b] for b in word.encode()])
+            known = self.words[word] = self._pack([t.id for t in self.tok.model.tokenize(shown)])
+        return known
 
+    def _library(self, chunks: list[str]) -> None:
+        for at in range(0, len(chunks), 2_000):
+            part = chunks[at : at + 2_000]
+            for w, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
+                self.cache[w] = self._pack(e.ids)
+
+    def _learn(self, unseen: set[str]) -> None:
+        cache, plain, rest = self.cache, [], []
+        for w in unseen:
+            word = w.rstrip(MARKS)
+            if word.isalpha() and self.simple and (word.isascii() or max(word) < "\u0300"):
+                low = word.lower()
+                if low.isalpha():
+                    plain.append((w, low, w[len(word) :]))
+                    continue
+            rest.append(w)
+        rest.extend({t for _, _, t in plain}.difference(cache).difference(rest))
+        self._library(rest)
+        for w, low, tail in plain:
+            cache[w] = self._word(low) + cache[tail]
+
+    def encode(self, texts: list[str], end: bytes) -> list[bytes]:
         cache = self.cache
-        if len(cache) > CACHE_CHUNKS:
+        if len(cache) > CACHE_CHUNKS or len(self.words) > CACHE_CHUNKS:
             cache.clear()
+            self.words.clear()
         runs = [t.replace("\n", " ").split(" ") for t in texts]
         unseen: set[str] = set()
         for r in runs:
             unseen.update(r)
         unseen.difference_update(cache)
-        unseen = list(unseen)
-        for at in range(0, len(unseen), 20_000):
-            part = unseen[at : at + 20_000]
-            for w, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
-                cache[w] = np.array(e.ids, self.width).tobytes()
+        self._learn(unseen)
         get = cache.__getitem__
         return [b"".join(map(get, r)) + end for r in runs]
 
