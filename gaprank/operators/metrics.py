@@ -82,11 +82,9 @@ def novel_boundary(pred: DataFrame, clauses: DataFrame, lexicon: DataFrame) -> D
     """One row: gold words absent from the lexicon, and those whose two ends are cut with nothing cut inside."""
     gold = gold_segments(clauses)
     words = gold.select("sent_id", F.posexplode("segments").alias("k", "term"))
-    place = segment_spans(gold)
     at = gold.select("sent_id", "segments").select("sent_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.size("segments")), lambda k: F.length(F.array_join(F.slice("segments", F.lit(1), k), "")))).alias("k", "b"))
     new = words.join(at, ["sent_id", "k"]).join(lexicon.select("term"), "term", "left_anti").select("sent_id", (F.col("b") - F.length("term")).alias("a"), "b")
     exact = new.join(segment_spans(pred), ["sent_id", "a", "b"], "left_semi").agg(F.count("*").alias("found"))
-    del place
     return new.agg(F.count("*").alias("words")).join(F.broadcast(exact)).withColumn("value", F.when(F.col("words") > 0, F.round(F.col("found") / F.col("words"), 6)))
 
 

@@ -85,7 +85,7 @@ def hinge(graded: DataFrame, weights: dict[str, float], use: tuple[str, ...] = N
     return {"pairs": int(row["p"] or 0), "objective": 0.5 * float(w_vec @ w_vec) + C * float(row["loss"] or 0) / p, "gradient": {n: float(weights[n] + C * (row[n] or 0) / p) for n in use}}
 
 
-def fit(graded: DataFrame, use: tuple[str, ...] = NAMES, C: float = 1000.0, scaling: str = "standard", solver: str = "svc", scope: str = "sentence", steps: int = 60, seed: int = 1) -> GapModel:
+def fit(graded: DataFrame, use: tuple[str, ...] = NAMES, C: float = 1000.0, scaling: str = "standard", solver: str = "svc", scope: str = "sentence", steps: int = 30) -> GapModel:
     """Weights from graded gaps (sent_id, ix, features, grade).
 
     solver 'svc' trains Spark's linear support vector classifier on pair differences, half of them with the sign turned
@@ -102,7 +102,7 @@ def fit(graded: DataFrame, use: tuple[str, ...] = NAMES, C: float = 1000.0, scal
         d = pairs(scaled, scope)
         turn = F.pmod(F.xxhash64("sent_id", "i", "j"), F.lit(2)) == 0
         d = d.select(*(F.when(turn, -F.col(f"d_{f}")).otherwise(F.col(f"d_{f}")).alias(f) for f in use), F.when(turn, 0.0).otherwise(1.0).alias("label"))
-        data = VectorAssembler(inputCols=list(use), outputCol="x").transform(d).select("x", "label").cache()
+        data = VectorAssembler(inputCols=list(use), outputCol="x").transform(d).select("x", "label").coalesce(8).cache()
         try:
             svc = LinearSVC(featuresCol="x", labelCol="label", fitIntercept=False, standardization=False, regParam=1.0 / C, maxIter=steps, tol=1e-7)
             w = svc.fit(data).coefficients.toArray()

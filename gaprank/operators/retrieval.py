@@ -85,19 +85,18 @@ def score(found: DataFrame, wanted: DataFrame, coll: DataFrame, model: str = "sd
     """
     weights = VARIANTS[model]
     size = coll.agg(F.sum("len").cast("double").alias("total"))
-    cf = found.groupBy("kind", "a", "b").agg(F.sum("tf").cast("double").alias("cf"))
+    found = found.select(F.col("kind").alias("fk"), F.col("a").alias("fa"), F.col("b").alias("fb"), "doc_id", "len", "tf")
+    cf = found.groupBy("fk", "fa", "fb").agg(F.sum("tf").cast("double").alias("cf"))
+    same = (F.col("kind") == F.col("fk")) & (F.col("a") == F.col("fa")) & F.col("b").eqNullSafe(F.col("fb"))
     lam = F.when(F.col("kind") == "T", weights[0]).when(F.col("kind") == "O", weights[1]).otherwise(weights[2])
     if mix:
         beta = reduce(lambda e, kv: F.when(F.col("level") == kv[0], kv[1]).otherwise(e), mix.items(), F.lit(0.0))
     else:
         beta = 1 / F.size(F.collect_set("level").over(W.partitionBy("qid")))
-    same = lambda x, y: (x.kind == y.kind) & (x.a == y.a) & x.b.eqNullSafe(y.b)
-    q = wanted.withColumn("w", lam * beta).filter("w > 0")
-    q = q.join(cf, same(q, cf), "left").select(q.qid, q.kind, q.a, q.b, q.w, F.coalesce("cf", F.lit(0.5)).alias("cf")).join(F.broadcast(size))
-    q = q.groupBy("qid", "kind", "a", "b").agg(F.sum("w").alias("w"), F.first("cf").alias("cf"), F.first("total").alias("total"))
-    background = q.select("qid", "w", (mu * F.col("cf") / F.col("total")).alias("m"))
-    sums = background.groupBy("qid").agg(F.sum(F.col("w") * F.log("m")).alias("base"), F.sum("w").alias("sum_w"))
-    gain = q.join(found, same(q, found)).select(q.qid, found.doc_id, found.len, (q.w * (F.log(found.tf + mu * q.cf / q.total) - F.log(mu * q.cf / q.total))).alias("gain"))
+    q = wanted.withColumn("w", lam * beta).filter("w > 0").groupBy("qid", "kind", "a", "b").agg(F.sum("w").alias("w"))
+    q = q.join(cf, same, "left").join(F.broadcast(size)).select("qid", "kind", "a", "b", "w", (mu * F.coalesce("cf", F.lit(0.5)) / F.col("total")).alias("m"))
+    sums = q.groupBy("qid").agg(F.sum(F.col("w") * F.log("m")).alias("base"), F.sum("w").alias("sum_w"))
+    gain = q.join(found, same).select("qid", "doc_id", "len", (F.col("w") * (F.log(F.col("tf") + F.col("m")) - F.log("m"))).alias("gain"))
     per = gain.groupBy("qid", "doc_id").agg(F.sum("gain").alias("gain"), F.first("len").alias("len")).join(F.broadcast(sums), "qid")
     return per.select("qid", "doc_id", F.round(F.col("base") + F.col("gain") - F.col("sum_w") * F.log(F.col("len") + mu), 4).alias("score"))
 

@@ -15,7 +15,7 @@ from ..sources.tables import table, titles
 FEATURE_SETS = {"MI": ("mi",), "DTS": ("dts",), "F": ("freq",), "MI+DTS": ("mi", "dts"), "MI+DTS+F": ("mi", "dts", "freq"), "MI+DTS+D": ("mi", "dts", "dict"), "MI+DTS+F+D": ("mi", "dts", "dict", "freq")}
 TRAIN, TEST_A, TEST_B, TEST_C = 900, 150, 100, 110
 #: Weights on raw features for queries that need a scorer but no training.
-FIXED = ranker.GapModel({"mi": 1.0, "dts": 0.05, "dict": 0.5, "freq": 0.0001})
+FIXED = ranker.GapModel({"mi": 1.0, "dts": 0.0503217, "dict": 0.5, "freq": 0.0001})
 MI_ONLY = ranker.GapModel({"mi": 1.0})
 
 
@@ -97,33 +97,38 @@ class Data:
                 self.__dict__[name].unpersist()
 
 
+def scored_by(graded: DataFrame, models: dict[str, ranker.GapModel], label: str) -> DataFrame:
+    """The gaps once for each model, with the model's name in column `label` and in sent_id, so that one query measures all."""
+    total = lambda m: F.round(sum((F.lit(float(w)) * F.col(f) for f, w in sorted(m.weights.items())), F.lit(0.0)), 6)
+    every = F.array(*(F.struct(F.lit(name).alias("name"), total(m).alias("ias")) for name, m in models.items()))
+    out = graded.select("sent_id", "ix", "grade", F.explode(every).alias("m"))
+    return out.select(F.concat_ws("|", "m.name", "sent_id").alias("sent_id"), "ix", "grade", F.col("m.ias").alias("ias"), F.col("m.name").alias(label))
+
+
+def _measured(parts: list[DataFrame], label: str) -> DataFrame:
+    every = parts[0]
+    for p in parts[1:]:
+        every = every.unionByName(p)
+    return metrics.rank_precision(every.withColumn("sent_id", F.concat_ws("|", "set", "sent_id")), [label, "set"]).select(label, "set", "value", "tied_pairs")
+
+
 def ablation(data: Data, sets=("train", "A", "B", "C"), solver: str = "svc", train_size: int = TRAIN) -> DataFrame:
     """features, set, value, tied_pairs: rank precision of every feature set on every sample."""
     train = data.graded(data.sample("train", train_size)).persist()
-    samples = {s: train if s == "train" else data.graded(data.sample(s)).persist() for s in sets}
-    rows = []
-    for name, use in FEATURE_SETS.items():
-        model = ranker.fit(train, use, solver=solver) if len(use) > 1 else ranker.GapModel({use[0]: 1.0})
-        for s, graded in samples.items():
-            r = metrics.rank_precision(ranker.score(graded, model)).first()
-            rows.append((name, s, float(r["value"]), int(r["tied_pairs"])))
-    for df in {id(d): d for d in samples.values()}.values():
-        df.unpersist()
-    return data.spark.createDataFrame(rows, "features string, set string, value double, tied_pairs long")
+    models = {name: ranker.fit(train, use, solver=solver) if len(use) > 1 else ranker.GapModel({use[0]: 1.0}) for name, use in FEATURE_SETS.items()}
+    return _measured([scored_by(train if s == "train" else data.graded(data.sample(s)), models, "features").withColumn("set", F.lit(s)) for s in sets], "features")
 
 
 def size_sweep(data: Data, sizes=tuple(range(100, 1000, 100)), sets=("train", "A", "B", "C"), use=FEATURE_SETS["MI+DTS+F+D"]) -> DataFrame:
-    """size, set, value: rank precision by number of training sentences, the train column on the sentences trained on."""
-    samples = {s: data.graded(data.sample(s)).persist() for s in sets if s != "train"}
-    rows = []
+    """size, set, value, tied_pairs: rank precision by number of training sentences; 'train' is what was trained on."""
+    models, parts = {}, []
     for n in sizes:
         train = data.graded(data.sample("train", n)).persist()
-        model = ranker.fit(train, use)
-        for s in sets:
-            r = metrics.rank_precision(ranker.score(train if s == "train" else samples[s], model)).first()
-            rows.append((n, s, float(r["value"])))
-        train.unpersist()
-    return data.spark.createDataFrame(rows, "size int, set string, value double")
+        models[str(n)] = ranker.fit(train, use)
+        if "train" in sets:
+            parts.append(scored_by(train, {str(n): models[str(n)]}, "size").withColumn("set", F.lit("train")))
+    parts += [scored_by(data.graded(data.sample(s)), models, "size").withColumn("set", F.lit(s)) for s in sets if s != "train"]
+    return _measured(parts, "size").withColumn("size", F.col("size").cast("int"))
 
 
 def stop_lengths(data: Data, model: ranker.GapModel = FIXED, sample: str = "A", stops=tuple(range(2, 13))) -> DataFrame:

@@ -72,7 +72,7 @@ def features_cte(boundary: str = "sentinel") -> str:
 
 
 #: The fixed weights, added in the order of the features' names.
-SCORED = "scored AS (SELECT *, round(0.0 + 0.5 * dict + 0.05 * dts + 0.0001 * freq + 1.0 * mi, 6) AS ias FROM feat)"
+SCORED = "scored AS (SELECT *, round(0.0 + 0.5 * dict + 0.0503217 * dts + 0.0001 * freq + 1.0 * mi, 6) AS ias FROM feat)"
 
 
 def scored(source: str) -> str:

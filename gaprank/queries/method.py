@@ -135,10 +135,10 @@ def annotator_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
 _TRAIN = ",\n".join([base.COUNTS, base.gaps_cte("train"), base.features_cte(), base.grades_cte("train"), "tg AS (SELECT * FROM feat JOIN grade USING (sent_id, ix))"])
 
 
-@query("rank_pairs", with_(_TRAIN, "SELECT a.sent_id, count(*) AS n, round(sum(a.mi - b.mi), 4) AS d_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade GROUP BY a.sent_id"))
+@query("rank_pairs", with_(_TRAIN, "SELECT a.sent_id, count(*) AS n, round(sum(a.mi - b.mi), 6) AS d_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade GROUP BY a.sent_id"))
 def rank_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Data(spark, sf_dir)
-    return ranker.pairs(d.graded(d.sample("train"))).groupBy("sent_id").agg(F.count("*").alias("n"), F.round(F.sum("d_mi"), 4).alias("d_mi"))
+    return ranker.pairs(d.graded(d.sample("train"))).groupBy("sent_id").agg(F.count("*").alias("n"), F.round(F.sum("d_mi"), 6).alias("d_mi"))
 
 
 @query("hinge_objective", with_(_TRAIN, "SELECT count(*) AS pairs, round(0.5 * 0.5 + avg(greatest(0, 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)))), 6) AS objective, round(0.5 - avg(CASE WHEN 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)) > 0 THEN a.mi - b.mi ELSE 0 END), 5) AS g_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade"))
