@@ -17,33 +17,40 @@ from pyspark.sql import functions as F
 #: The model is fitted on at most SAMPLE labelled rows, those with the smallest hashes of their id.
 SAMPLE = 12_000
 BITS = 18
-MIN_DOCS = 5
-PREFIX = 5
-EPOCHS, BATCH, RATE, DECAY = 10, 64, 0.15, 1e-5
+MIN_DOCS = 8
+#: Tokens count that stand in more texts below the highest grade than chance explains, by so many standard errors.
+SIGNIFICANT = 3.5
+#: Starts of words that are features beside the word: stems that inflection changes.
+PREFIXES = (4, 5)
+EPOCHS, BATCH, RATE, DECAY = 80, 64, 0.7, 1e-6
 CACHE = 400_000
+#: Least probability of the upper grades of an accepted text.
+ACCEPT = 0.8
 _TAIL_MARKS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 
 
+#: The first slots hold features of the whole text. Those of single tokens follow, and their weights never rise above 0:
+#: a token can speak against a text, but many plain ones can't outweigh it, however long the text.
+WHOLE = 4_096
+
+
 def _slot(kind: str, value: str) -> int:
     import xxhash
 
-    return xxhash.xxh64_intdigest(f"{kind}\x1f{value}") & ((1 << BITS) - 1)
+    h = xxhash.xxh64_intdigest(f"{kind}\x1f{value}")
+    return WHOLE + h % ((1 << BITS) - WHOLE) if kind in "wp" else h % WHOLE
 
 
 class Features:
-    """Slots of a text: of each distinct token its lower-cased word and the word's start; of all tokens the
+    """Slots of a text: of each distinct token its lower-cased word and the word's starts; of all tokens the
     shares of their kinds of endings, of capitals and of repeats, in steps; and its length, in steps."""
 
-    def __init__(self):
-        self.known: dict[str, tuple[int, int]] = {}
-        self.kinds: dict[str, int] = {}
-
-    def token(self, raw: str) -> tuple[int, int, str]:
+    def token(self, raw: str) -> tuple[list[int], str]:
         core = raw.strip(_TAIL_MARKS)
         low = core.lower()
         kind = "A" if len(core) > 1 and core.isupper() else "0" if core.isdigit() else "a" if core else "-"
         tail = raw[len(raw.rstrip(_TAIL_MARKS)) :]
-        return _slot("w", low), _slot("p", low[:PREFIX]), kind + tail[:3]
+        return [_slot("w", low), *(_slot("p", low[:k]) for k in PREFIXES if len(low) >= k)], kind + tail[:3]
 
     @staticmethod
     def steps(share: float) -> int:
@@ -59,8 +66,8 @@ class Features:
         own = set(raw)
         out, kinds = [], {}
         for t in own:
-            w, p, k = self.token(t)
-            out += (w, p)
+            slots, k = self.token(t)
+            out += slots
             kinds[k] = kinds.get(k, 0) + 1
         return out + self.whole(len(raw), len(own), kinds)
 
@@ -88,7 +95,8 @@ class Model:
 
 
 def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3) -> Model:
-    """Mini-batch maximum likelihood with adaptive steps; slots of fewer than MIN_DOCS rows keep weight 0."""
+    """Mini-batch maximum likelihood with adaptive steps; slots of fewer than MIN_DOCS rows, and tokens
+    that don't tell the grades apart, keep weight 0."""
     size = 1 << BITS
     thresholds = np.linspace(-1.0, 1.0, n_grades - 1) if n_grades > 2 else np.zeros(1)
     if not len(rows):
@@ -96,8 +104,18 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3
     seen = np.zeros(size, np.int32)
     for r in rows:
         seen[np.unique(r)] += 1
+    low = np.zeros(size, np.int32)
+    for r, y in zip(rows, grades):
+        if y < n_grades - 1:
+            low[np.unique(r)] += 1
+    base = min(max(float(np.mean(grades < n_grades - 1)), 0.01), 0.99)
     keep = seen >= MIN_DOCS
-    rows = [r[keep[r]] for r in rows]
+    keep[WHOLE:] &= ((low - base * seen) / np.sqrt(np.maximum(seen, 1) * base * (1 - base)))[WHOLE:] >= SIGNIFICANT
+    slots_kept = np.flatnonzero(keep)
+    place = np.cumsum(keep) - 1
+    rows = [place[r[keep[r]]] for r in rows]
+    token = slots_kept >= WHOLE
+    size = len(slots_kept)
     w, square = np.zeros(size), np.full(size, 1e-8)
     share = np.array([(np.sum(grades > k) + 1) / (len(grades) + 2) for k in range(n_grades - 1)])
     t = np.log((1 - share) / share)
@@ -106,7 +124,7 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3
     padded = np.concatenate([[-np.inf], t, [np.inf]])
     sigmoid = lambda x: 1 / (1 + np.exp(-np.clip(x, -50, 50)))
     for epoch in range(EPOCHS):
-        rate = RATE / (1 + 0.3 * epoch)
+        rate = RATE / (1 + 0.02 * epoch)
         order = rng.permutation(len(rows))
         for at in range(0, len(order), BATCH):
             ids = order[at : at + BATCH]
@@ -122,12 +140,14 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3
             grad = np.bincount(slots, slope[which], size) / len(ids) + DECAY * w
             square += grad * grad
             w -= rate * grad / np.sqrt(square)
+            w[token] = np.minimum(w[token], 0)
             g = np.array([-np.sum(du[y == k] / p[y == k]) + np.sum(dl[y == k + 1] / p[y == k + 1]) for k in range(len(t))]) / len(ids)
             t_square += g * g
             t = np.maximum.accumulate(t - rate * g / np.sqrt(t_square))
             padded[1:-1] = t
-    w[np.abs(w) < 1e-4] = 0
-    return Model(w, t)
+    whole = np.zeros(1 << BITS)
+    whole[slots_kept] = np.where(np.abs(w) < 1e-4, 0, w)
+    return Model(whole, t)
 
 
 def train(docs: DataFrame, ratings: DataFrame, n_grades: int, sample: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text", grade_col: str = "grade") -> Model:
@@ -151,7 +171,7 @@ def train(docs: DataFrame, ratings: DataFrame, n_grades: int, sample: int = SAMP
     return fit([np.frombuffer(x, "<i4") for x in got["slots"]], got["grade"].to_numpy(np.int64), n_grades)
 
 
-def score(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", tail: int | None = None, bound: float = 0.5, whole: bool = False) -> DataFrame:
+def score(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", tail: int | None = None, bound: float = ACCEPT, whole: bool = False) -> DataFrame:
     """id, expected_grade, tail_probability (of grades >= tail, the highest by default) and accepted.
 
     whole: instead of the id, the row as a struct `row`, so that nothing has to be joined to filter whole rows.
@@ -171,8 +191,8 @@ def score(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "
 
         class Weights(dict):
             def __missing__(self, raw):
-                w, p, kind = features.token(raw)
-                x = self[raw] = float(weights[w]) + float(weights[p])
+                slots, kind = features.token(raw)
+                x = self[raw] = float(weights[slots].sum())
                 kinds[raw] = names.setdefault(kind, len(names))
                 return x
 
