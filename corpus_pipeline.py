@@ -16,7 +16,7 @@ from gaprank.llm.queries_tokens import tokenizer_path
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keep the documents whose probability of the highest grade reaches one half."""
+    """Keep the documents that the classifier accepts: those surely enough of the highest grade."""
     model = ordinal_quality.train(docs, ordinal_quality.ratings_of(table(spark, sf_dir, "labels")), GRADES)
     return ordinal_quality.score(docs, model, whole=True).filter("accepted").select("row.*")
 
