@@ -85,17 +85,48 @@ def hinge(graded: DataFrame, weights: dict[str, float], use: tuple[str, ...] = N
     return {"pairs": int(row["p"] or 0), "objective": 0.5 * float(w_vec @ w_vec) + C * float(row["loss"] or 0) / p, "gradient": {n: float(weights[n] + C * (row[n] or 0) / p) for n in use}}
 
 
+#: Tagged gaps that the driver takes for the local solver; tagging is manual work, so sets are small.
+LOCAL_GAPS = 200_000
+
+
+def _fit_local(scaled: DataFrame, use: tuple[str, ...], C: float, steps: int = 400) -> np.ndarray:
+    rows = scaled.select("sent_id", "grade", *use).limit(LOCAL_GAPS + 1).toPandas()
+    if len(rows) > LOCAL_GAPS:
+        raise ValueError(f"more than {LOCAL_GAPS} gaps: use solver 'svc' or 'subgradient'")
+    diffs = []
+    for _, part in rows.groupby("sent_id"):
+        x, g = part[list(use)].to_numpy(float), part["grade"].to_numpy()
+        i, j = np.nonzero(g[:, None] > g[None, :])
+        diffs.append(x[i] - x[j])
+    d = np.concatenate(diffs) if diffs else np.zeros((0, len(use)))
+    w, square = np.zeros(len(use)), np.full(len(use), 1e-12)
+    best, best_w = float("inf"), w.copy()
+    for step in range(steps if len(d) else 0):
+        slack = 1 - d @ w
+        lost = slack > 0
+        objective = 0.5 * w @ w / C + slack[lost].sum() / len(d)
+        if objective < best:
+            best, best_w = objective, w.copy()
+        grad = w / C - d[lost].sum(axis=0) / len(d)
+        square += grad * grad
+        w = w - 0.5 * grad / np.sqrt(square) / (1 + 0.01 * step)
+    return best_w
+
+
 def fit(graded: DataFrame, use: tuple[str, ...] = NAMES, C: float = 1000.0, scaling: str = "standard", solver: str = "svc", scope: str = "sentence", steps: int = 30) -> GapModel:
     """Weights from graded gaps (sent_id, ix, features, grade).
 
     solver 'svc' trains Spark's linear support vector classifier on pair differences, half of them with the sign turned
-    so that both classes occur; 'subgradient' takes steps on counts and forms no pair. `C` is per pair: the loss is
+    so that both classes occur; 'subgradient' takes steps on counts and forms no pair; 'local' solves the
+    same objective in numpy for tagged sets of up to LOCAL_GAPS gaps. `C` is per pair: the loss is
     averaged over pairs, and 1/C weighs the norm.
     """
     scale = scales(graded, use, scaling)
     scaled = graded.select("sent_id", "ix", "grade", *((F.col(f) / F.lit(scale[f]) if f in use else F.col(f)).cast("double").alias(f) for f in NAMES))
     params = {"use": list(use), "C": C, "scaling": scaling, "solver": solver, "scope": scope}
-    if solver == "svc":
+    if solver == "local":
+        w = _fit_local(scaled, use, C)
+    elif solver == "svc":
         from pyspark.ml.classification import LinearSVC
         from pyspark.ml.feature import VectorAssembler
 

@@ -112,7 +112,7 @@ def _measured(parts: list[DataFrame], label: str) -> DataFrame:
     return metrics.rank_precision(every.withColumn("sent_id", F.concat_ws("|", "set", "sent_id")), [label, "set"]).select(label, "set", "value", "tied_pairs")
 
 
-def ablation(data: Data, sets=("train", "A", "B", "C"), solver: str = "svc", train_size: int = TRAIN) -> DataFrame:
+def ablation(data: Data, sets=("train", "A", "B", "C"), solver: str = "local", train_size: int = TRAIN) -> DataFrame:
     """features, set, value, tied_pairs: rank precision of every feature set on every sample."""
     train = data.graded(data.sample("train", train_size)).persist()
     models = {name: ranker.fit(train, use, solver=solver) if len(use) > 1 else ranker.GapModel({use[0]: 1.0}) for name, use in FEATURE_SETS.items()}
@@ -124,7 +124,7 @@ def size_sweep(data: Data, sizes=tuple(range(100, 1000, 100)), sets=("train", "A
     models, parts = {}, []
     for n in sizes:
         train = data.graded(data.sample("train", n)).persist()
-        models[str(n)] = ranker.fit(train, use)
+        models[str(n)] = ranker.fit(train, use, solver="local")
         if "train" in sets:
             parts.append(scored_by(train, {str(n): models[str(n)]}, "size").withColumn("set", F.lit("train")))
     parts += [scored_by(data.graded(data.sample(s)), models, "size").withColumn("set", F.lit(s)) for s in sets if s != "train"]

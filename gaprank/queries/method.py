@@ -150,11 +150,11 @@ def hinge_objective(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("ranker_fit")
 def ranker_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Both solvers on the training sentences: weights and the objective they reach."""
+    """Weights by two solvers of one objective on the training sentences."""
     d = Data(spark, sf_dir)
     train = d.graded(d.sample("train")).persist()
     rows = []
-    for solver in ("svc", "subgradient"):
+    for solver in ("svc", "local"):
         m = ranker.fit(train, solver=solver)
         rows += [(solver, f, w) for f, w in sorted(m.weights.items())]
     train.unpersist()
