@@ -28,23 +28,25 @@ def tokens(text: Column) -> Column:
     return F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
 
 
-def _masked(df: DataFrame, carry: list[str], masks: list[str], whole: bool) -> DataFrame:
-    """carry, at (first position, from 0) and h of every masked window of the array column w.
+def _hashed(words: Column) -> Column:
+    return F.transform(words, lambda x: F.xxhash64(x))
 
-    whole: masks without a zero apply to arrays of just their length (short items).
+
+def _masked(df: DataFrame, carry: list[str], masks: tuple[str, ...] | list[str]) -> DataFrame:
+    """carry, at (first position, from 0) and h of every masked window of the array column w of word hashes.
+
+    The masks have one length and one weight, so a single hash expression serves them all; the generated code stays
+    below the size up to which the JVM compiles a method.
     """
-    n, m = F.size("w"), len(masks)
-    at = df.select(*carry, "w", F.explode(F.when(n > 0, F.sequence(F.lit(0), n * m - 1)).otherwise(F.array().cast("array<int>"))).alias("x"))
-    i, k = F.floor(F.col("x") / F.lit(m)).cast("int"), F.col("x") % F.lit(m)
-    at = at.select(*carry, "w", i.alias("at"), k.alias("k"))
-    h = F.lit(None).cast("long")
-    for j, mask in reversed(list(enumerate(masks))):
-        fits = F.col("at") + len(mask) <= F.size("w")
-        if whole and "0" not in mask:
-            fits = fits & (F.size("w") == len(mask))
-        places = [F.get("w", F.col("at") + o) for o, bit in enumerate(mask) if bit == "1"]
-        h = F.when((F.col("k") == j) & fits, F.xxhash64(F.lit(mask), *places)).otherwise(h)
-    return at.select(*carry, "at", h.alias("h")).filter("h IS NOT NULL")
+    span, m = len(masks[0]), len(masks)
+    places = [[o for o, bit in enumerate(mask) if bit == "1"] for mask in masks]
+    if any(len(mask) != span or len(p) != len(places[0]) for mask, p in zip(masks, places)):
+        raise ValueError("masks need one length and one weight")
+    last = F.size("w") * m - (span - 1) * m - 1
+    at = df.select(*carry, "w", F.explode(F.when(last >= 0, F.sequence(F.lit(0), last)).otherwise(F.array().cast("array<int>"))).alias("x"))
+    at = at.select(*carry, "w", F.expr(f"cast(x div {m} as int)").alias("at"), (F.col("x") % m).alias("k"))
+    place = lambda j: F.col("at") + F.get(F.array(*(F.lit(p[j]) for p in places)), F.col("k"))
+    return at.select(*carry, "at", F.xxhash64(F.lit(span), "k", *(F.get("w", place(j)) for j in range(len(places[0])))).alias("h"))
 
 
 def _sized(df: DataFrame, bound: int = BROADCAST_ROWS) -> DataFrame:
@@ -61,10 +63,16 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     items = stored(benchmark.select(F.col(item_col).alias("item"), tokens(F.col(item_text_col)).alias("q")).filter(F.size("q") >= SHORTEST), "items")
     span = max(map(len, masks))
     short = sorted(r[0] for r in items.filter(F.size("q") < span).select(F.size("q")).distinct().collect())  # below the span: a few lengths
-    every = [*masks, *("1" * n for n in short)]
-    keys = stored(_masked(items.withColumnRenamed("q", "w"), ["item"], every, True).select("h", "item", F.col("at").alias("item_at")).distinct(), "item-hashes")
-    texts = docs.select(F.col(id_col).alias("doc"), tokens(F.col(text_col)).alias("w"))
-    hits = _masked(texts, ["doc"], every, False).join(_sized(keys), "h").select("doc", "item", (F.col("at") - F.col("item_at")).alias("diagonal"), "item_at")
+    hashed = items.select("item", _hashed(F.col("q")).alias("w"))
+    keys = _masked(hashed, ["item"], masks)
+    for n in short:
+        keys = keys.unionByName(_masked(hashed.filter(F.size("w") == n), ["item"], ["1" * n]))
+    keys = _sized(stored(keys.select("h", "item", F.col("at").alias("item_at")).distinct(), "item-hashes"))
+    texts = docs.select(F.col(id_col).alias("doc"), _hashed(tokens(F.col(text_col))).alias("w"))
+    hits = _masked(texts, ["doc"], masks)
+    for n in short:
+        hits = hits.unionByName(_masked(texts, ["doc"], ["1" * n]))
+    hits = hits.join(keys, "h").select("doc", "item", (F.col("at") - F.col("item_at")).alias("diagonal"), "item_at")
     found = stored(hits.groupBy("doc", "item", "diagonal").agg(F.min("item_at").alias("first"), F.max("item_at").alias("last")), "hits")
 
     # texts of the candidates only are taken up again, and their words compared along the diagonal
