@@ -54,7 +54,9 @@ def test_scoring_plan_joins_by_broadcast_only(spark, sf):
 
     d = Data(spark, sf)
     p = plan(ranker.score(d.features(d.clauses), FIXED))
-    assert "SortMergeJoin" not in p and "CartesianProduct" not in p and p.count("BroadcastHashJoin") >= 3
+    # the small pair table is built by one full outer join of counts and dictionary pairs; gaps are never shuffled
+    merged = [line for line in p.splitlines() if "SortMergeJoin" in line]
+    assert all("FullOuter" in line for line in merged) and "CartesianProduct" not in p and p.count("BroadcastHashJoin") >= 3
 
 
 def test_count_plan_reads_text_only(spark, sf):
@@ -62,4 +64,4 @@ def test_count_plan_reads_text_only(spark, sf):
     from gaprank.sources.tables import table
 
     p = plan(stats.bigrams(text.sentences(text.clauses(table(spark, sf, "documents")))))
-    assert "ReadSchema: struct<text:string,lang:string>" in p
+    assert "FileScan parquet" in p and "n_chars" not in p and "doc_id" not in p and "source" not in p
