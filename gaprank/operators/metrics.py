@@ -6,6 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+#: Units of a block in which overlapping spans are looked for.
+BLOCK = 32
+
 
 def inversions(graded: DataFrame) -> DataFrame:
     """sent_id, inversions, tied, comparable, tau from sent_id, ix, ias, grade (1..3).
@@ -57,9 +60,14 @@ def gold_segments(clauses: DataFrame) -> DataFrame:
 
 
 def _pairs(pred: DataFrame, gold: DataFrame) -> DataFrame:
-    """Overlapping predicted and gold spans; every gold word meets the segments at its first and last unit only."""
-    p, g = segment_spans(pred), segment_spans(gold).select("sent_id", F.col("a").alias("ga"), F.col("b").alias("gb"))
-    return p.join(g, "sent_id").filter((F.col("a") < F.col("gb")) & (F.col("ga") < F.col("b")))
+    """Overlapping predicted and gold spans. Spans meet in blocks of units, a pair in the first that both touch, so
+    a long sentence doesn't join all its segments with all its words."""
+    first = lambda a: F.floor(F.col(a) / BLOCK)
+    blocks = lambda a, b: F.explode(F.sequence(first(a), F.floor((F.col(b) - 1) / BLOCK))).alias("block")
+    p = segment_spans(pred).select("sent_id", "a", "b", blocks("a", "b"))
+    g = segment_spans(gold).select("sent_id", F.col("a").alias("ga"), F.col("b").alias("gb")).select("sent_id", "ga", "gb", blocks("ga", "gb"))
+    met = (F.col("a") < F.col("gb")) & (F.col("ga") < F.col("b")) & (F.col("block") == F.greatest(first("a"), first("ga")))
+    return p.join(g, ["sent_id", "block"]).filter(met).drop("block")
 
 
 def overlaps(pred: DataFrame, gold: DataFrame) -> DataFrame:

@@ -8,15 +8,15 @@ from pyspark.sql import functions as F
 #: Marks of the sentence ends.
 BEGIN, END = "^", "$"
 BREAKS = r"[.!?,;:\n|]+"
-CLAUSE = r"^\p{L}+( \p{L}+)+$"
-MAX_CHARS = 80
+#: Possessive, so that a clause of any length is matched by a loop and not by recursion.
+CLAUSE = r"^\p{L}++(?: \p{L}++)++$"
 
 
 def clauses(df: DataFrame, text_col: str = "text", lang_col: str | None = "lang") -> DataFrame:
-    """sent_id, clause, lang: distinct clauses of two words and more, lower-cased. One shuffle, on the clause."""
+    """sent_id, clause, lang: distinct clauses of two words and more and of any length, lower-cased. One shuffle, on the clause."""
     lang = F.col(lang_col) if lang_col else F.lit(None).cast("string")
     cut = df.select(lang.alias("lang"), F.explode(F.split(F.lower(F.col(text_col)), BREAKS)).alias("c")).select("lang", F.trim("c").alias("clause"))
-    good = cut.filter(F.col("clause").rlike(CLAUSE) & (F.length("clause") <= MAX_CHARS))
+    good = cut.filter(F.col("clause").rlike(CLAUSE))
     return good.groupBy("clause").agg(F.min("lang").alias("lang")).select(F.md5("clause").alias("sent_id"), "clause", "lang")
 
 

@@ -87,7 +87,7 @@ class Data:
     def graded(self, clauses: DataFrame) -> DataFrame:
         return self.features(clauses).join(gold.grades(clauses, self.words), ["sent_id", "ix"])
 
-    def spans(self, clauses: DataFrame, model: ranker.GapModel = FIXED, how: str = "expressions") -> DataFrame:
+    def spans(self, clauses: DataFrame, model: ranker.GapModel = FIXED, how: str = "arrow") -> DataFrame:
         scored = ranker.score(self.features(clauses), model)
         return tree.spans(tree.collect(scored, text.sentences(clauses)), how)
 

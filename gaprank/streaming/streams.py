@@ -21,7 +21,7 @@ def log(spark: SparkSession, folder: str, name: str, pattern: str | None = None,
 def clause_stream(df: DataFrame) -> DataFrame:
     """id, clause of arriving texts, duplicates kept: counts of a log weigh repeated queries."""
     cut = df.select(F.explode(F.split(F.lower("text"), text.BREAKS)).alias("c")).select(F.trim("c").alias("clause"))
-    return cut.filter(F.col("clause").rlike(text.CLAUSE) & (F.length("clause") <= text.MAX_CHARS)).withColumn("sent_id", F.md5("clause"))
+    return cut.filter(F.col("clause").rlike(text.CLAUSE)).withColumn("sent_id", F.md5("clause"))
 
 
 def bigram_counts(df: DataFrame) -> DataFrame:
