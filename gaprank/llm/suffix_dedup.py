@@ -19,6 +19,7 @@ a text that equals another as a whole, which is found by its 128-bit digest.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -36,6 +37,9 @@ _WRAP = (1 << 64) - 1
 _LAST = (1 << 63) - 1
 
 WHOLE = -1  # the end of an interval that covers its document
+#: A place is a byte of a text; above these bits it names the text among those of one key.
+_PLACE = 32
+_AT = (1 << _PLACE) - 1
 
 
 def _byte_values() -> np.ndarray:
@@ -79,12 +83,13 @@ def _window_min(x: np.ndarray, w: int) -> np.ndarray:
 class Chunk:
     """The documents of a chunk as one byte array, and the runs of windows that share an anchor."""
 
-    def __init__(self, keys: np.ndarray, texts: pa.Array, width: int):
+    def __init__(self, keys: np.ndarray, texts: pa.Array, width: int, tags: np.ndarray | None = None):
         texts = texts.cast(pa.large_binary())
         offsets = np.frombuffer(texts.buffers()[1], np.int64, len(texts) + 1, texts.offset * 8)
         data = np.frombuffer(texts.buffers()[2], np.uint8) if texts.buffers()[2] is not None else np.zeros(0, np.uint8)
         self.data, self.at = data[offsets[0] : offsets[-1]], offsets - offsets[0]
         self.keys, self.width = keys, width
+        self.tags = np.zeros(len(keys), np.int64) if tags is None else tags
 
     def runs(self, anchor: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """For each run: hash of its anchor, the anchor's place, the first window, the number of windows."""
@@ -238,7 +243,7 @@ def _text_id(rec: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(rec).view(np.uint8).reshape(len(rec), -1)[:, :n].copy().view(f"V{n}").ravel()
 
 
-def first_pass(c: int, docs: pa.Table, copies: set[int], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes, bytes]]:
+def first_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes, bytes]]:
     """(bucket, chunk, anchors, those of them in several documents of the chunk)."""
     chunk = _live(docs, copies, width)
     h, place, _, _ = chunk.runs(anchor)
@@ -267,16 +272,37 @@ def shared_anchors(rows: list[tuple[int, bytes, bytes]]) -> Iterator[tuple[int,
             yield c, hit.tobytes()
 
 
-def _live(docs: pa.Table, copies: set[int], width: int) -> Chunk:
+def _rows(docs: pa.Table, copies: set[tuple[int, bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Key, tag (the rank of its text among those of its key, 0 where a key has one row) and copy mark of each row.
+
+    A key's rows are all in one chunk, so the tags of a text are the same in every pass, whatever the order of rows.
+    """
     keys = docs.column("id").to_numpy()
-    if copies:
-        keep = ~np.isin(keys, np.fromiter(copies, np.int64, len(copies)))
-        docs, keys = docs.filter(pa.array(keep)), keys[keep]
+    tags, gone = np.zeros(len(keys), np.int64), np.zeros(len(keys), bool)
+    _, inverse, count = np.unique(keys, return_inverse=True, return_counts=True)
+    shared = count[inverse] > 1
+    wanted = shared | np.isin(keys, np.array([k for k, _ in copies], np.int64))
+    body, digests, by_key = docs.column("body"), {}, {}
+    for i in np.flatnonzero(wanted).tolist():
+        digests[i] = hashlib.md5(body[i].as_buffer() if body[i].is_valid else b"").digest()
+        gone[i] = (int(keys[i]), digests[i]) in copies
+        if shared[i]:
+            by_key.setdefault(int(keys[i]), set()).add(digests[i])
+    rank = {k: {d: r for r, d in enumerate(sorted(ds))} for k, ds in by_key.items()}
+    for i in np.flatnonzero(shared).tolist():
+        tags[i] = rank[int(keys[i])][digests[i]]
+    return keys, tags, gone
+
+
+def _live(docs: pa.Table, copies: set[tuple[int, bytes]], width: int) -> Chunk:
+    keys, tags, gone = _rows(docs, copies)
+    if gone.any():
+        docs, keys, tags = docs.filter(pa.array(~gone)), keys[~gone], tags[~gone]
     texts = docs.column("body").combine_chunks() if docs.num_rows else pa.array([], pa.string())
-    return Chunk(keys, texts, width)
+    return Chunk(keys, texts, width, tags)
 
 
-def second_pass(c: int, docs: pa.Table, copies: set[int], flagged: dict[int, np.ndarray], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes]]:
+def second_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], flagged: dict[int, np.ndarray], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes]]:
     """(bucket, chunk or -1, bytes): records of shared text for a bucket (-1), or intervals known already:
     of equal stretches in the chunk only the smallest document's need the comparison with other chunks."""
     chunk = _live(docs, copies, width)
@@ -301,7 +327,7 @@ def second_pass(c: int, docs: pa.Table, copies: set[int], flagged: dict[int, np.
         n = rec.dtype.fields["ctx"][1]
         rec.view(np.uint8).reshape(len(rec), -1)[:, n : n + longest] = text
         doc = chunk.doc_of(first[sel])
-        rec["key"], rec["place"] = chunk.keys[doc], first[sel] - chunk.at[doc]
+        rec["key"], rec["place"] = chunk.keys[doc], first[sel] - chunk.at[doc] + (chunk.tags[doc] << _PLACE)
         keep, gone = _smallest(rec)
         done.append(gone)
         yield b, -1, keep.tobytes()
@@ -367,29 +393,33 @@ def compare(blobs: list[bytes], width: int, anchor: int) -> dict[int, np.ndarray
 
 
 def _joined(spans: np.ndarray) -> np.ndarray:
-    """Spans sorted by (key, start), with those that touch or overlap made one."""
+    """Spans sorted by (key, start), with those of one text that touch or overlap made one."""
     if len(spans) < 2:
         return spans
     key, a, b = spans.T
-    new_key = np.concatenate(([0], np.cumsum(np.diff(key) != 0)))
-    reach = np.maximum.accumulate(b + new_key * (1 << 40)) - new_key * (1 << 40)
-    new = np.concatenate(([True], (key[1:] != key[:-1]) | (a[1:] > reach[:-1])))
+    tag = a >> _PLACE
+    other = (key[1:] != key[:-1]) | (tag[1:] != tag[:-1])
+    text = np.concatenate(([0], np.cumsum(other))) << _PLACE
+    reach = np.maximum.accumulate((b & _AT) + text) - text + (tag << _PLACE)
+    new = np.concatenate(([True], other | (a[1:] > reach[:-1])))
     starts = np.flatnonzero(new)
     return np.stack([key[starts], a[starts], reach[np.append(starts[1:], len(spans)) - 1]], 1)
 
 
-def cut(docs: pa.Table, copies: set[int], spans: np.ndarray, width: int) -> Iterator[tuple[int, int, list, bytes]]:
+def cut(docs: pa.Table, copies: set[tuple[int, bytes]], spans: np.ndarray, width: int) -> Iterator[tuple[int, int, list, bytes]]:
     """(row, bytes, removed spans, remaining bytes) of each document of a chunk."""
     if len(spans):
         spans = _joined(spans[np.lexsort((spans[:, 1], spans[:, 0]))])
-    begins = np.searchsorted(spans[:, 0], docs.column("id").to_numpy(), "left").tolist()
-    ends = np.searchsorted(spans[:, 0], docs.column("id").to_numpy(), "right").tolist()
-    for i, (k, t) in enumerate(zip(docs.column("id").to_pylist(), docs.column("body"))):
+    keys, tags, gone = _rows(docs, copies)
+    begins = np.searchsorted(spans[:, 0], keys, "left").tolist()
+    ends = np.searchsorted(spans[:, 0], keys, "right").tolist()
+    for i, t in enumerate(docs.column("body")):
         data = t.as_buffer().to_pybytes() if t.is_valid else b""
-        if k in copies:
+        if gone[i]:
             yield i, len(data), [(0, len(data))], b""
             continue
-        own = spans[begins[i] : ends[i], 1:].tolist()
+        own = spans[begins[i] : ends[i], 1:]
+        own = (own[own[:, 0] >> _PLACE == tags[i]] & _AT).tolist()
         at, left = 0, []
         for a, b in own:
             left.append(data[at:a])
@@ -418,12 +448,12 @@ def remove_repeats(df: DataFrame, width: int = 50, id_col: str = "doc_id", text_
 
     digests = base.filter(F.octet_length("text") >= width).select("key", F.unhex(F.md5("text")).alias("digest"))
     least = digests.groupBy("digest").agg(F.min("key").alias("least"), F.max("key").alias("most")).filter("least < most").select("digest", "least")
-    copies = digests.join(least, "digest").filter("key > least").select(F.pmod(F.xxhash64("key"), F.lit(n)).alias("c"), F.col("key").alias("key")).distinct()
-    known = copies.select("c", F.lit(-1).cast("long").alias("k"), "key", F.lit(None).cast("binary").alias("blob"))
+    copies = digests.join(least, "digest").filter("key > least").select(F.pmod(F.xxhash64("key"), F.lit(n)).alias("c"), "key", "digest").distinct()
+    known = copies.select("c", F.lit(-1).cast("long").alias("k"), "key", F.col("digest").alias("blob"))
 
-    def split(side: pa.Table) -> tuple[set[int], list[tuple[int, bytes]]]:
+    def split(side: pa.Table) -> tuple[set[tuple[int, bytes]], list[tuple[int, bytes]]]:
         ks, keys, blobs = (side.column(x).to_pylist() for x in ("k", "key", "blob"))
-        return {y for k, y, x in zip(ks, keys, blobs) if x is None}, [(k, x) for k, x in zip(ks, blobs) if x is not None]
+        return {(y, x) for y, x in zip(keys, blobs) if y is not None}, [(k, x) for k, y, x in zip(ks, keys, blobs) if y is None]
 
     def anchors(docs: pa.Table, side: pa.Table) -> pa.Table:
         rows = list(first_pass(docs.column("part")[0].as_py(), docs, split(side)[0], width, anchor, n)) if docs.num_rows else []
