@@ -20,13 +20,14 @@ MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
 #: Share of a group's rows that its estimates rest on, steps of concentration, and the part of a group of
 #: regular texts that may lie beyond the cutoff.
-HALF, STEPS, TAIL = 0.75, 4, 1e-7
+HALF, STEPS, TAIL = 0.75, 4, 1e-3
 #: Groups of fewer rows take the estimates of their language, and languages of fewer those of all rows.
 MIN_ROWS = 50
 UNIT = 1000
-#: The transformed statistics, and for each the least standard deviation that is told from chance.
+#: The transformed statistics, and for each a standard deviation against a zero variance. Floors so small that
+#: each statistic by itself can pass the cutoff: the estimated scatter decides.
 FEATURES = ("f_length", "f_symbols", "f_lines", "f_repeats")
-FLOORS = (0.06, 0.35, 0.7, 0.7)
+FLOORS = (0.06, 0.1, 0.1, 0.1)
 
 
 def let(value: Column, use) -> Column:

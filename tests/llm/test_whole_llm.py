@@ -4,8 +4,8 @@ import random
 
 import pytest
 
-from gaprank.llm import suffix_dedup
-from tests.llm.test_llm import table
+from gaprank.llm import outlier_rules, suffix_dedup
+from tests.llm.test_llm import WORDS, table
 
 
 def removed_by_row(rows, width=50):
@@ -36,3 +36,19 @@ def test_suffix_dedup_of_null_and_shared_ids(spark, monkeypatch, chunk):
     got = suffix_dedup.remove_repeats(table(spark, [(i, t, "en", "a") for i, t in rows])).collect()
     assert sorted(((x.doc_id, bytes(x.kept)) for x in got), key=str) == removed_by_row(rows)
     assert all(x.n_bytes - sum(s.stop - s.start for s in x.spans) == len(x.kept) for x in got)
+
+
+def test_duplicate_lines_and_repeated_words_alone_are_outliers(spark):
+    r = random.Random(17)
+    fresh = lambda n: [r.choice(WORDS) + str(r.randint(0, 9999)) for _ in range(n)]
+    page = lambda lines: "\n".join(" ".join(x) for x in lines)
+    rows = [(i, page(fresh(6) for _ in range(20)), "en", "a") for i in range(120)]
+    menu = [x for k in range(40) for x in (["menu%d" % r.randrange(3)], ["home%d" % r.randrange(3)], fresh(2))]
+    rows.append((900, page(menu), "en", "a"))
+    for i, share in ((901, 40), (902, 48)):
+        again, k = fresh(share // 4), 4
+        body = [x for _ in range(k) for x in again + fresh(25 - len(again))]
+        rows.append((i, page(body[a : a + 7] for a in range(0, len(body), 7)), "en", "a"))
+    got = {x.doc_id: x for x in outlier_rules.judge(table(spark, rows)).collect()}
+    assert not any(got[i].base_failed for i in (900, 901, 902)) and got[900].n_dup_lines > 60 and got[901].n_repeat_words == 40
+    assert not any(got[i].kept for i in (900, 901, 902)) and all(got[i].kept for i in range(120))
