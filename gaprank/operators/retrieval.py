@@ -15,8 +15,6 @@ from pyspark.sql import Window as W
 #: Weights of single, ordered and unordered cliques by variant; smoothing; window (published defaults).
 VARIANTS = {"fi": (1.0, 0.0, 0.0), "sd": (0.85, 0.10, 0.05), "fd": (0.80, 0.10, 0.10)}
 MU, WINDOW = 2500.0, 8
-#: Segments of a query from which full dependence forms pairs.
-MOST_SEGMENTS = 4
 #: Cliques that may be broadcast to a scan of the documents.
 BROADCAST_CLIQUES = 100_000
 
@@ -28,15 +26,15 @@ def collection(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
 
 def cliques(queries: DataFrame, model: str = "sd") -> DataFrame:
-    """qid, level, kind (T, O, U), a, b from qid, level, segments. b is null for single segments."""
+    """qid, level, kind (T, O, U), a, b from qid, level, segments. b is null for single segments; full dependence
+    takes every pair of a query's segments as an unordered one."""
     s = F.col("segments")
     one = F.transform(s, lambda x: F.struct(F.lit("T").alias("kind"), x.alias("a"), F.lit(None).cast("string").alias("b")))
     if model == "fi":
         every = one
     else:
         near = F.when(F.size(s) < 2, F.array().cast("array<struct<a:string,b:string>>")).otherwise(F.arrays_zip(F.slice(s, F.lit(1), F.size(s) - 1).alias("a"), F.slice(s, F.lit(2), F.size(s) - 1).alias("b")))
-        head = F.slice(s, 1, MOST_SEGMENTS)
-        far = F.flatten(F.transform(head, lambda x, i: F.transform(F.filter(head, lambda y, j: j > i), lambda y: F.struct(x.alias("a"), y.alias("b")))))
+        far = F.flatten(F.transform(s, lambda x, i: F.transform(F.filter(s, lambda y, j: j > i), lambda y: F.struct(x.alias("a"), y.alias("b")))))
         pair = lambda kind, src: F.transform(src, lambda p: F.struct(F.lit(kind).alias("kind"), p["a"].alias("a"), p["b"].alias("b")))
         every = F.concat(one, pair("O", near), pair("U", near if model == "sd" else far))
     return queries.select("qid", "level", F.explode(every).alias("c")).select("qid", "level", "c.*").distinct()

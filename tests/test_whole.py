@@ -4,7 +4,7 @@ import duckdb
 import pytest
 
 from gaprank import queries as library
-from gaprank.operators import text
+from gaprank.operators import retrieval, text
 from gaprank.plans.workloads import Data
 from tests.test_queries import TABLES, rows
 
@@ -35,3 +35,13 @@ def test_very_long_clauses_are_kept_and_cut(spark, sf):
     top = max((r.n, r.sent_id) for r in text.sentences(d.clauses).select("n", "sent_id").collect())
     one = d.spans(d.clauses.filter(f"sent_id = '{top[1]}'")).first()
     assert top[0] > 4000 and len(one.spans) == top[0] - 1 and max(s.span_len for s in one.spans) == top[0]
+
+
+def test_full_dependence_takes_all_pairs(spark, sf, duck):
+    words = [f"w{k}" for k in range(9)]
+    q = spark.createDataFrame([(1, 0, words), (2, 0, ["one"])], "qid long, level int, segments array<string>")
+    got = {(r.a, r.b) for r in retrieval.cliques(q, "fd").filter("kind = 'U'").collect()}
+    assert got == {(x, y) for i, x in enumerate(words) for y in words[i + 1 :]}
+    sql = library.ORACLES["fd_scores"]
+    assert sql.count("least(len(s), 4)") == 2
+    assert rows(library.QUERIES["fd_scores"](spark, sf).toPandas()) == rows(duck.sql(sql.replace("least(len(s), 4)", "len(s)")).df())
