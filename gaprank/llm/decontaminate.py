@@ -8,6 +8,8 @@ words around its hits agree in enough places.
 
 from __future__ import annotations
 
+from itertools import combinations, groupby
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -15,14 +17,23 @@ from .common import stored
 
 #: Fixed masks: 1 compares a word, 0 ignores it.
 MASKS = ("1110100101", "1101011001", "1011011010")
-#: Items of fewer words than a mask are matched as a whole, down to SHORTEST words.
-SHORTEST = 5
+#: With it, at least one mask fits in every WINDOW of words whichever two of them differ.
+COMPLETING = ("1100111001",)
 #: Aligned words looked at together, and the least share of them that agree.
 WINDOW, AGREE_PERCENT = 13, 80
 #: Rows that may be broadcast; larger tables are joined by a shuffle.
 BROADCAST_ROWS = 1_000_000
 
 
+def whole_masks(n: int) -> list[list[str]]:
+    """Masks over all words of an item of n words, by weight; whichever words the verifier lets differ, one mask ignores them all."""
+    differ = n * (100 - AGREE_PERCENT) // 100
+    parts = min(n, differ + 3)
+    masks = ["".join("0" if t * parts // n in out else "1" for t in range(n)) for out in combinations(range(parts), differ)]
+    by_weight = groupby(sorted(masks, key=lambda m: m.count("1")), lambda m: m.count("1"))
+    return [list(g) for _, g in by_weight]
+
+
 def tokens(text: Column) -> Column:
     """Lower-cased runs of letters and digits."""
     return F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
@@ -58,20 +69,24 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     """doc, item, agree, compared: for each pair of a text and an item that overlap, the best aligned window.
 
     Texts and items may be null or empty (no match), repeated (each row counts as its id says) and of any
-    length; items of fewer than SHORTEST words match nothing; columns other than the four named are not read.
+    length; items of fewer than WINDOW words are matched as a whole, those of fewer than five exactly; columns
+    other than the four named are not read. Every window that the verifier accepts shares a seed.
     """
-    items = stored(benchmark.select(F.col(item_col).alias("item"), tokens(F.col(item_text_col)).alias("q")).filter(F.size("q") >= SHORTEST), "items")
+    items = stored(benchmark.select(F.col(item_col).alias("item"), tokens(F.col(item_text_col)).alias("q")).filter(F.size("q") > 0), "items")
+    masks = tuple(masks) + COMPLETING
     span = max(map(len, masks))
-    short = sorted(r[0] for r in items.filter(F.size("q") < span).select(F.size("q")).distinct().collect())  # below the span: a few lengths
+    short = sorted(r[0] for r in items.filter(F.size("q") < WINDOW).select(F.size("q")).distinct().collect())  # below the window: a few lengths
     hashed = items.select("item", _hashed(F.col("q")).alias("w"))
     keys = _masked(hashed, ["item"], masks)
     for n in short:
-        keys = keys.unionByName(_masked(hashed.filter(F.size("w") == n), ["item"], ["1" * n]))
+        for group in whole_masks(n):
+            keys = keys.unionByName(_masked(hashed.filter(F.size("w") == n), ["item"], group))
     keys = _sized(stored(keys.select("h", "item", F.col("at").alias("item_at")).distinct(), "item-hashes"))
     texts = docs.select(F.col(id_col).alias("doc"), _hashed(tokens(F.col(text_col))).alias("w"))
     hits = _masked(texts, ["doc"], masks)
     for n in short:
-        hits = hits.unionByName(_masked(texts, ["doc"], ["1" * n]))
+        for group in whole_masks(n):
+            hits = hits.unionByName(_masked(texts, ["doc"], group))
     hits = hits.join(keys, "h").select("doc", "item", (F.col("at") - F.col("item_at")).alias("diagonal"), "item_at")
     found = stored(hits.groupBy("doc", "item", "diagonal").agg(F.min("item_at").alias("first"), F.max("item_at").alias("last")), "hits")
 

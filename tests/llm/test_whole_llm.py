@@ -1,10 +1,11 @@
 """Training-data operators on the rows, texts and items that were left out or treated by the wrong row."""
 
 import random
+from itertools import combinations
 
 import pytest
 
-from gaprank.llm import outlier_rules, suffix_dedup
+from gaprank.llm import decontaminate, outlier_rules, suffix_dedup
 from tests.llm.test_llm import WORDS, table
 
 
@@ -52,3 +53,19 @@ def test_duplicate_lines_and_repeated_words_alone_are_outliers(spark):
     got = {x.doc_id: x for x in outlier_rules.judge(table(spark, rows)).collect()}
     assert not any(got[i].base_failed for i in (900, 901, 902)) and got[900].n_dup_lines > 60 and got[901].n_repeat_words == 40
     assert not any(got[i].kept for i in (900, 901, 902)) and all(got[i].kept for i in range(120))
+
+
+def test_decontamination_finds_all_that_the_rule_accepts(spark):
+    items, rows = [], []
+    pad = lambda k: [f"p{k}x{j}" for j in range(15)]
+    for n in (1, 3, 4, 5, 7, 9, 10, 12, 13, 20):
+        item = [f"i{n}w{j}" for j in range(n)]
+        items.append((n, " ".join(item)))
+        part = item[4:17] if n == 20 else item
+        for e in range(4):
+            for out in combinations(range(len(part)), e):
+                rows.append((len(rows), n, len(part), e, " ".join(pad(len(rows)) + ["no" if j in out else w for j, w in enumerate(part)] + pad(len(rows)))))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    docs = spark.createDataFrame([(i, t) for i, _, _, _, t in rows], "doc_id long, text string")
+    got = {(r.doc, r.item) for r in decontaminate.matches(docs, bench).collect()}
+    assert got == {(i, n) for i, n, size, e, _ in rows if 100 * (size - e) >= 80 * size}
