@@ -13,7 +13,8 @@ from ..sources.tables import table, titles
 
 #: Feature sets of the ablation, in its order.
 FEATURE_SETS = {"MI": ("mi",), "DTS": ("dts",), "F": ("freq",), "MI+DTS": ("mi", "dts"), "MI+DTS+F": ("mi", "dts", "freq"), "MI+DTS+D": ("mi", "dts", "dict"), "MI+DTS+F+D": ("mi", "dts", "dict", "freq")}
-TRAIN, TEST_A, TEST_B, TEST_C = 900, 150, 100, 110
+#: Training clauses of the experiments; a bound of the fit alone, what is measured is whole.
+TRAIN = 900
 #: Weights on raw features for queries that need a scorer but no training.
 FIXED = ranker.GapModel({"mi": 1.0, "dts": 0.0503217, "dict": 0.5, "freq": 0.0001})
 MI_ONLY = ranker.GapModel({"mi": 1.0})
@@ -77,7 +78,7 @@ class Data:
 
     def sample(self, name: str, n: int | None = None) -> DataFrame:
         """Clauses of 'train', 'A', 'A_all', 'B', 'C' or 'titles'."""
-        whole, size = {"train": (lambda: self.parts["training"], TRAIN), "A": (lambda: self.parts["test"], TEST_A), "A_all": (lambda: self.parts["test"], None), "B": (lambda: self.set_b, TEST_B), "C": (lambda: self.set_c, TEST_C), "titles": (lambda: self.set_titles, None)}[name]
+        whole, size = {"train": (lambda: self.parts["training"], TRAIN), "A": (lambda: self.parts["test"], None), "A_all": (lambda: self.parts["test"], None), "B": (lambda: self.set_b, None), "C": (lambda: self.set_c, None), "titles": (lambda: self.set_titles, None)}[name]
         size = n or size
         return gold.first(whole(), size) if size else whole()
 

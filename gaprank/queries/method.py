@@ -123,13 +123,13 @@ _ASSESSED = ",\n".join([base.COUNTS, *(base.grades_cte("train", c, f"g_{a}") for
 @query("adjudicated_grades", with_(_ASSESSED, "SELECT sent_id, ix, median(grade)::INTEGER AS grade FROM said GROUP BY sent_id, ix"))
 def adjudicated_grades(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Data(spark, sf_dir)
-    return gold.adjudicate(gold.assess(d.sample("train"), d.words))
+    return gold.adjudicate(gold.assess(d.parts["training"], d.words))
 
 
 @query("annotator_agreement", with_(_ASSESSED, "SELECT count(*) AS sentences, count(*) FILTER (same) AS agreed, round(count(*) FILTER (same) / count(*)::DOUBLE, 6) AS rate FROM (SELECT sent_id, bool_and(same) AS same FROM (SELECT sent_id, ix, min(grade) = max(grade) AS same FROM said GROUP BY sent_id, ix) GROUP BY sent_id)"))
 def annotator_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Data(spark, sf_dir)
-    return metrics.agreement(gold.assess(d.sample("train"), d.words))
+    return metrics.agreement(gold.assess(d.parts["training"], d.words))
 
 
 _TRAIN = ",\n".join([base.COUNTS, base.gaps_cte("train"), base.features_cte(), base.grades_cte("train"), "tg AS (SELECT * FROM feat JOIN grade USING (sent_id, ix))"])
@@ -138,13 +138,13 @@ _TRAIN = ",\n".join([base.COUNTS, base.gaps_cte("train"), base.features_cte(), b
 @query("rank_pairs", with_(_TRAIN, "SELECT a.sent_id, count(*) AS n, round(sum(a.mi - b.mi), 6) AS d_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade GROUP BY a.sent_id"))
 def rank_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Data(spark, sf_dir)
-    return ranker.pairs(d.graded(d.sample("train"))).groupBy("sent_id").agg(F.count("*").alias("n"), F.round(F.sum("d_mi"), 6).alias("d_mi"))
+    return ranker.pairs(d.graded(d.parts["training"])).groupBy("sent_id").agg(F.count("*").alias("n"), F.round(F.sum("d_mi"), 6).alias("d_mi"))
 
 
 @query("hinge_objective", with_(_TRAIN, "SELECT count(*) AS pairs, round(0.5 * 0.5 + avg(greatest(0, 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)))), 6) AS objective, round(0.5 - avg(CASE WHEN 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)) > 0 THEN a.mi - b.mi ELSE 0 END), 5) AS g_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade"))
 def hinge_objective(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Data(spark, sf_dir)
-    h = ranker.hinge(d.graded(d.sample("train")), {"mi": 0.5, "dict": 0.5}, ("mi", "dict"))
+    h = ranker.hinge(d.graded(d.parts["training"]), {"mi": 0.5, "dict": 0.5}, ("mi", "dict"))
     return spark.createDataFrame([(h["pairs"], round(h["objective"], 6), round(h["gradient"]["mi"], 5))], "pairs long, objective double, g_mi double")
 
 

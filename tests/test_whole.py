@@ -45,3 +45,15 @@ def test_full_dependence_takes_all_pairs(spark, sf, duck):
     sql = library.ORACLES["fd_scores"]
     assert sql.count("least(len(s), 4)") == 2
     assert rows(library.QUERIES["fd_scores"](spark, sf).toPandas()) == rows(duck.sql(sql.replace("least(len(s), 4)", "len(s)")).df())
+
+
+@pytest.mark.parametrize("name", ["adjudicated_grades", "annotator_agreement", "rank_pairs", "hinge_objective"])
+def test_grades_and_pairs_of_all_training_clauses(spark, sf, duck, name):
+    sql = library.ORACLES[name]
+    assert " ORDER BY sent_id LIMIT 900" in sql
+    assert rows(library.QUERIES[name](spark, sf).toPandas()) == rows(duck.sql(sql.replace(CAP, "").replace(" ORDER BY sent_id LIMIT 900", "")).df())
+
+
+def test_samples_are_whole(spark, sf):
+    d = Data(spark, sf)
+    assert [d.sample(s).count() for s in "ABC"] == [d.parts["test"].count(), d.set_b.count(), d.set_c.count()]
