@@ -8,11 +8,9 @@ from collections.abc import Callable, Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Terms that may be broadcast to the workers.
-BROADCAST_TERMS = 2_000_000
+from . import sizing
 
-
-def forward(units: list[str], words: dict[str, int], longest: int) -> list[str]:
+def forward(units: list[str], words: dict[str, int], longest: int, total: int = 0) -> list[str]:
     out, i = [], 0
     while i < len(units):
         for k in range(min(longest, len(units) - i), 0, -1):
@@ -24,7 +22,7 @@ def forward(units: list[str], words: dict[str, int], longest: int) -> list[str]:
     return out
 
 
-def backward(units: list[str], words: dict[str, int], longest: int) -> list[str]:
+def backward(units: list[str], words: dict[str, int], longest: int, total: int = 0) -> list[str]:
     out, j = [], len(units)
     while j > 0:
         for k in range(min(longest, j), 0, -1):
@@ -36,16 +34,19 @@ def backward(units: list[str], words: dict[str, int], longest: int) -> list[str]
     return out[::-1]
 
 
-def both_ways(units: list[str], words: dict[str, int], longest: int) -> list[str]:
+def both_ways(units: list[str], words: dict[str, int], longest: int, total: int = 0) -> list[str]:
     """Fewer segments, then fewer single units, then the backward result."""
     f, b = forward(units, words, longest), backward(units, words, longest)
     cost = lambda s: (len(s), sum(len(w) == 1 for w in s))
     return f if cost(f) < cost(b) else b
 
 
-def best_path(units: list[str], words: dict[str, int], longest: int) -> list[str]:
-    """The likeliest path through all words of a unigram lattice; single units always exist."""
-    total = sum(words.values()) + 1
+def best_path(units: list[str], words: dict[str, int], longest: int, total: int = 0) -> list[str]:
+    """The likeliest path through all words of a unigram lattice; single units always exist.
+
+    words needs to hold those of the sentence only; total is the count of all words of the dictionary.
+    """
+    total = (total or sum(words.values())) + 1
     best, back = [0.0] + [-math.inf] * len(units), [0] * (len(units) + 1)
     for j in range(1, len(units) + 1):
         for k in range(1, min(longest, j) + 1):
@@ -63,23 +64,36 @@ def best_path(units: list[str], words: dict[str, int], longest: int) -> list[str
 METHODS: dict[str, Callable] = {"fmm": forward, "bmm": backward, "bimm": both_ways, "lattice": best_path}
 
 
-def segment(sents: DataFrame, lexicon: DataFrame, method: str = "fmm") -> DataFrame:
-    """sent_id, segments by a dictionary (term, df). The dictionary is broadcast behind a check of its size."""
-    n = lexicon.count()
-    if n > BROADCAST_TERMS:
-        raise ValueError(f"{n} terms are more than BROADCAST_TERMS; raise min_df or size of the lexicon")
-    words = {r["term"]: r["df"] for r in lexicon.select("term", "df").toLocalIterator()}
-    sent = sents.sparkSession.sparkContext.broadcast((words, max(map(len, words), default=1)))
-    how = METHODS[method]
+def segment(sents: DataFrame, lexicon: DataFrame, method: str = "fmm", limit: int | None = None) -> DataFrame:
+    """sent_id, segments by a dictionary (term, df). A dictionary whose bytes stay within the limit is sent to the workers;
+    a larger one is joined with the strings of the sentences, and each sentence gets the words that it holds."""
+    size = lexicon.agg(F.coalesce(F.max(F.length("term")), F.lit(1)).alias("longest"), F.coalesce(F.sum("df"), F.lit(0)).alias("total")).first()
+    longest, total, how = size["longest"], size["total"], METHODS[method]
+    if sizing.bytes_of(lexicon, ("term",)) <= (sizing.BROADCAST_BYTES if limit is None else limit):
+        known = lexicon.select("term", "df").toPandas()
+        sent = sents.sparkSession.sparkContext.broadcast(dict(zip(known["term"], known["df"].tolist())))
 
-    def run(batches: Iterator) -> Iterator:
+        def run(batches: Iterator) -> Iterator:
+            import pyarrow as pa
+
+            words = sent.value
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array([how(u, words, longest, total) for u in b.column(1).to_pylist()], pa.list_(pa.string()))], names=["sent_id", "segments"])
+
+        return sents.select("sent_id", "units").mapInArrow(run, "sent_id string, segments array<string>")
+
+    def run_own(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        known, longest = sent.value
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([how(u, known, longest) for u in b.column(1).to_pylist()], pa.list_(pa.string()))], names=["sent_id", "segments"])
+            own = [{w["term"]: w["df"] for w in ws or ()} for ws in b.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([how(u, ws, longest, total) for u, ws in zip(b.column(1).to_pylist(), own)], pa.list_(pa.string()))], names=["sent_id", "segments"])
 
-    return sents.select("sent_id", "units").mapInArrow(run, "sent_id string, segments array<string>")
+    windows = F.explode(F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: F.slice("units", i, longest))).alias("w")
+    heads = F.explode(F.transform(F.sequence(F.lit(1), F.size("w")), lambda k: F.array_join(F.slice("w", F.lit(1), k), ""))).alias("term")
+    strings = sents.filter("n > 0").select("sent_id", windows).select("sent_id", heads).distinct()
+    per = strings.join(lexicon.select("term", "df"), "term").groupBy("sent_id").agg(F.collect_list(F.struct("term", "df")).alias("words"))
+    return sents.select("sent_id", "units").join(per, "sent_id", "left").select("sent_id", "units", "words").mapInArrow(run_own, "sent_id string, segments array<string>")
 
 
 def two_class(feats: DataFrame, use: tuple[str, ...] = ("mi", "dts", "dict", "freq")):
@@ -113,11 +127,11 @@ def tag_counts(clauses: DataFrame) -> tuple[DataFrame, DataFrame]:
     return emit, move
 
 
-def viterbi(units: list[str], emit: dict, move: dict, seen: dict[str, int]) -> list[str]:
-    """The likeliest legal tag sequence, with add-one smoothing, as segments."""
+def viterbi(units: list[str], emit: dict, move: dict, seen: dict[str, int], distinct: int) -> list[str]:
+    """The likeliest legal tag sequence, with add-one smoothing over `distinct` known units, as segments."""
     if not units:
         return []
-    size = len({u for _, u in emit}) + 1
+    size = distinct + 1
     e = lambda t, u: math.log((emit.get((t, u), 0) + 1) / (seen.get(t, 0) + size))
     m = lambda a, b: math.log((move.get((a, b), 0) + 1) / (seen.get(a, 0) + 4))
     score, back = {t: e(t, units[0]) for t in "BS"}, []
@@ -142,22 +156,27 @@ def viterbi(units: list[str], emit: dict, move: dict, seen: dict[str, int]) -> l
     return out + [word] * bool(word)
 
 
-def tagger(sents: DataFrame, clauses: DataFrame) -> DataFrame:
-    """sent_id, segments by a four-tag hidden Markov model counted on delimited clauses."""
-    emit, move = tag_counts(clauses)
-    if emit.count() > BROADCAST_TERMS:
-        raise ValueError("too many distinct units to broadcast")
-    e = {(r["tag"], r["unit"]): r["n"] for r in emit.toLocalIterator()}
-    m = {(r["tag"], r["next"]): r["n"] for r in move.toLocalIterator()}
-    seen: dict[str, int] = {}
-    for (t, _), n in e.items():
-        seen[t] = seen.get(t, 0) + n
-    sent = sents.sparkSession.sparkContext.broadcast((e, m, seen))
+def tagger(sents: DataFrame, clauses: DataFrame, limit: int | None = None) -> DataFrame:
+    """sent_id, segments by a four-tag hidden Markov model counted on delimited clauses. Counts of units whose bytes stay
+    within the limit are sent to the workers; else each sentence gets those of its own units by a join."""
+    emit, move = (df.persist() for df in tag_counts(clauses))
+    m = {(r["tag"], r["next"]): r["n"] for r in move.collect()}  # 16 rows at most
+    seen = {r["tag"]: r["n"] for r in emit.groupBy("tag").agg(F.sum("n").alias("n")).collect()}  # 4 rows
+    distinct = emit.select("unit").distinct().count()
+    if sizing.bytes_of(emit, ("unit",)) <= (sizing.BROADCAST_BYTES if limit is None else limit):
+        sent = sents.sparkSession.sparkContext.broadcast({(r["tag"], r["unit"]): r["n"] for r in emit.collect()})
+        rows = sents.select("sent_id", "units", F.lit(None).cast("array<struct<tag:string,unit:string,n:bigint>>").alias("own"))
+    else:
+        sent = None
+        units = sents.select("sent_id", F.explode("units").alias("unit")).distinct()
+        per = units.join(emit, "unit").groupBy("sent_id").agg(F.collect_list(F.struct("tag", "unit", "n")).alias("own"))
+        rows = sents.select("sent_id", "units").join(per, "sent_id", "left").select("sent_id", "units", "own")
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([viterbi(u, *sent.value) for u in b.column(1).to_pylist()], pa.list_(pa.string()))], names=["sent_id", "segments"])
+            own = [sent.value if sent else {(x["tag"], x["unit"]): x["n"] for x in xs or ()} for xs in b.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([viterbi(u, e, m, seen, distinct) for u, e in zip(b.column(1).to_pylist(), own)], pa.list_(pa.string()))], names=["sent_id", "segments"])
 
-    return sents.select("sent_id", "units").mapInArrow(run, "sent_id string, segments array<string>")
+    return rows.mapInArrow(run, "sent_id string, segments array<string>")

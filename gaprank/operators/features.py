@@ -9,12 +9,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import sizing
 from .text import BEGIN, END
 
 UNSEEN = 0.5
 NAMES = ("mi", "dts", "dict", "freq")
-#: Distinct pairs that are broadcast; a larger table (open token vocabularies) is joined by a shuffle.
-BROADCAST_PAIRS = 5_000_000
 
 
 def _marked(c: str) -> Column:
@@ -43,7 +42,9 @@ def bigram_table(unigrams: DataFrame, bigrams: DataFrame, inner: DataFrame | Non
         pairs = bigrams.join(inner.withColumn("dict", F.lit(1)), ["x", "y"], "full").select("x", "y", F.coalesce("r_xy", F.lit(0)).alias("r_xy"), F.coalesce("dict", F.lit(0)).alias("dict"))
     else:
         pairs = bigrams.withColumn("dict", F.lit(0))
-    both = pairs.join(F.broadcast(left), "x", "left").join(F.broadcast(right), "y", "left").join(F.broadcast(totals(unigrams, bigrams)))
+    few = sizing.bytes_of(unigrams, ("x",)) <= sizing.BROADCAST_BYTES
+    hint = F.broadcast if few else (lambda df: df)
+    both = pairs.join(hint(left), "x", "left").join(hint(right), "y", "left").join(F.broadcast(totals(unigrams, bigrams)))
     count = lambda c: F.when(F.coalesce(F.col(c), F.lit(0)) > 0, F.col(c)).otherwise(F.lit(UNSEEN))
     mi = F.when(~_marked("x") & ~_marked("y"), mutual_information(count("r_xy"), count("r_x"), count("r_y"), F.col("n1"), F.col("n2")))
     r_x = F.coalesce("r_x", F.lit(0)).cast("double")
@@ -62,18 +63,17 @@ def binding_side(t: Column) -> Column:
     return F.when(t > 0, "right").when(t < 0, "left").otherwise("none")
 
 
-def looked_up(gaps: DataFrame, table: DataFrame, rows: int | None = None) -> DataFrame:
+def looked_up(gaps: DataFrame, table: DataFrame, limit: int | None = None) -> DataFrame:
     """gaps with the table's columns for the pairs (v, x), (x, y) and (y, w), prefixed l_, m_ and r_; unseen pairs are 0.
 
-    rows: the table's size if known; up to BROADCAST_PAIRS it is broadcast, once for all three look-ups.
+    The table is broadcast if its bytes stay within the limit: once for the pairs on both sides, which need the same
+    columns, and once for the pair across the gap. A larger table (open token vocabularies) is joined by shuffles.
     """
-    if rows is None:
-        rows = table.count()
-    hint = F.broadcast if rows <= BROADCAST_PAIRS else (lambda df: df)
-    pick = lambda p, a, b: hint(table.select(F.col("x").alias(f"{p}a"), F.col("y").alias(f"{p}b"), F.col("ratio").alias(f"{p}ratio"), F.col("var").alias(f"{p}var"), F.col("mi").alias(f"{p}mi"), F.col("dict").alias(f"{p}dict"), F.col("r_xy").alias(f"{p}n")))
+    hint = F.broadcast if sizing.bytes_of(table, ("x", "y")) <= (sizing.BROADCAST_BYTES if limit is None else limit) else (lambda df: df)
+    pick = lambda p, *more: hint(table.select(F.col("x").alias(f"{p}a"), F.col("y").alias(f"{p}b"), F.col("ratio").alias(f"{p}ratio"), F.col("var").alias(f"{p}var"), *(F.col(c).alias(f"{p}{n}") for c, n in more)))
     out = gaps
-    for p, a, b in (("l_", "v", "x"), ("m_", "x", "y"), ("r_", "y", "w")):
-        out = out.join(pick(p, a, b), (F.col(a) == F.col(f"{p}a")) & (F.col(b) == F.col(f"{p}b")), "left").drop(f"{p}a", f"{p}b")
+    for p, a, b, more in (("l_", "v", "x", ()), ("m_", "x", "y", (("mi", "mi"), ("dict", "dict"), ("r_xy", "n"))), ("r_", "y", "w", ())):
+        out = out.join(pick(p, *more), (F.col(a) == F.col(f"{p}a")) & (F.col(b) == F.col(f"{p}b")), "left").drop(f"{p}a", f"{p}b")
     zero = {c: 0.0 for c in ("l_ratio", "l_var", "m_ratio", "m_var", "r_ratio", "r_var")}
     return out.fillna(zero)
 
@@ -91,11 +91,12 @@ def dts(boundary: str = "sentinel") -> Column:
     return left - right
 
 
-def assemble(gaps: DataFrame, table: DataFrame, unigrams: DataFrame, bigrams: DataFrame, boundary: str = "sentinel", rows: int | None = None) -> DataFrame:
+def assemble(gaps: DataFrame, table: DataFrame, unigrams: DataFrame, bigrams: DataFrame, boundary: str = "sentinel", limit: int | None = None) -> DataFrame:
     """sent_id, ix, mi, dts, dict, freq. A pair that was never counted gets the mi of UNSEEN occurrences."""
-    at = looked_up(gaps, table, rows)
+    at = looked_up(gaps, table, limit)
+    hint = F.broadcast if sizing.bytes_of(unigrams, ("x",)) <= (sizing.BROADCAST_BYTES if limit is None else limit) else (lambda df: df)
     left, right = unigrams.select(F.col("x").alias("ux"), F.col("r_x").alias("rx")), unigrams.select(F.col("x").alias("uy"), F.col("r_x").alias("ry"))
-    at = at.join(F.broadcast(left), F.col("x") == F.col("ux"), "left").join(F.broadcast(right), F.col("y") == F.col("uy"), "left").join(F.broadcast(totals(unigrams, bigrams)))
+    at = at.join(hint(left), F.col("x") == F.col("ux"), "left").join(hint(right), F.col("y") == F.col("uy"), "left").join(F.broadcast(totals(unigrams, bigrams)))
     count = lambda c: F.coalesce(F.col(c).cast("double"), F.lit(UNSEEN))
     unseen = mutual_information(F.lit(UNSEEN), count("rx"), count("ry"), F.col("n1"), F.col("n2"))
     return at.select(

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import text
+
 #: Least counts of both parts of a word for grade 2, by assessor.
 ASSESSORS = {"a1": 5, "a2": 3, "a3": 8}
 
@@ -24,9 +26,8 @@ def first(clauses: DataFrame, n: int) -> DataFrame:
 
 def word_gaps(clauses: DataFrame) -> DataFrame:
     """sent_id, ix, head, tail of every gap: the parts of its word on both sides, empty at a removed space."""
-    words = clauses.select("sent_id", F.split("clause", " ").alias("ws"))
-    ends = F.transform(F.sequence(F.lit(1), F.size("ws")), lambda k: F.length(F.array_join(F.slice("ws", F.lit(1), k), "")))
-    at = words.select("sent_id", F.explode(F.arrays_zip(F.col("ws").alias("w"), ends.alias("e"))).alias("p"), F.element_at(ends, -1).alias("n")).select("sent_id", F.col("p")["w"].alias("w"), F.col("p")["e"].alias("e"), "n")
+    words = clauses.select("sent_id", F.split("clause", " ").alias("ws")).withColumn("ends", text.ends(F.col("ws")))
+    at = words.select("sent_id", F.explode(F.arrays_zip(F.col("ws").alias("w"), F.col("ends").alias("e"))).alias("p"), F.element_at("ends", -1).alias("n")).select("sent_id", F.col("p")["w"].alias("w"), F.col("p")["e"].alias("e"), "n")
     inner = F.sequence(F.lit(1), F.length("w"))
     out = at.select("sent_id", "w", "e", "n", F.explode(inner).alias("k"))
     out = out.withColumn("ix", F.col("e") - F.length("w") + F.col("k")).filter("ix < n")

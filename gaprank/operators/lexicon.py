@@ -14,7 +14,12 @@ def word_counts(clauses: DataFrame) -> DataFrame:
 
 def build(clauses: DataFrame, size: int = 100, min_df: int = 1) -> DataFrame:
     """The `size` most frequent words of two letters and more; ties by term."""
-    return word_counts(clauses).filter((F.col("len") >= 2) & (F.col("df") >= min_df)).orderBy(F.desc("df"), "term").limit(size)
+    return top(word_counts(clauses), size, min_df)
+
+
+def top(words: DataFrame, size: int = 100, min_df: int = 1) -> DataFrame:
+    """build, from counted words."""
+    return words.filter((F.col("len") >= 2) & (F.col("df") >= min_df)).orderBy(F.desc("df"), "term").limit(size)
 
 
 def matching(clauses: DataFrame, min_df: int = 2) -> DataFrame:

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from . import text
+
 #: Units of a block in which overlapping spans are looked for.
 BLOCK = 32
 
@@ -39,19 +41,19 @@ def rank_precision(graded: DataFrame, by: list[str] = (), ties: str = "strict")
     return out.withColumn("value", F.when(F.col("comparable") > 0, F.round(1 - (F.col("inversions") + cost * F.col("tied_pairs")) / F.col("comparable"), 6)))
 
 
-def boundary_precision(spans: DataFrame, gold: DataFrame, stops: list[int]) -> DataFrame:
-    """stop, cuts, right_strict (grade 1), right_lenient (grade 1 or 2), strict, lenient for each stop length."""
-    at = spans.select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.ix", "s.span_len").join(gold.select("sent_id", "ix", "grade"), ["sent_id", "ix"])
-    cut = at.select("grade", F.explode(F.filter(F.array(*map(F.lit, stops)), lambda x: x < F.col("span_len"))).alias("stop"))
-    out = cut.groupBy("stop").agg(F.count("*").alias("cuts"), F.count_if(F.col("grade") == 1).alias("right_strict"), F.count_if(F.col("grade") <= 2).alias("right_lenient"))
+def boundary_precision(spans: DataFrame, gold: DataFrame, stops: list[int], by: list[str] = ()) -> DataFrame:
+    """stop, cuts, right_strict (grade 1), right_lenient (grade 1 or 2), strict, lenient for each stop length; `by` names
+    columns of gold to part the counts by."""
+    at = spans.select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.ix", "s.span_len").join(gold.select("sent_id", "ix", "grade", *by), ["sent_id", "ix"])
+    cut = at.select(*by, "grade", F.explode(F.filter(F.array(*map(F.lit, stops)), lambda x: x < F.col("span_len"))).alias("stop"))
+    out = cut.groupBy(*by, "stop").agg(F.count("*").alias("cuts"), F.count_if(F.col("grade") == 1).alias("right_strict"), F.count_if(F.col("grade") <= 2).alias("right_lenient"))
     return out.select("*", F.round(F.col("right_strict") / F.col("cuts"), 6).alias("strict"), F.round(F.col("right_lenient") / F.col("cuts"), 6).alias("lenient"))
 
 
 def segment_spans(segments: DataFrame) -> DataFrame:
     """sent_id, a, b of every segment (units a+1..b)."""
-    ends = lambda s: F.transform(F.sequence(F.lit(1), F.size(s)), lambda k: F.length(F.array_join(F.slice(s, F.lit(1), k), "")))
     has = segments.filter(F.size("segments") > 0)
-    out = has.select("sent_id", F.explode(F.arrays_zip(F.col("segments").alias("w"), ends(F.col("segments")).alias("b"))).alias("p"))
+    out = has.select("sent_id", F.explode(F.arrays_zip(F.col("segments").alias("w"), text.ends(F.col("segments")).alias("b"))).alias("p"))
     return out.select("sent_id", (F.col("p")["b"] - F.length(F.col("p")["w"])).alias("a"), F.col("p")["b"].alias("b"))
 
 
@@ -70,12 +72,23 @@ def _pairs(pred: DataFrame, gold: DataFrame) -> DataFrame:
     return p.join(g, ["sent_id", "block"]).filter(met).drop("block")
 
 
-def overlaps(pred: DataFrame, gold: DataFrame) -> DataFrame:
-    """One row: cuts, crossings (overlapping spans, neither inside the other), sentences with a crossing."""
+def crossings(pred: DataFrame, gold: DataFrame) -> DataFrame:
+    """sent_id, cuts, crossings (overlapping spans, neither inside the other) of every predicted sentence."""
     crossing = ((F.col("a") < F.col("ga")) & (F.col("b") < F.col("gb"))) | ((F.col("ga") < F.col("a")) & (F.col("gb") < F.col("b")))
-    c = _pairs(pred, gold).filter(crossing).agg(F.count("*").alias("crossings"), F.count_distinct("sent_id").alias("sentences"))
-    cuts = pred.agg(F.coalesce(F.sum(F.greatest(F.size("segments") - 1, F.lit(0))), F.lit(0)).cast("long").alias("cuts"))
-    return cuts.join(F.broadcast(c))
+    per = _pairs(pred, gold).filter(crossing).groupBy("sent_id").agg(F.count("*").alias("crossings"))
+    cuts = pred.select("sent_id", F.greatest(F.size("segments") - 1, F.lit(0)).cast("long").alias("cuts"))
+    return cuts.join(per, "sent_id", "left").select("sent_id", "cuts", F.coalesce("crossings", F.lit(0)).alias("crossings"))
+
+
+def overlaps(pred: DataFrame, gold: DataFrame) -> DataFrame:
+    """One row: cuts, crossings, sentences with a crossing."""
+    return summed(crossings(pred, gold))
+
+
+def summed(per: DataFrame, *by: str) -> DataFrame:
+    """cuts, crossings and sentences with a crossing, over all sentences or for each value of `by`."""
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c)
+    return per.groupBy(*by).agg(total("cuts"), total("crossings"), F.count_if(F.col("crossings") > 0).alias("sentences"))
 
 
 def combinatory(pred: DataFrame, gold: DataFrame) -> DataFrame:
@@ -89,9 +102,8 @@ def combinatory(pred: DataFrame, gold: DataFrame) -> DataFrame:
 def novel_boundary(pred: DataFrame, clauses: DataFrame, lexicon: DataFrame) -> DataFrame:
     """One row: gold words absent from the lexicon, and those whose two ends are cut with nothing cut inside."""
     gold = gold_segments(clauses)
-    words = gold.select("sent_id", F.posexplode("segments").alias("k", "term"))
-    at = gold.select("sent_id", "segments").select("sent_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.size("segments")), lambda k: F.length(F.array_join(F.slice("segments", F.lit(1), k), "")))).alias("k", "b"))
-    new = words.join(at, ["sent_id", "k"]).join(lexicon.select("term"), "term", "left_anti").select("sent_id", (F.col("b") - F.length("term")).alias("a"), "b")
+    words = gold.select("sent_id", F.explode(F.arrays_zip(F.col("segments").alias("term"), text.ends(F.col("segments")).alias("b"))).alias("p")).select("sent_id", "p.term", "p.b")
+    new = words.join(lexicon.select("term"), "term", "left_anti").select("sent_id", (F.col("b") - F.length("term")).alias("a"), "b")
     exact = new.join(segment_spans(pred), ["sent_id", "a", "b"], "left_semi").agg(F.count("*").alias("found"))
     return new.agg(F.count("*").alias("words")).join(F.broadcast(exact)).withColumn("value", F.when(F.col("words") > 0, F.round(F.col("found") / F.col("words"), 6)))
 
@@ -123,8 +135,8 @@ def average_precision(run: DataFrame, qrels: DataFrame) -> DataFrame:
     return out.select("qid", "relevant", F.round(F.coalesce("s", F.lit(0.0)) / F.col("relevant"), 6).alias("ap"), F.round(F.coalesce("early", F.lit(0)) / F.col("relevant"), 6).alias("r_precision"))
 
 
-def summary(ap: DataFrame, eps: float = 1e-5) -> DataFrame:
-    """One row: topics, map, r_precision, gmap (geometric mean, values below eps taken as eps)."""
-    return ap.agg(
+def summary(ap: DataFrame, eps: float = 1e-5, by: list = ()) -> DataFrame:
+    """One row, or one for each value of `by`: topics, map, r_precision, gmap (geometric mean, values below eps taken as eps)."""
+    return ap.groupBy(*by).agg(
         F.count("*").alias("topics"), F.round(F.avg("ap"), 6).alias("map"), F.round(F.avg("r_precision"), 6).alias("r_precision"), F.round(F.exp(F.avg(F.log(F.greatest("ap", F.lit(eps))))), 6).alias("gmap")
     )

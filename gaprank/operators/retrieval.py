@@ -1,22 +1,27 @@
 """Retrieval with mixed granularity: queries as cliques of segments, scored by a Markov random field.
 
 Single segments, ordered pairs (neighbours as one run of units) and unordered pairs (both within a window)
-are counted in the undelimited documents by one scan for few topics, or in an inverted index for many.
+are counted in the undelimited documents by one pass of a multi-pattern automaton, or in an inverted index.
 """
 
 from __future__ import annotations
 
+import re
+import uuid
+from collections.abc import Iterator
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from . import sizing
+
 #: Weights of single, ordered and unordered cliques by variant; smoothing; window (published defaults).
 VARIANTS = {"fi": (1.0, 0.0, 0.0), "sd": (0.85, 0.10, 0.05), "fd": (0.80, 0.10, 0.10)}
 MU, WINDOW = 2500.0, 8
-#: Cliques that may be broadcast to a scan of the documents.
-BROADCAST_CLIQUES = 100_000
+#: Bytes of strings that one scan of the documents looks for; more of them are looked for in several scans.
+SCAN_BYTES = 32 << 20
 
 
 def collection(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -40,23 +45,97 @@ def cliques(queries: DataFrame, model: str = "sd") -> DataFrame:
     return queries.select("qid", "level", F.explode(every).alias("c")).select("qid", "level", "c.*").distinct()
 
 
-def _occurrences(body: Column, what: Column) -> Column:
-    return F.floor((F.length(body) - F.length(F.replace(body, what, F.lit("")))) / F.length(what))
+class Patterns:
+    """Strings looked for in one pass over a text, however many they are."""
+
+    def __init__(self, strings):
+        import ahocorasick
+
+        self.short = sorted({s for s in strings if len(s) == 1})
+        self.tree = ahocorasick.Automaton()
+        for s in strings:
+            if len(s) > 1:
+                self.tree.add_word(s, s)
+        if len(self.tree):
+            self.tree.make_automaton()
+
+    def __call__(self, text: str) -> set[str]:
+        """The strings that occur in the text."""
+        found = {s for s in self.short if s in text}
+        if len(self.tree):
+            found.update(s for _, s in self.tree.iter(text))
+        return found
+
+
+_patterns: dict[str, tuple] = {}  # of the last scan, built once in a worker
+
+
+def _blocks(wanted: DataFrame, strings: tuple[str, ...], limit: int) -> Iterator[list]:
+    """The distinct rows of a query set in blocks of bounded bytes."""
+    n = max(1, -(-sizing.bytes_of(wanted, strings) // limit))
+    for k in range(n):
+        part = wanted if n == 1 else wanted.filter(F.pmod(F.xxhash64(*strings), F.lit(n)) == k)
+        if rows := [tuple(r) for r in part.collect()]:
+            yield rows
+
+
+def _scan(coll: DataFrame, rows: list, fields: tuple, build, matches) -> DataFrame:
+    """Rows that `matches` finds in the bodies (doc_id, body, len); what `build` makes of the rows is kept by the worker."""
+    name = uuid.uuid4().hex
+    sent = coll.sparkSession.sparkContext.broadcast(rows)
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        if name not in _patterns:
+            _patterns.clear()
+            _patterns[name] = build(sent.value)
+        made = _patterns[name]
+        kinds = {"string": pa.string(), "long": pa.int64()}
+        for b in batches:
+            got = [x for d, body, n in zip(*(b.column(i).to_pylist() for i in range(3))) if body for x in matches(made, d, body, n)]
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in got], kinds[k]) for i, (_, k) in enumerate(fields)], names=[f for f, _ in fields])
 
+    return coll.select(F.col("doc_id").cast("long"), "body", F.col("len").cast("long")).mapInArrow(run, _ddl(fields))
 
-def match_scan(coll: DataFrame, wanted: DataFrame) -> DataFrame:
-    """kind, a, b, doc_id, len, tf for every distinct clique that occurs in a document, by one scan for few topics.
 
-    The cliques are broadcast behind a check of their number; a stated query set against all documents.
+def _ddl(fields: tuple) -> str:
+    return ", ".join(f"{f} {k}" for f, k in fields)
+
+
+def _in_blocks(coll: DataFrame, wanted: DataFrame, strings: tuple[str, ...], limit: int, fields: tuple, build, matches) -> DataFrame:
+    out = coll.sparkSession.createDataFrame([], _ddl(fields))
+    for rows in _blocks(wanted, strings, limit):
+        out = out.unionByName(_scan(coll, rows, fields, build, matches))
+    return out
+
+
+def match_scan(coll: DataFrame, wanted: DataFrame, limit: int = SCAN_BYTES) -> DataFrame:
+    """kind, a, b, doc_id, len, tf for every distinct clique that occurs in a document.
+
+    A stated query set against all documents, in blocks of bounded bytes: an automaton of all strings of a block passes over
+    each document once, and only the cliques whose strings it meets are counted.
     """
-    distinct = wanted.select("kind", "a", "b").distinct()
-    n = distinct.count()
-    if n > BROADCAST_CLIQUES:
-        raise ValueError(f"{n} cliques are too many for a scan; use match_index")
-    both = coll.join(F.broadcast(distinct), F.contains("body", F.col("a")))
-    near = F.concat(F.col("a"), F.lit(f".{{0,{WINDOW}}}"), F.col("b"), F.lit("|"), F.col("b"), F.lit(f".{{0,{WINDOW}}}"), F.col("a"))
-    tf = F.when(F.col("kind") == "T", _occurrences(F.col("body"), F.col("a"))).when(F.col("kind") == "O", _occurrences(F.col("body"), F.concat("a", "b"))).otherwise(F.regexp_count("body", near))
-    return both.select("kind", "a", "b", "doc_id", "len", tf.cast("long").alias("tf")).filter("tf > 0")
+
+    def build(rows):
+        by: dict[str, list] = {}
+        for kind, a, b in rows:
+            by.setdefault(a + b if kind == "O" else a, []).append((kind, a, b))
+        return Patterns({*by, *(b for kind, _, b in rows if kind == "U")}), by
+
+    def matches(made, doc, body, n):
+        strings, by = made
+        found = strings(body)
+        for s in found & by.keys():
+            count = body.count(s)
+            for kind, a, b in by[s]:
+                if kind != "U":
+                    yield kind, a, b, doc, n, count
+                elif b in found and (near := len(re.findall(f"{a}.{{0,{WINDOW}}}{b}|{b}.{{0,{WINDOW}}}{a}", body))):
+                    yield kind, a, b, doc, n, near
+
+    fields = (("kind", "string"), ("a", "string"), ("b", "string"), ("doc_id", "long"), ("len", "long"), ("tf", "long"))
+    return _in_blocks(coll, wanted.select("kind", "a", "b").distinct(), ("a", "b"), limit, fields, build, matches)
 
 
 def index(segmented: DataFrame) -> DataFrame:
@@ -105,6 +184,18 @@ def topk(scored: DataFrame, k: int = 1000) -> DataFrame:
     return scored.withColumn("rk", rk).filter(F.col("rk") <= k)
 
 
-def relevance(coll: DataFrame, topics: DataFrame) -> DataFrame:
-    """qid, doc_id: documents that hold a topic's whole text (qid, whole), both reduced to letters."""
-    return coll.join(F.broadcast(topics.filter("whole <> ''")), F.contains("body", F.col("whole"))).select("qid", "doc_id")
+def relevance(coll: DataFrame, topics: DataFrame, limit: int = SCAN_BYTES) -> DataFrame:
+    """qid, doc_id: documents that hold a topic's whole text (qid, whole), both reduced to letters; in blocks of topics."""
+
+    def build(rows):
+        by: dict[str, list] = {}
+        for qid, whole in rows:
+            by.setdefault(whole, []).append(qid)
+        return Patterns(by), by
+
+    def matches(made, doc, body, n):
+        for s in made[0](body):
+            for qid in made[1][s]:
+                yield qid, doc
+
+    return _in_blocks(coll, topics.filter("whole <> ''").select("qid", "whole").distinct(), ("whole",), limit, (("qid", "long"), ("doc_id", "long")), build, matches)

@@ -28,9 +28,9 @@ def by_depth(spans: DataFrame, levels: int) -> DataFrame:
     return _segments(spans, lambda s: s["depth"] < levels)
 
 
-def by_cuts(collected: DataFrame, k: int) -> DataFrame:
-    """Cut the k weakest gaps."""
-    order = F.slice(F.array_sort(F.transform("g", lambda x: F.struct(x["ias"].alias("ias"), x["ix"].alias("ix")))), 1, k)
+def by_cuts(collected: DataFrame, k: int | str) -> DataFrame:
+    """Cut the k weakest gaps of every sentence; k may name a column."""
+    order = F.slice(F.array_sort(F.transform("g", lambda x: F.struct(x["ias"].alias("ias"), x["ix"].alias("ix")))), F.lit(1), F.col(k) if isinstance(k, str) else F.lit(k))
     cuts = F.array_sort(F.transform(order, lambda x: x["ix"]))
     return collected.select("sent_id", "units", "n", cuts.alias("cuts")).select("sent_id", "cuts", cut_units(F.col("units"), F.col("cuts"), F.col("n")).alias("segments"))
 

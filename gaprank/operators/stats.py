@@ -24,6 +24,14 @@ def bigrams(sents: DataFrame, min_count: int = 1) -> DataFrame:
     return out.filter(F.col("r_xy") >= min_count) if min_count > 1 else out
 
 
+def unigrams_of(bigrams: DataFrame) -> DataFrame:
+    """unigrams from unpruned bigrams, without a second pass over the text: every unit but the end mark begins one
+    pair each time it occurs, and there are as many end marks as begin marks."""
+    firsts = bigrams.groupBy("x").agg(F.sum("r_xy").alias("r_x"))
+    ends = bigrams.filter(F.col("x") == BEGIN).agg(F.sum("r_xy").alias("r_x")).filter("r_x IS NOT NULL").select(F.lit(END).alias("x"), "r_x")
+    return firsts.unionByName(ends)
+
+
 def merge(tables: list[DataFrame], keys: list[str], value: str) -> DataFrame:
     """Counts add: tables of days, or of batches of a stream, are summed."""
     every = tables[0]

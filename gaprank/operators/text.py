@@ -46,6 +46,13 @@ def split_long(df: DataFrame, max_units: int) -> DataFrame:
     return out.select("sent_id", "piece", F.slice("units", F.col("start"), F.lit(max_units)).alias("units")).withColumn("n", F.size("units"))
 
 
+def ends(pieces: Column) -> Column:
+    """Where each string of an array ends if they stand one after the other; linear in their length."""
+    line = F.array_join(F.transform(pieces, lambda p: F.repeat(F.lit("x"), F.length(p))), "/")
+    marks = F.filter(F.transform(F.split(line, ""), lambda c, i: F.when(c == "/", i)), lambda i: i.isNotNull())
+    return F.when(F.size(pieces) == 0, F.array().cast("array<int>")).otherwise(F.transform(F.concat(marks, F.array(F.length(line))), lambda i, k: i - k))
+
+
 def gap_structs(units: Column, n: Column) -> Column:
     """ix, v, x, y, w of each gap: the units on both sides and theirs, sentence ends marked."""
     at = lambda i: F.get(units, i)

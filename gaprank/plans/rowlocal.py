@@ -1,7 +1,7 @@
 """The whole scoring path in one narrow stage: sentences in, cut tree out, no shuffle.
 
-The pair table is sent to the workers as sorted arrays behind a check of its size; look-ups are binary searches
-over the pairs of a batch of sentences at once. Results equal those of the joined plan.
+The pair table is sent to the workers as sorted arrays behind a check of its bytes; look-ups are binary searches
+over the gaps of a batch of sentences at once. Results equal those of the joined plan.
 """
 
 from __future__ import annotations
@@ -11,61 +11,86 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import features
+from ..operators import features, ranker, sizing, text, tree
 from ..operators.ranker import GapModel
 from ..operators.text import BEGIN, END
 from ..operators.tree import SPAN, nodes
 
-BROADCAST_PAIRS = 5_000_000
 
-
-def spans(sents: DataFrame, table: DataFrame, unigrams: DataFrame, bigrams: DataFrame, model: GapModel, boundary: str = "sentinel") -> DataFrame:
-    """sent_id, units, n, spans, as tree.spans gives them, from sent_id, units, n."""
-    n = table.count()
-    if n > BROADCAST_PAIRS:
-        raise ValueError(f"{n} pairs are more than BROADCAST_PAIRS; use features.assemble")
-    pairs = {(r["x"], r["y"]): (r["ratio"], r["var"], r["mi"], r["dict"], r["r_xy"]) for r in table.toLocalIterator()}
-    units = {r["x"]: r["r_x"] for r in unigrams.toLocalIterator()}
+def spans(sents: DataFrame, table: DataFrame, unigrams: DataFrame, bigrams: DataFrame, model: GapModel, boundary: str = "sentinel", limit: int | None = None) -> DataFrame:
+    """sent_id, units, n, spans, as tree.spans gives them, from sent_id, units, n. Tables beyond the limit are joined instead."""
+    if sizing.bytes_of(table, ("x", "y")) + sizing.bytes_of(unigrams, ("x",)) > (sizing.BROADCAST_BYTES if limit is None else limit):
+        feats = features.assemble(text.gaps(sents), table, unigrams, bigrams, boundary, limit)
+        return tree.spans(tree.collect(ranker.score(feats, model), sents), "arrow")
+    import numpy as np
+
+    uni, pairs = unigrams.toPandas(), table.select("x", "y", "ratio", "var", "mi", "dict", "r_xy").toPandas()
+    names = sorted({*uni["x"], *pairs["x"], *pairs["y"], BEGIN, END})
+    ids = {u: i for i, u in enumerate(names)}
+    counts = np.full(len(names) + 1, features.UNSEEN)  # the last one is for units that were never counted
+    counts[uni["x"].map(ids)] = uni["r_x"]
+    key = pairs["x"].map(ids).to_numpy(np.int64) * (len(names) + 1) + pairs["y"].map(ids).to_numpy(np.int64)
+    order = np.argsort(key)
+    columns = {c: pairs[c].to_numpy(float)[order] for c in ("ratio", "var", "mi", "dict", "r_xy")}
     size = features.totals(unigrams, bigrams).first()
-    sent = sents.sparkSession.sparkContext.broadcast((pairs, units, size["n1"], size["n2"], model.weights, boundary))
+    sent = sents.sparkSession.sparkContext.broadcast((ids, counts, key[order], columns, size["n1"], size["n2"], sorted(model.weights.items()), boundary))
 
     def run(batches: Iterator) -> Iterator:
-        import math
-
+        import numpy as np
         import pyarrow as pa
 
-        table, seen, n1, n2, weights, ends = sent.value
-        none = (0.0, 0.0, None, 0, 0)
-        order = sorted(weights.items())
-
-        def t(left, right):
-            spread = left[1] + right[1]
-            return (right[0] - left[0]) / math.sqrt(spread) if spread > 0 else 0.0
-
-        def unseen(x, y):
-            count = lambda u: seen.get(u) or features.UNSEEN
-            return math.log2((features.UNSEEN / n2) / ((count(x) / n1) * (count(y) / n1)))
-
-        def strengths(u):
-            out = []
-            for i in range(1, len(u)):
-                v, x, y, w = (u[i - 2] if i > 1 else BEGIN), u[i - 1], u[i], (u[i + 1] if i + 1 < len(u) else END)
-                a, m, b = table.get((v, x), none), table.get((x, y), none), table.get((y, w), none)
-                if ends == "absent":
-                    a, b = (none if v == BEGIN else a), (none if w == END else b)
-                left, right = t(a, m), t(m, b)
-                if ends == "zero":
-                    left, right = (0.0 if v == BEGIN else left), (0.0 if w == END else right)
-                mi = m[2] if m[2] is not None else unseen(x, y)
-                f = {"mi": round(mi, 6), "dts": round(left - right, 6), "dict": m[3], "freq": m[4]}
-                out.append(round(sum((k * f[name] for name, k in order), 0.0), 6))
-            return out
-
+        ids, counts, keys, columns, n1, n2, weights, ends = sent.value
+        none = len(ids)
+
+        def found(a, b):
+            wanted = a * (none + 1) + b
+            at = np.minimum(np.searchsorted(keys, wanted), max(0, len(keys) - 1))
+            hit = keys[at] == wanted if len(keys) else np.zeros(len(wanted), bool)
+            return lambda c, missing=0.0: np.where(hit, columns[c][at], missing) if len(keys) else np.full(len(wanted), missing)
+
+        def t(l_ratio, l_var, r_ratio, r_var):
+            spread = l_var + r_var
+            return np.where(spread > 0, (r_ratio - l_ratio) / np.sqrt(np.where(spread > 0, spread, 1.0)), 0.0)
+
+        def strengths(units, lens):
+            """Strengths of the gaps of sentences of two units and more, one after the other."""
+            coded = units.dictionary_encode()
+            own = np.array([ids.get(u, none) for u in coded.dictionary.to_pylist()] or [0], np.int64)
+            u = own[coded.indices.to_numpy(zero_copy_only=False).astype(np.int64)] if len(units) else np.zeros(0, np.int64)
+            stop = np.cumsum(lens)
+            start = stop - lens
+            last = np.zeros(len(u), bool)
+            last[stop[lens > 0] - 1] = True
+            x_at = np.flatnonzero(~last)  # the unit left of each gap
+            head = np.zeros(len(u), bool)
+            head[start[lens > 0]] = True
+            first, final = head[x_at], last[x_at + 1]
+            x, y = u[x_at], u[x_at + 1]
+            v = np.where(first, ids[BEGIN], u[np.maximum(x_at - 1, 0)])
+            w = np.where(final, ids[END], u[np.minimum(x_at + 2, max(0, len(u) - 1))]) if len(u) else x
+            a, m, b = found(v, x), found(x, y), found(y, w)
+            sides = [[a("ratio"), a("var")], [b("ratio"), b("var")]]
+            if ends == "absent":
+                sides = [[np.where(at_end, 0.0, c) for c in side] for side, at_end in zip(sides, (first, final))]
+            left, right = t(*sides[0], m("ratio"), m("var")), t(m("ratio"), m("var"), *sides[1])
+            if ends == "zero":
+                left, right = np.where(first, 0.0, left), np.where(final, 0.0, right)
+            unseen = np.log2((features.UNSEEN / n2) / ((counts[x] / n1) * (counts[y] / n1)))
+            mi = m("mi", np.nan)
+            f = {"mi": np.round(np.where(np.isnan(mi), unseen, mi), 6), "dts": np.round(left - right, 6), "dict": m("dict"), "freq": m("r_xy")}
+            total = np.zeros(len(x))
+            for name, k in weights:
+                total = total + k * f[name]
+            return np.round(total, 6)
+
+        kind = pa.list_(pa.struct([(k, pa.int32()) for k in ("ix", "span_lo", "span_hi", "span_len", "depth")]))
         for b in batches:
-            found = []
-            for u in b.column(1).to_pylist():
-                found.append([dict(zip(("ix", "span_lo", "span_hi", "span_len", "depth"), (i + 1, lo, hi, hi - lo, d))) for i, (lo, hi, d) in enumerate(nodes(strengths(u), len(u)))])
-            kind = pa.list_(pa.struct([(k, pa.int32()) for k in ("ix", "span_lo", "span_hi", "span_len", "depth")]))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(found, kind)], names=["sent_id", "units", "n", "spans"])
+            lens = b.column(1).value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+            ias, at, made = strengths(b.column(1).flatten(), lens).tolist(), 0, []
+            for n in lens.tolist():
+                gaps = max(0, n - 1)
+                made.append([{"ix": i + 1, "span_lo": lo, "span_hi": hi, "span_len": hi - lo, "depth": d} for i, (lo, hi, d) in enumerate(nodes(ias[at : at + gaps], n))])
+                at += gaps
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(made, kind)], names=["sent_id", "units", "n", "spans"])
 
     return sents.select("sent_id", "units", F.col("n").cast("int")).mapInArrow(run, f"sent_id string, units array<string>, n int, spans {SPAN}")

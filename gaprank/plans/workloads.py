@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,17 +14,31 @@ from ..sources.tables import table, titles
 FEATURE_SETS = {"MI": ("mi",), "DTS": ("dts",), "F": ("freq",), "MI+DTS": ("mi", "dts"), "MI+DTS+F": ("mi", "dts", "freq"), "MI+DTS+D": ("mi", "dts", "dict"), "MI+DTS+F+D": ("mi", "dts", "dict", "freq")}
 #: Training clauses of the experiments; a bound of the fit alone, what is measured is whole.
 TRAIN = 900
+#: Weight of the loss against the norm, and the samples: all, and those that nothing was fitted to.
+COST = 1000.0
+SETS, TEST_SETS = ("train", "A", "B", "C"), ("A", "B", "C")
+ALL = FEATURE_SETS["MI+DTS+F+D"]
 #: Weights on raw features for queries that need a scorer but no training.
 FIXED = ranker.GapModel({"mi": 1.0, "dts": 0.0503217, "dict": 0.5, "freq": 0.0001})
 MI_ONLY = ranker.GapModel({"mi": 1.0})
 
 
-@dataclass
 class Data:
-    """Everything the experiments share, from one folder of tables; built when first asked for."""
+    """Everything the experiments share, from one folder of tables; built when first asked for.
 
-    spark: SparkSession
-    sf_dir: str
+    Only tables of counts are kept between uses (as many rows as distinct pairs or words), and release() drops them.
+    """
+
+    def __init__(self, spark: SparkSession, sf_dir: str):
+        self.spark, self.sf_dir = spark, sf_dir
+        self._made: dict = {}
+
+    def _kept(self, name: str, build) -> DataFrame:
+        df = self._made.get(name)
+        if df is None:
+            df = self._made[name] = build()
+        level = df.storageLevel
+        return df if level.useMemory or level.useDisk else df.persist()  # again, where someone has cleared the cache
 
     @cached_property
     def clauses(self) -> DataFrame:
@@ -48,114 +61,164 @@ class Data:
         held = self.set_b.select("sent_id").union(self.set_c.select("sent_id")).union(self.set_titles.select("sent_id"))
         return gold.splits(self.clauses, held)
 
-    @cached_property
+    @property
     def statistics(self) -> DataFrame:
-        return self.parts["statistics"].persist()
+        return self.parts["statistics"]
 
-    @cached_property
+    @property
     def unigrams(self) -> DataFrame:
-        return stats.unigrams(text.sentences(self.statistics)).persist()
+        return self._kept("unigrams", lambda: stats.unigrams_of(self.bigrams))
 
-    @cached_property
+    @property
     def bigrams(self) -> DataFrame:
-        return stats.bigrams(text.sentences(self.statistics)).persist()
+        return self._kept("bigrams", lambda: stats.bigrams(text.sentences(self.statistics)))
 
-    @cached_property
+    @property
     def words(self) -> DataFrame:
-        return lexicon.word_counts(self.statistics).persist()
+        return self._kept("words", lambda: lexicon.word_counts(self.statistics))
 
-    @cached_property
+    @property
     def lexicon(self) -> DataFrame:
-        return lexicon.build(self.statistics, 100).persist()
+        return self._kept("lexicon", lambda: lexicon.top(self.words, 100))
 
-    @cached_property
+    @property
     def matching(self) -> DataFrame:
         return self.words.filter("df >= 2")
 
-    @cached_property
+    @property
     def pairs(self) -> DataFrame:
-        return features.bigram_table(self.unigrams, self.bigrams, lexicon.inner_bigrams(self.lexicon)).persist()
+        return self._kept("pairs", lambda: features.bigram_table(self.unigrams, self.bigrams, lexicon.inner_bigrams(self.lexicon)))
 
     def sample(self, name: str, n: int | None = None) -> DataFrame:
-        """Clauses of 'train', 'A', 'A_all', 'B', 'C' or 'titles'."""
-        whole, size = {"train": (lambda: self.parts["training"], TRAIN), "A": (lambda: self.parts["test"], None), "A_all": (lambda: self.parts["test"], None), "B": (lambda: self.set_b, None), "C": (lambda: self.set_c, None), "titles": (lambda: self.set_titles, None)}[name]
+        """Clauses of 'train' (the first TRAIN), 'A' (all test clauses), 'B', 'C' or 'titles'; the first n by sent_id where n is given."""
+        whole, size = {"train": (lambda: self.parts["training"], TRAIN), "A": (lambda: self.parts["test"], None), "B": (lambda: self.set_b, None), "C": (lambda: self.set_c, None), "titles": (lambda: self.set_titles, None)}[name]
         size = n or size
         return gold.first(whole(), size) if size else whole()
 
+    def tests(self, sets: tuple[str, ...]) -> DataFrame:
+        """Clauses of several samples in one table; the sample's name leads sent_id, and set_of reads it."""
+        out = None
+        for s in sets:
+            one = self.sample(s).select(F.concat_ws("|", F.lit(s), "sent_id").alias("sent_id"), "clause", "lang")
+            out = one if out is None else out.unionByName(one)
+        return out
+
     def features(self, clauses: DataFrame, boundary: str = "sentinel") -> DataFrame:
         return features.assemble(text.gaps(text.sentences(clauses)), self.pairs, self.unigrams, self.bigrams, boundary)
 
     def graded(self, clauses: DataFrame) -> DataFrame:
         return self.features(clauses).join(gold.grades(clauses, self.words), ["sent_id", "ix"])
 
+    def collected(self, clauses: DataFrame, model: ranker.GapModel = FIXED) -> DataFrame:
+        return tree.collect(ranker.score(self.features(clauses), model), text.sentences(clauses))
+
     def spans(self, clauses: DataFrame, model: ranker.GapModel = FIXED, how: str = "arrow") -> DataFrame:
-        scored = ranker.score(self.features(clauses), model)
-        return tree.spans(tree.collect(scored, text.sentences(clauses)), how)
+        return tree.spans(self.collected(clauses, model), how)
+
+    def tagged(self, n: int = TRAIN) -> ranker.Tagged:
+        """The tagged training sentences, in the driver's memory (a bound of the fit, see ranker.LOCAL_GAPS)."""
+        name = ("tagged", n)
+        if name not in self._made:
+            self._made[name] = ranker.Tagged.of(self.graded(self.sample("train", n)))
+        return self._made[name]
+
+    def trained(self, use: tuple[str, ...] = ALL, n: int = TRAIN) -> ranker.GapModel:
+        """The ranker fitted to the first n training clauses."""
+        name = ("model", use, n)
+        if name not in self._made:
+            self._made[name] = self.tagged(n).fit(use, COST)
+        return self._made[name]
 
     def release(self) -> None:
-        for name in ("statistics", "unigrams", "bigrams", "words", "lexicon", "pairs"):
-            if name in self.__dict__:
-                self.__dict__[name].unpersist()
+        for kept in self._made.values():
+            if isinstance(kept, DataFrame):
+                kept.unpersist()
+        self._made.clear()
+
+
+_shared: dict[tuple[str, str], Data] = {}
+
+
+def shared(spark: SparkSession, sf_dir: str) -> Data:
+    """The Data of a folder, shared by the queries of a session; asking for another folder releases it."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _shared:
+        forget()
+        _shared[key] = Data(spark, sf_dir)
+    return _shared[key]
+
+
+def forget() -> None:
+    """Release what shared() keeps."""
+    for (app, _), data in list(_shared.items()):
+        if data.spark.sparkContext._jsc is not None and data.spark.sparkContext.applicationId == app:
+            data.release()
+    _shared.clear()
+
+
+def set_of(column: str = "sent_id"):
+    return F.substring_index(column, "|", 1)
 
 
 def scored_by(graded: DataFrame, models: dict[str, ranker.GapModel], label: str) -> DataFrame:
     """The gaps once for each model, with the model's name in column `label` and in sent_id, so that one query measures all."""
     total = lambda m: F.round(sum((F.lit(float(w)) * F.col(f) for f, w in sorted(m.weights.items())), F.lit(0.0)), 6)
     every = F.array(*(F.struct(F.lit(name).alias("name"), total(m).alias("ias")) for name, m in models.items()))
-    out = graded.select("sent_id", "ix", "grade", F.explode(every).alias("m"))
-    return out.select(F.concat_ws("|", "m.name", "sent_id").alias("sent_id"), "ix", "grade", F.col("m.ias").alias("ias"), F.col("m.name").alias(label))
-
+    out = graded.withColumn("set", set_of()).select("set", "sent_id", "ix", "grade", F.explode(every).alias("m"))
+    return out.select(F.concat_ws("|", "m.name", "sent_id").alias("sent_id"), "ix", "grade", F.col("m.ias").alias("ias"), F.col("m.name").alias(label), "set")
 
-def _measured(parts: list[DataFrame], label: str) -> DataFrame:
-    every = parts[0]
-    for p in parts[1:]:
-        every = every.unionByName(p)
-    return metrics.rank_precision(every.withColumn("sent_id", F.concat_ws("|", "set", "sent_id")), [label, "set"]).select(label, "set", "value", "tied_pairs")
 
+def ablation(data: Data, sets=SETS, train_size: int = TRAIN, feature_sets: dict | None = None) -> DataFrame:
+    """features, set, value, tied_pairs: rank precision of every feature set on every sample. Single features need no training."""
+    models = {name: data.trained(use, train_size) if len(use) > 1 else ranker.GapModel({use[0]: 1.0}) for name, use in (feature_sets or FEATURE_SETS).items()}
+    return metrics.rank_precision(scored_by(data.graded(data.tests(sets)), models, "features"), ["features", "set"]).select("features", "set", "value", "tied_pairs")
 
-def ablation(data: Data, sets=("train", "A", "B", "C"), solver: str = "local", train_size: int = TRAIN) -> DataFrame:
-    """features, set, value, tied_pairs: rank precision of every feature set on every sample."""
-    train = data.graded(data.sample("train", train_size)).persist()
-    models = {name: ranker.fit(train, use, solver=solver) if len(use) > 1 else ranker.GapModel({use[0]: 1.0}) for name, use in FEATURE_SETS.items()}
-    return _measured([scored_by(train if s == "train" else data.graded(data.sample(s)), models, "features").withColumn("set", F.lit(s)) for s in sets], "features")
 
+def size_sweep(data: Data, sizes=tuple(range(100, 1000, 100)), sets=SETS, use=FEATURE_SETS["MI+DTS+F+D"]) -> DataFrame:
+    """size, set, value, tied_pairs: rank precision by number of training sentences; 'train' is all of the tagged set."""
+    models = {str(n): data.trained(use, n) for n in sizes}
+    out = metrics.rank_precision(scored_by(data.graded(data.tests(sets)), models, "size"), ["size", "set"])
+    return out.select(F.col("size").cast("int").alias("size"), "set", "value", "tied_pairs")
 
-def size_sweep(data: Data, sizes=tuple(range(100, 1000, 100)), sets=("train", "A", "B", "C"), use=FEATURE_SETS["MI+DTS+F+D"]) -> DataFrame:
-    """size, set, value, tied_pairs: rank precision by number of training sentences; 'train' is what was trained on."""
-    models, parts = {}, []
-    for n in sizes:
-        train = data.graded(data.sample("train", n)).persist()
-        models[str(n)] = ranker.fit(train, use, solver="local")
-        if "train" in sets:
-            parts.append(scored_by(train, {str(n): models[str(n)]}, "size").withColumn("set", F.lit("train")))
-    parts += [scored_by(data.graded(data.sample(s)), models, "size").withColumn("set", F.lit(s)) for s in sets if s != "train"]
-    return _measured(parts, "size").withColumn("size", F.col("size").cast("int"))
 
+def stop_lengths(data: Data, model: ranker.GapModel | None = None, sets=TEST_SETS, stops=tuple(range(2, 13))) -> DataFrame:
+    """set, stop, cuts, right_strict, right_lenient, strict, lenient: boundary precision of the trained ranker by stop length."""
+    clauses = data.tests(sets)
+    spans = data.spans(clauses, model or data.trained())
+    return metrics.boundary_precision(spans, gold.grades(clauses, data.words).withColumn("set", set_of()), list(stops), ["set"])
 
-def stop_lengths(data: Data, model: ranker.GapModel = FIXED, sample: str = "A", stops=tuple(range(2, 13))) -> DataFrame:
-    """Boundary precision by stop length."""
-    clauses = data.sample(sample)
-    return metrics.boundary_precision(data.spans(clauses, model), gold.grades(clauses, data.words), list(stops))
 
-
-def segmented(data: Data, clauses: DataFrame, method: str, model: ranker.GapModel = FIXED, stop: int = 2) -> DataFrame:
+def segmented(data: Data, clauses: DataFrame, method: str, model: ranker.GapModel | None = None, stop: int = 2) -> DataFrame:
     """sent_id, segments by 'ranker', a matching baseline, 'lattice' or 'tagger'."""
     if method == "ranker":
-        return segment.by_length(data.spans(clauses, model), stop).select("sent_id", "segments")
+        return segment.by_length(data.spans(clauses, model or data.trained()), stop).select("sent_id", "segments")
     if method == "tagger":
         return baselines.tagger(text.sentences(clauses), data.statistics)
     return baselines.segment(text.sentences(clauses), data.matching, method)
 
 
-def overlap_counts(data: Data, model: ranker.GapModel = FIXED, sets=("A", "B", "C"), methods=("ranker", "lattice", "fmm", "bmm", "bimm"), stop: int = 2) -> DataFrame:
-    """set, method, cuts, crossings, sentences: overlaps always beside the number of cuts, which they depend on."""
+#: The segmenters that the ranker is compared with.
+RIVALS = ("lattice", "tagger", "fmm", "bmm", "bimm")
+
+
+def overlap_counts(data: Data, model: ranker.GapModel | None = None, sets=TEST_SETS, rivals=RIVALS, stop: int = 2) -> DataFrame:
+    """set, method, cuts, crossings, sentences: overlaps always beside the number of cuts, which they depend on.
+
+    Beside the ranker at its stop length, 'ranker@<rival>' is the ranker with as many cuts in every sentence as the rival
+    makes there: its weakest gaps.
+    """
+    clauses, model = data.tests(sets), model or data.trained()
+    words = metrics.gold_segments(clauses)
+    found = {m: segmented(data, clauses, m, model, stop) for m in ("ranker", *rivals)}
+    scored = data.collected(clauses, model)
+    for m in rivals:
+        k = found[m].select("sent_id", F.greatest(F.size("segments") - 1, F.lit(0)).alias("k"))
+        found[f"ranker@{m}"] = segment.by_cuts(scored.join(k, "sent_id"), "k").select("sent_id", "segments")
     out = None
-    for s in sets:
-        clauses = data.sample(s)
-        for m in methods:
-            row = metrics.overlaps(segmented(data, clauses, m, model, stop), metrics.gold_segments(clauses)).select(F.lit(s).alias("set"), F.lit(m).alias("method"), "*")
-            out = row if out is None else out.unionByName(row)
-    return out
+    for m, pred in found.items():
+        one = metrics.crossings(pred, words).select(set_of().alias("set"), F.lit(m).alias("method"), "cuts", "crossings")
+        out = one if out is None else out.unionByName(one)
+    return metrics.summed(out, "set", "method")
 
 
 def topics(data: Data) -> DataFrame:
@@ -166,7 +229,7 @@ def topics(data: Data) -> DataFrame:
     return items.select(F.col("item_id").alias("qid"), first.alias("clause"), whole.alias("whole"))
 
 
-def queries_of(data: Data, kind: str, levels=(2, 4, 6), model: ranker.GapModel = FIXED) -> DataFrame:
+def queries_of(data: Data, kind: str, levels=(2, 4, 6), model: ranker.GapModel | None = None) -> DataFrame:
     """qid, level, segments: 'gold' words, 'char' units, 'fmm' segments, or 'ranker' segments at several levels."""
     top = topics(data).filter("clause <> ''")
     named = top.select(F.col("qid").cast("string").alias("sent_id"), "clause")
@@ -176,28 +239,35 @@ def queries_of(data: Data, kind: str, levels=(2, 4, 6), model: ranker.GapModel =
     if kind == "char":
         return back(text.sentences(named).select("sent_id", F.col("units").alias("segments")), 0)
     if kind == "ranker":
-        spans = data.spans(named, model)
-        out = None
-        for level in levels:
-            one = back(segment.by_length(spans, level), level)
-            out = one if out is None else out.unionByName(one)
-        return out
+        every = segment.levels(data.spans(named, model or data.trained()), list(levels))
+        return every.select(F.col("sent_id").cast("bigint").alias("qid"), F.explode("levels").alias("level", "segments"))
     return back(baselines.segment(text.sentences(named), data.matching, kind), 0)
 
 
-def search(data: Data, kind: str, model: str = "sd", k: int = 1000) -> DataFrame:
+def collection(data: Data) -> DataFrame:
+    return retrieval.collection(table(data.spark, data.sf_dir, "documents"))
+
+
+def search(data: Data, kind: str, model: str = "sd", k: int = 1000, mix: dict[int, float] | None = None) -> DataFrame:
     """qid, doc_id, score, rk of the best k documents of each topic."""
-    coll = retrieval.collection(table(data.spark, data.sf_dir, "documents"))
+    coll = collection(data)
     wanted = retrieval.cliques(queries_of(data, kind), model)
-    return retrieval.topk(retrieval.score(retrieval.match_scan(coll, wanted), wanted, coll, model), k)
+    return retrieval.topk(retrieval.score(retrieval.match_scan(coll, wanted), wanted, coll, model, mix=mix), k)
 
 
-def retrieval_table(data: Data, kinds=("fmm", "ranker", "gold"), model: str = "sd") -> DataFrame:
-    """method, topics, map, r_precision, gmap over topics with a relevant document."""
-    coll = retrieval.collection(table(data.spark, data.sf_dir, "documents"))
-    rel = retrieval.relevance(coll, topics(data)).persist()
-    out = None
+def retrieval_table(data: Data, kinds=("fmm", "ranker", "gold", "char"), model: str = "sd", k: int = 1000) -> DataFrame:
+    """method, topics, map, r_precision, gmap over topics with a relevant document. All methods share one scan of the documents:
+    the method's name leads the topic's id."""
+    coll = collection(data)
+    rel = retrieval.relevance(coll, topics(data).filter("clause <> ''"))
+    named = lambda name, df: df.withColumn("qid", F.concat_ws("|", name, "qid"))
+    wanted = None
     for kind in kinds:
-        row = metrics.summary(metrics.average_precision(search(data, kind, model), rel)).select(F.lit(kind).alias("method"), "*")
-        out = row if out is None else out.unionByName(row)
-    return out
+        one = named(F.lit(kind), queries_of(data, kind))
+        wanted = one if wanted is None else wanted.unionByName(one)
+    wanted = retrieval.cliques(wanted, model)
+    met = data._kept(("met", kinds, model), lambda: retrieval.match_scan(coll, wanted))
+    found = retrieval.topk(retrieval.score(met, wanted, coll, model), k)
+    every = rel.withColumn("kind", F.explode(F.array(*(F.lit(x) for x in kinds))))
+    ap = metrics.average_precision(found, named(F.col("kind"), every).select("qid", "doc_id"))
+    return metrics.summary(ap, by=[set_of("qid").alias("method")])

@@ -7,7 +7,7 @@ def clause_cte(name: str, source: str) -> str:
     return rf"""{name} AS (
   SELECT md5(clause) AS sent_id, clause, min(lang) AS lang
   FROM (SELECT lang, trim(unnest(regexp_split_to_array(lower(t), '[.!?,;:\n|]+'))) AS clause FROM ({source}))
-  WHERE regexp_matches(clause, '^\p{{L}}+( \p{{L}}+)+$') AND length(clause) <= 80 GROUP BY clause)"""
+  WHERE regexp_matches(clause, '^\p{{L}}+( \p{{L}}+)+$') GROUP BY clause)"""
 
 
 DOCS = "SELECT lang, text AS t FROM documents"
@@ -23,7 +23,7 @@ SPLIT = ",\n".join(
         "held AS (SELECT sent_id FROM set_b UNION SELECT sent_id FROM set_c UNION SELECT sent_id FROM set_t)",
         "rest AS (SELECT * FROM clause WHERE sent_id NOT IN (SELECT sent_id FROM held))",
         "stat AS (SELECT * FROM rest WHERE substr(sent_id, 1, 1) <= '9')",
-        "train AS (SELECT * FROM rest WHERE substr(sent_id, 1, 1) IN ('a', 'b') ORDER BY sent_id LIMIT 900)",
+        "train AS (SELECT * FROM rest WHERE substr(sent_id, 1, 1) IN ('a', 'b'))",
         "test AS (SELECT * FROM clause WHERE substr(sent_id, 1, 1) >= 'c')",
     ]
 )

@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..operators import metrics, ranker, text
 from ..operators import baselines, gold, segment
 from ..plans import workloads
-from ..plans.workloads import FIXED, Data
+from ..plans.workloads import FIXED, Data, shared
 from . import base, query
 from .base import with_
 
@@ -17,17 +18,17 @@ _INV = "inv AS (SELECT a.sent_id, count(*) FILTER (a.ias < b.ias) AS inversions,
 
 
 def graded(d: Data) -> DataFrame:
-    return ranker.score(d.graded(d.sample("A_all")), FIXED)
+    return ranker.score(d.graded(d.sample("A")), FIXED)
 
 
 @query("inversions", with_(_GRADED + ",\n" + _INV, "SELECT s.sent_id, coalesce(inversions, 0) AS inversions, coalesce(tied, 0) AS tied, coalesce(comparable, 0) AS comparable, CASE WHEN comparable > 0 THEN round(1 - (2 * inversions + tied) / comparable::DOUBLE, 6) END AS tau FROM (SELECT DISTINCT sent_id FROM tg) s LEFT JOIN inv USING (sent_id)"))
 def inversions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.inversions(graded(Data(spark, sf_dir)))
+    return metrics.inversions(graded(shared(spark, sf_dir)))
 
 
 @query("rank_precision", with_(_GRADED + ",\n" + _INV, "SELECT sum(inversions)::BIGINT AS inversions, sum(comparable)::BIGINT AS comparable, sum(tied)::BIGINT AS tied_pairs, round(1 - (sum(inversions) + 0.5 * sum(tied)) / sum(comparable), 6) AS value FROM inv"))
 def rank_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.rank_precision(graded(Data(spark, sf_dir)), ties="half")
+    return metrics.rank_precision(graded(shared(spark, sf_dir)), ties="half")
 
 
 @query(
@@ -39,8 +40,8 @@ def rank_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
     ),
 )
 def boundary_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
-    test = d.sample("A_all")
+    d = shared(spark, sf_dir)
+    test = d.sample("A")
     return metrics.boundary_precision(d.spans(test), gold.grades(test, d.words), STOPS)
 
 
@@ -53,16 +54,16 @@ _NOVEL = "SELECT words, found, CASE WHEN words > 0 THEN round(found / words::DOU
 
 
 def predicted(d: Data, method: str) -> DataFrame:
-    test = d.sample("A_all")
+    test = d.sample("A")
     if method == "ranker":
         return segment.by_length(d.spans(test), 2).select("sent_id", "segments")
-    return baselines.segment(text.sentences(test), d.matching, "fmm")
+    return baselines.segment(text.sentences(test), d.matching, method)
 
 
 def _measure(method: str, measure):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        d = Data(spark, sf_dir)
-        return measure(predicted(d, method), d.sample("A_all"), d)
+        d = shared(spark, sf_dir)
+        return measure(predicted(d, method), d.sample("A"), d)
 
     return run
 
@@ -74,16 +75,55 @@ for _method, _ctes in (("ranker", _SEG), ("fmm", _WALK)):
     query(f"novel_boundary_{_method}", with_(_ctes, _NOVEL, True))(_measure(_method, lambda p, c, d: metrics.novel_boundary(p, c, d.matching)))
 
 
+
+def _single(feature: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        d = shared(spark, sf_dir)
+        one = ranker.GapModel({feature: 1.0})
+        return metrics.rank_precision(ranker.score(d.graded(d.sample("A")), one), ties="strict")
+
+    return run
+
+
+_STRICT = "SELECT sum(inversions)::BIGINT AS inversions, sum(comparable)::BIGINT AS comparable, sum(tied)::BIGINT AS tied_pairs, round(1 - sum(inversions) / sum(comparable), 6) AS value FROM inv"
+for _f in ("mi", "dts", "freq", "dict"):
+    _by_one = ",\n".join([base.COUNTS, base.gaps_cte("test"), base.features_cte(), base.grades_cte("test"), f"tg AS (SELECT sent_id, ix, grade, {_f} AS ias FROM feat JOIN grade USING (sent_id, ix))", _INV])
+    query(f"rank_precision_{_f}", with_(_by_one, _STRICT))(_single(_f))
+
+
+@query("rank_precision_strict", with_(_GRADED + ",\n" + _INV, _STRICT))
+def rank_precision_strict(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Equation 7 as it stands: tied pairs aren't discordant."""
+    return metrics.rank_precision(graded(shared(spark, sf_dir)), ties="strict")
+
+
+@query("rank_precision_by_set")
+def rank_precision_by_set(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The trained ranker on the training sentences and the three test sets, with ties counted in all three ways."""
+    d = shared(spark, sf_dir)
+    scored = ranker.score(d.graded(d.tests(workloads.SETS)), d.trained()).withColumn("set", workloads.set_of())
+    out = None
+    for ties in ("strict", "half", "pessimistic"):
+        one = metrics.rank_precision(scored, ["set"], ties).select("set", F.lit(ties).alias("ties"), "value", "tied_pairs")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("ablation_grid")
 def ablation_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.ablation(Data(spark, sf_dir))
+    return workloads.ablation(shared(spark, sf_dir))
 
 
 @query("size_sweep")
 def size_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.size_sweep(Data(spark, sf_dir))
+    return workloads.size_sweep(shared(spark, sf_dir))
+
+
+@query("stop_lengths")
+def stop_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.stop_lengths(shared(spark, sf_dir))
 
 
 @query("overlap_counts")
 def overlap_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.overlap_counts(Data(spark, sf_dir))
+    return workloads.overlap_counts(shared(spark, sf_dir))

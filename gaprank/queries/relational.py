@@ -8,7 +8,7 @@ from pyspark.sql import Window as W
 
 from ..functions.registered import dot
 from ..operators import gold, text
-from ..plans.workloads import Data
+from ..plans.workloads import shared
 from ..sources.tables import table
 from ..streaming import streams
 from . import base, query
@@ -25,9 +25,9 @@ def anti_unlabelled(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id", "left_anti").select("doc_id", "lang")
 
 
-@query("query_sample", with_(base.SPLIT, "SELECT sent_id, clause FROM train"))
+@query("query_sample", with_(base.SPLIT, "SELECT sent_id, clause FROM train ORDER BY sent_id LIMIT 900"))
 def query_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Data(spark, sf_dir).sample("train").select("sent_id", "clause")
+    return shared(spark, sf_dir).sample("train").select("sent_id", "clause")
 
 
 @query("star_join", "SELECT r_name, n_name, count(*) AS n, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, n_name")
@@ -53,7 +53,7 @@ def stats_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("stats_by_lang_rollup", with_(base.CLAUSES, "SELECT lang, substr(sent_id, 1, 1) AS digit, count(*) AS n, sum(length(replace(clause, ' ', '')))::BIGINT AS units FROM clause GROUP BY ROLLUP (lang, substr(sent_id, 1, 1))"))
 def stats_by_lang_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = Data(spark, sf_dir).clauses.withColumn("digit", F.substring("sent_id", 1, 1))
+    c = shared(spark, sf_dir).clauses.withColumn("digit", F.substring("sent_id", 1, 1))
     return c.rollup("lang", "digit").agg(F.count("*").alias("n"), F.sum(F.length(F.replace("clause", F.lit(" "), F.lit("")))).alias("units"))
 
 
@@ -65,17 +65,17 @@ def running_revenue(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("top_bigrams", with_(base.COUNTS, "SELECT x, y, r_xy FROM bi ORDER BY r_xy DESC, x, y LIMIT 50"))
 def top_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Data(spark, sf_dir).bigrams.orderBy(F.desc("r_xy"), "x", "y").limit(50)
+    return shared(spark, sf_dir).bigrams.orderBy(F.desc("r_xy"), "x", "y").limit(50)
 
 
 @query("vocab_distinct", with_(base.CLAUSES, "SELECT lang, count(DISTINCT term) AS words FROM (SELECT lang, unnest(string_split(clause, ' ')) AS term FROM clause) GROUP BY lang"))
 def vocab_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Data(spark, sf_dir).clauses.select("lang", F.explode(F.split("clause", " ")).alias("term")).groupBy("lang").agg(F.count_distinct("term").alias("words"))
+    return shared(spark, sf_dir).clauses.select("lang", F.explode(F.split("clause", " ")).alias("term")).groupBy("lang").agg(F.count_distinct("term").alias("words"))
 
 
 @query("vocab_approximate")
 def vocab_approximate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return Data(spark, sf_dir).clauses.select("lang", F.explode(F.split("clause", " ")).alias("term")).groupBy("lang").agg(F.approx_count_distinct("term", 0.01).alias("words"))
+    return shared(spark, sf_dir).clauses.select("lang", F.explode(F.split("clause", " ")).alias("term")).groupBy("lang").agg(F.approx_count_distinct("term", 0.01).alias("words"))
 
 
 _SETS = ",\n".join([base.clause_cte("set_b", base.SET_B), base.clause_cte("set_c", base.SET_C)])
@@ -84,30 +84,30 @@ _W = "SELECT DISTINCT unnest(string_split(clause, ' ')) AS term FROM "
 
 @query("vocab_intersect", with_(_SETS, f"{_W} set_b INTERSECT {_W} set_c"))
 def vocab_intersect(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     words = lambda c: c.select(F.explode(F.split("clause", " ")).alias("term"))
     return words(d.set_b).intersect(words(d.set_c))
 
 
 @query("vocab_except", with_(_SETS, f"{_W} set_c EXCEPT {_W} set_b"))
 def vocab_except(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     words = lambda c: c.select(F.explode(F.split("clause", " ")).alias("term"))
     return words(d.set_c).subtract(words(d.set_b))
 
 
 @query("clauses_union", with_(_SETS + ",\n" + base.clause_cte("set_t", base.TITLES), "SELECT sent_id, clause FROM set_b UNION SELECT sent_id, clause FROM set_c UNION SELECT sent_id, clause FROM set_t"))
 def clauses_union(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     return d.set_b.union(d.set_c).union(d.set_titles).select("sent_id", "clause").distinct()
 
 
 @query("split_disjoint", with_(base.SPLIT, "SELECT (SELECT count(*) FROM stat) AS statistics, (SELECT count(*) FROM train) AS training, (SELECT count(*) FROM test) AS test, (SELECT count(*) FROM stat JOIN test USING (sent_id)) AS shared"))
 def split_disjoint(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     n = lambda df, name: df.agg(F.count("*").alias(name))
     stat, test = d.parts["statistics"], d.parts["test"]
-    return n(stat, "statistics").join(n(d.sample("train"), "training")).join(n(test, "test")).join(n(stat.join(test, "sent_id", "left_semi"), "shared"))
+    return n(stat, "statistics").join(n(d.parts["training"], "training")).join(n(test, "test")).join(n(stat.join(test, "sent_id", "left_semi"), "shared"))
 
 
 @query("event_lag", "SELECT event_id, user_id, lag(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before, round(date_diff('second', lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id), ts), 0)::BIGINT AS waited FROM events")
@@ -165,7 +165,7 @@ def late_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query("bigram_stream", rf"""WITH c AS (SELECT trim(unnest(regexp_split_to_array(lower(text), '[.!?,;:\n|]+'))) AS clause FROM conversations),
-f AS (SELECT '^' || replace(clause, ' ', '') || '$' AS s FROM c WHERE regexp_matches(clause, '^\p{{L}}+( \p{{L}}+)+$') AND length(clause) <= 80)
+f AS (SELECT '^' || replace(clause, ' ', '') || '$' AS s FROM c WHERE regexp_matches(clause, '^\p{{L}}+( \p{{L}}+)+$'))
 SELECT substr(s, i, 1) AS x, substr(s, i + 1, 1) AS y, count(*) AS r_xy FROM (SELECT s, unnest(range(1, length(s))) AS i FROM f) GROUP BY ALL""")
 def bigram_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The batch twin of the streamed counts: the same plan over the same rows."""
@@ -182,11 +182,11 @@ def token_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("long_sentences", with_(base.CLAUSES, "SELECT sent_id, (row_number() OVER (PARTITION BY sent_id ORDER BY b) - 1)::INTEGER AS piece, substr(u, b::BIGINT, 20) AS text FROM (SELECT sent_id, u, unnest(range(1, greatest(length(u) - 2, 1) + 1, 18)) AS b FROM (SELECT sent_id, replace(clause, ' ', '') AS u FROM clause))"))
 def long_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = text.split_long(text.sentences(Data(spark, sf_dir).clauses), 20)
+    out = text.split_long(text.sentences(shared(spark, sf_dir).clauses), 20)
     return out.select("sent_id", "piece", F.array_join("units", "").alias("text"))
 
 
 @query("gold_by_lang", with_(base.COUNTS + ",\n" + base.grades_cte("clause"), "SELECT lang, grade, count(*) AS n FROM grade JOIN clause USING (sent_id) GROUP BY lang, grade"))
 def gold_by_lang(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     return gold.grades(d.clauses, d.words).join(d.clauses.select("sent_id", "lang"), "sent_id").groupBy("lang", "grade").agg(F.count("*").alias("n"))

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..operators import metrics, retrieval
 from ..plans import workloads
-from ..plans.workloads import Data
+from ..plans.workloads import shared
 from ..sources.tables import table
 from . import query
 from .base import TITLE, with_
@@ -18,7 +18,7 @@ topic AS (SELECT item_id AS qid, string_split(trim(regexp_split_to_array(lower(t
 _PAIRS = {
     "fi": "",
     "sd": " UNION SELECT qid, unnest(['O', 'U']) AS kind, s[i] AS a, s[i + 1] AS b FROM (SELECT qid, s, unnest(range(1, len(s))) AS i FROM topic)",
-    "fd": " UNION SELECT qid, 'O' AS kind, s[i] AS a, s[i + 1] AS b FROM (SELECT qid, s, unnest(range(1, len(s))) AS i FROM topic) UNION SELECT qid, 'U' AS kind, s[i] AS a, s[j] AS b FROM (SELECT qid, s, i, unnest(range(i + 1, least(len(s), 4) + 1)) AS j FROM (SELECT qid, s, unnest(range(1, least(len(s), 4))) AS i FROM topic))",
+    "fd": " UNION SELECT qid, 'O' AS kind, s[i] AS a, s[i + 1] AS b FROM (SELECT qid, s, unnest(range(1, len(s))) AS i FROM topic) UNION SELECT qid, 'U' AS kind, s[i] AS a, s[j] AS b FROM (SELECT qid, s, i, unnest(range(i + 1, len(s) + 1)) AS j FROM (SELECT qid, s, unnest(range(1, len(s))) AS i FROM topic))",
 }
 
 
@@ -49,7 +49,7 @@ ap AS (SELECT r.qid, r.n AS relevant, round(coalesce(sum(found / rk::DOUBLE), 0)
 
 def _scores(model: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        d = Data(spark, sf_dir)
+        d = shared(spark, sf_dir)
         coll = retrieval.collection(table(spark, sf_dir, "documents"))
         wanted = retrieval.cliques(workloads.queries_of(d, "gold"), model)
         return retrieval.score(retrieval.match_scan(coll, wanted), wanted, coll, model)
@@ -63,12 +63,12 @@ for _model in ("sd", "fi", "fd"):
 
 @query("topk_docs", with_(_scored("sd"), "SELECT qid, doc_id, rk::INTEGER AS rk FROM run WHERE rk <= 10"))
 def topk_docs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return workloads.search(Data(spark, sf_dir), "gold", "sd", 10).select("qid", "doc_id", "rk")
+    return workloads.search(shared(spark, sf_dir), "gold", "sd", 10).select("qid", "doc_id", "rk")
 
 
 @query("average_precision", with_(_scored("sd") + _AP, "SELECT * FROM ap"))
 def average_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = Data(spark, sf_dir)
+    d = shared(spark, sf_dir)
     coll = retrieval.collection(table(spark, sf_dir, "documents"))
     return metrics.average_precision(workloads.search(d, "gold", "sd"), retrieval.relevance(coll, workloads.topics(d).filter("clause <> ''")))
 
@@ -81,7 +81,7 @@ def retrieval_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("retrieval_table")
 def retrieval_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The comparison of segmenters: matching, mixed granularity, words, single units."""
-    return workloads.retrieval_table(Data(spark, sf_dir), ("fmm", "ranker", "gold", "char"))
+    return workloads.retrieval_table(shared(spark, sf_dir))
 
 
 @query("page_titles", f"SELECT page_id, {TITLE} AS title FROM pages")
