@@ -1,8 +1,8 @@
 """Token-id files: flat unsigned integers beside 64-bit document offsets, read back through memory maps.
 
-Layout of a store (a folder): part-NNNNN.bin holds the ids of the part's documents one after the other,
-uint16 little-endian if every id of the vocabulary fits, else uint32; part-NNNNN.idx holds n + 1 int64
-offsets, counted in ids from the part's start; part-NNNNN.ids holds the n int64 document ids.
+Layout of a store (a folder): part-NNNNNN.bin holds the ids of the part's documents one after the other,
+uint16 little-endian if every id of the vocabulary fits, else uint32; part-NNNNNN.idx holds n + 1 int64
+offsets, counted in ids from the part's start; part-NNNNNN.ids holds the n int64 document ids.
 Parts follow each other in ascending document id, and a part's base is the prefix sum of the parts before.
 """
 
@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import os
 import uuid
+from array import array
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -19,18 +20,45 @@ from pyspark.sql import Window as W
 
 from .common import stored
 
-CACHE_CHUNKS = 500_000
+#: Chunks of a generation of the cache.
+CACHE_CHUNKS = 400_000
 #: Closing marks; a run of them is one piece.
 MARKS = "!\"#$%&()*+,-./:;<=>?@[]^_`{|}~"
 BATCH_CHARS = 1_000_000
-PART_DOCS = 8_192
+#: Text that a part holds at most on average; smaller tables make a few parts for each core, of no less than LEAST_BYTES.
+PART_BYTES, LEAST_BYTES = 256 << 20, 1 << 20
+#: Parts whose ids are summed together before the prefix sum.
+BLOCK_PARTS = 1_024
 #: Stands for a null id in the files.
 NO_ID = -(2**63)
 
-MANIFEST = T.StructType([T.StructField("part", T.LongType()), T.StructField("path", T.StringType()), T.StructField("n_docs", T.LongType()), T.StructField("n_ids", T.LongType())])
+MANIFEST = T.StructType([T.StructField("part", T.LongType()), T.StructField("path", T.StringType()), T.StructField("n_docs", T.LongType()), T.StructField("n_ids", T.LongType()), T.StructField("width", T.IntegerType())])
 _encoders: dict[str, tuple] = {}
 
 
+class _Chunks(dict):
+    """Packed ids by chunk, learnt when first asked for. Two generations bound it: a full one becomes the old one, and what is
+    asked for again moves to the young one."""
+
+    def __init__(self, encoder: ChunkEncoder, old: dict):
+        super().__init__()
+        self.encoder, self.old = encoder, old
+
+    def __missing__(self, chunk: str) -> bytes:
+        x = self.old.get(chunk)
+        if x is None:
+            word = chunk.rstrip(MARKS)
+            low = word.lower() if word.isalpha() and self.encoder.simple and (word.isascii() or max(word) < "\u0300") else ""
+            if not low.isalpha():
+                x = self.encoder.library(chunk)
+            elif low == chunk:
+                x = self.encoder.word(chunk)
+            else:
+                x = self[low] + self[chunk[len(word) :]]
+        self[chunk] = x
+        return x
+
+
 class ChunkEncoder:
     """Ids of texts by the tokenizers library. Texts are cut at spaces and line feeds, where this kind of
     vocabulary (word ends, white space dropped) never joins pieces; distinct chunks are encoded once and
@@ -43,58 +71,24 @@ class ChunkEncoder:
 
         from .bpe import byte_symbols
 
-        self.tok, self.width = Tokenizer.from_file(path), width
-        self.cache: dict[str, bytes] = {}
-        self.words: dict[str, bytes] = {}
+        self.tok, self.code = Tokenizer.from_file(path), "I" if width == "<u4" else "H"
         self.symbols = byte_symbols()
-        self.simple = self.tok.encode("Ab.", add_special_tokens=False).ids == [t.id for w in ("ab", ".") for t in self.tok.model.tokenize(w)]
-
-    def _pack(self, ids) -> bytes:
-        import array
-
-        return array.array("I" if self.width == "<u4" else "H", ids).tobytes()
-
-    def _word(self, word: str) -> bytes:
-        known = self.words.get(word)
-        if known is None:
-            shown = word if word.isascii() else "".join([self.symbols[b] for b in word.encode()])
-            known = self.words[word] = self._pack([t.id for t in self.tok.model.tokenize(shown)])
-        return known
-
-    def _library(self, chunks: list[str]) -> None:
-        for at in range(0, len(chunks), 2_000):
-            part = chunks[at : at + 2_000]
-            for w, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False)):
-                self.cache[w] = self._pack(e.ids)
-
-    def _learn(self, unseen: set[str]) -> None:
-        cache, plain, rest = self.cache, [], []
-        for w in unseen:
-            word = w.rstrip(MARKS)
-            if word.isalpha() and self.simple and (word.isascii() or max(word) < "\u0300"):
-                low = word.lower()
-                if low.isalpha():
-                    plain.append((w, low, w[len(word) :]))
-                    continue
-            rest.append(w)
-        rest.extend({t for _, _, t in plain}.difference(cache).difference(rest))
-        self._library(rest)
-        for w, low, tail in plain:
-            cache[w] = self._word(low) + cache[tail]
+        self.model = self.tok.model.tokenize
+        self.simple = self.tok.encode("Ab.", add_special_tokens=False).ids == [t.id for w in ("ab", ".") for t in self.model(w)]
+        self.cache = _Chunks(self, {})
+
+    def word(self, low: str) -> bytes:
+        shown = low if low.isascii() else "".join([self.symbols[b] for b in low.encode()])
+        return array(self.code, [t.id for t in self.model(shown)]).tobytes()
+
+    def library(self, chunk: str) -> bytes:
+        return array(self.code, self.tok.encode(chunk, add_special_tokens=False).ids).tobytes() if chunk else b""
 
     def encode(self, texts: list[str], end: bytes) -> list[bytes]:
-        cache = self.cache
-        if len(cache) > CACHE_CHUNKS or len(self.words) > CACHE_CHUNKS:
-            cache.clear()
-            self.words.clear()
-        runs = [t.replace("\n", " ").split(" ") for t in texts]
-        unseen: set[str] = set()
-        for r in runs:
-            unseen.update(r)
-        unseen.difference_update(cache)
-        self._learn(unseen)
-        get = cache.__getitem__
-        return [b"".join(map(get, r)) + end for r in runs]
+        if len(self.cache) > CACHE_CHUNKS:
+            self.cache = _Chunks(self, dict(self.cache))
+        get = self.cache.__getitem__
+        return [b"".join(map(get, t.replace("\n", " ").split(" "))) + end for t in texts]
 
 
 def _filesystem(path: str):
@@ -122,11 +116,12 @@ class _Out:
 
 
 def write(df: DataFrame, tokenizer: str, folder: str, end_id: int | None = None, id_col: str = "doc_id", text_col: str = "text", wide: bool | None = None) -> DataFrame:
-    """Encode every text and write the store; returns the manifest (part, path, n_docs, n_ids, base).
+    """Encode every text and write the store; returns the manifest (part, path, n_docs, n_ids, width, base).
 
     Null and empty texts have no ids but the end id; rows that repeat an id stand next to each other; rows
-    with a null id are written first; an empty table writes no part. Other columns are not read. Parts are
-    ranges of the id holding PART_DOCS rows on average, so a part's size doesn't grow with the table.
+    with a null id are written first; an empty table writes no part. Ids are whole numbers; others fail the cast. Other
+    columns are not read. Parts are ranges of the id, and of a hash of the text where many rows share an id, so that no
+    id makes a part large; rows are sorted in their part, encoded and written by one task, which may be run again.
     """
     spark = df.sparkSession
     from tokenizers import Tokenizer
@@ -134,88 +129,54 @@ def write(df: DataFrame, tokenizer: str, folder: str, end_id: int | None = None,
     tok = Tokenizer.from_file(tokenizer)
     wide = tok.get_vocab_size(with_added_tokens=True) > 65_536 if wide is None else wide
     width = "<u4" if wide else "<u2"
-    schema = T.StructType([T.StructField("key", T.LongType()), T.StructField("n", T.LongType()), T.StructField("ids", T.BinaryType())])
+    rows = df.select(df[id_col].cast("long").alias("key"), F.coalesce(df[text_col], F.lit("")).alias("text"))
+    size = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long") + 16), F.lit(0))).first()[0]
+    n = max(1, -(-size // PART_BYTES), min(4 * spark.sparkContext.defaultParallelism, -(-size // LEAST_BYTES)))
+    spread = rows.withColumn("h", F.xxhash64("text"))
+    ranged = spread.repartitionByRange(n, "key", "h").sortWithinPartitions("key", "h", "text").select("key", "text")
 
-    def encode(batches: Iterator) -> Iterator:
+    def save(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
+        from pyspark import TaskContext
 
         enc = _encoders.get((tokenizer, width))
         if enc is None:
             enc = _encoders[tokenizer, width] = ChunkEncoder(tokenizer, width)
         end = b"" if end_id is None else np.array([end_id], width).tobytes()
-        size = np.dtype(width).itemsize
+        each, part = np.dtype(width).itemsize, TaskContext.get().partitionId()
+        base, out, lens, docs = f"{folder}/part-{part:06d}", None, [], []
         for b in batches:
-            at, n = 0, b.num_rows
-            while at < n:
+            out = out or _Out(base + ".bin")
+            at, rows = 0, b.num_rows
+            while at < rows:
                 chunk, chars, to = [], 0, at
-                while to < n and (not chunk or chars < BATCH_CHARS):
-                    chunk.append(b.column(1)[to].as_py() or "")
+                while to < rows and (not chunk or chars < BATCH_CHARS):
+                    chunk.append(b.column(1)[to].as_py())
                     chars += len(chunk[-1])
                     to += 1
                 ids = enc.encode(chunk, end)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(at, to - at), pa.array([len(x) // size for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["key", "n", "ids"])
+                out.file.write(b"".join(ids))
+                lens += [len(x) // each for x in ids]
+                docs += b.column(0).slice(at, to - at).to_pylist()
                 at = to
-
-    keys = df.select(df[id_col].cast("long").alias("key"))
-    total = keys.count()
-    cuts = _cuts(keys, max(1, -(-total // PART_DOCS)))
-    rows = df.select(df[id_col].cast("long").alias("key"), df[text_col].alias("text")).mapInArrow(encode, schema)
-    rows = rows.withColumn("part", _part_of(F.col("key"), cuts))
-    n = max(1, min(len(cuts) + 1, 20 * max(1, spark.sparkContext.defaultParallelism)))
-    sorted_rows = rows.repartition(n, "part").sortWithinPartitions("part", "key", "ids")
-
-    def save(batches: Iterator) -> Iterator:
-        import numpy as np
-        import pyarrow as pa
-
-        part, out, lens, docs = None, None, [], []
-
-        def close():
-            base = f"{folder}/part-{part:05d}"
+        if docs:
             out.close()
             _Out(base + ".idx").close(np.concatenate(([0], np.cumsum(np.array(lens, np.int64)))).astype("<i8").tobytes())
             _Out(base + ".ids").close(np.array([NO_ID if d is None else d for d in docs], "<i8").tobytes())
-            return pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([base]), pa.array([len(lens)], pa.int64()), pa.array([sum(lens)], pa.int64())], names=MANIFEST.names)
-
-        for b in batches:
-            for key, k, x, p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2), b.column(3).to_pylist()):
-                if p != part:
-                    if out is not None:
-                        yield close()
-                    part, lens, docs = p, [], []
-                    out = _Out(f"{folder}/part-{part:05d}.bin")
-                out.file.write(x.as_buffer())
-                lens.append(k)
-                docs.append(key)
-        if out is not None:
-            yield close()
+            yield pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([base]), pa.array([len(lens)], pa.int64()), pa.array([sum(lens)], pa.int64()), pa.array([8 * each], pa.int32())], names=MANIFEST.names)
 
     _mkdir(spark, folder)
-    manifest = stored(sorted_rows.mapInArrow(save, MANIFEST), "manifest")  # files and manifest are written once
-    return manifest.withColumn("base", F.coalesce(F.sum("n_ids").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).cast("long"))
-
-
-def _cuts(keys: DataFrame, parts: int) -> list[int]:
-    """Ascending first ids of the parts after the first; one number for each part goes to the driver."""
-    if parts < 2:
-        return []
-    got = keys.agg(F.percentile_approx("key", [k / parts for k in range(1, parts)], max(10_000, 20 * parts)).alias("q")).first()["q"] or []
-    return sorted(set(got))
-
-
-def _part_of(key, cuts: list[int]):
-    """The number of cuts at or below key; cuts travel as one array literal and are searched by halves."""
-    if not cuts:
-        return F.lit(0).cast("long")
+    return _based(stored(ranged.mapInArrow(save, MANIFEST), "manifest"))  # files and manifest are written once
 
-    def halve(lo: int, hi: int):
-        if lo == hi:
-            return F.lit(lo).cast("long")
-        mid = (lo + hi) // 2
-        return F.when(key >= F.lit(cuts[mid]), halve(mid + 1, hi)).otherwise(halve(lo, mid))
 
-    return halve(0, len(cuts))
+def _based(manifest: DataFrame) -> DataFrame:
+    """The manifest with base: the ids of all parts before. Blocks of parts are summed first, so that no task sees all parts."""
+    block = F.expr(f"part div {BLOCK_PARTS}")
+    sums = manifest.groupBy(block.alias("block")).agg(F.sum("n_ids").alias("n"))
+    before = sums.select("block", F.coalesce(F.sum("n").over(W.orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("block_base"))
+    own = F.coalesce(F.sum("n_ids").over(W.partitionBy("block").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    return manifest.withColumn("block", block).join(F.broadcast(before), "block").withColumn("base", (F.col("block_base") + own).cast("long")).drop("block", "block_base")
 
 
 def _mkdir(spark: SparkSession, folder: str) -> None:
@@ -223,14 +184,13 @@ def _mkdir(spark: SparkSession, folder: str) -> None:
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).mkdirs(p)
 
 
-def read(manifest: DataFrame, wide: bool = False) -> DataFrame:
+def read(manifest: DataFrame) -> DataFrame:
     """doc_id, start (position of its first id in the whole store), n_tokens and ids (binary, little-endian unsigned
-    32-bit whatever the files' width).
+    32-bit whatever the files' width, which the manifest names).
 
     Local parts are memory-mapped, so a document costs its own pages; remote parts are read as one stream.
     """
     schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("start", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("ids", T.BinaryType())])
-    width = 4 if wide else 2
 
     def load(batches: Iterator) -> Iterator:
         import numpy as np
@@ -244,8 +204,8 @@ def read(manifest: DataFrame, wide: bool = False) -> DataFrame:
                 return np.frombuffer(f.read(), kind)
 
         for b in batches:
-            for path, base in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                ids, at, docs = view(path + ".bin", "<u4" if width == 4 else "<u2"), view(path + ".idx", "<i8"), view(path + ".ids", "<i8")
+            for path, base, bits in zip(*(b.column(i).to_pylist() for i in range(3))):
+                ids, at, docs = view(path + ".bin", f"<u{bits // 8}"), view(path + ".idx", "<i8"), view(path + ".ids", "<i8")
                 for lo in range(0, len(docs), 512):
                     hi = min(len(docs), lo + 512)
                     yield pa.RecordBatch.from_arrays(
@@ -258,6 +218,5 @@ def read(manifest: DataFrame, wide: bool = False) -> DataFrame:
                         names=["doc_id", "start", "n_tokens", "ids"],
                     )
 
-    parts = manifest.select("path", "base")
-    n = manifest.sparkSession.sparkContext.defaultParallelism
-    return parts.repartition(4 * n, "path").mapInArrow(load, schema)
+    parts = manifest.select("path", "base", "width")
+    return parts.repartition(max(1, manifest.count())).mapInArrow(load, schema)  # one part a task
