@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from gaprank.llm import bpe, decontaminate, minhash_dedup, ordinal_quality, surrogates
 from gaprank.llm.common import stored, table
-from gaprank.llm.queries_text import GRADES
+from gaprank.llm.queries_text import GRADES, surrogate_key
 from gaprank.llm.queries_tokens import tokenizer_path
 
 
@@ -23,9 +23,10 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the document with the smallest id of each group; of rows that repeat an id and its text, one."""
-    kept = minhash_dedup.near_duplicates(docs).filter("kept AND doc_id IS NOT NULL").select("doc_id").distinct()
-    named = docs.join(kept, "doc_id", "left_semi").withColumn("__text", F.md5(F.coalesce("text", F.lit("")))).dropDuplicates(["doc_id", "__text"])
-    return named.select(*docs.columns).unionByName(docs.filter("doc_id IS NULL"))
+    kept = minhash_dedup.near_duplicates(docs).filter("kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("id")).distinct()
+    rows = docs.select(F.struct(*(docs[c] for c in docs.columns)).alias("row"), F.col("doc_id").alias("id"), F.md5(F.coalesce("text", F.lit(""))).alias("digest"))
+    named = rows.join(kept, "id", "left_semi").dropDuplicates(["id", "digest"])
+    return named.unionByName(rows.filter("id IS NULL")).select(*(F.col("row")[c].alias(c) for c in docs.columns))
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -35,9 +36,12 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replace personal data by surrogates; n_chars follows the text."""
-    out = surrogates.replace(docs)
+    free = ["entities", "places"]
+    while any(c in docs.columns for c in free):
+        free = [c + "_" for c in free]
+    out = surrogates.replace(docs, surrogate_key(spark), count_col=free[0], spans_col=free[1])
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_entities") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+        out = out.withColumn("n_chars", F.when(F.col(free[0]) > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(*docs.columns)
 
 

@@ -9,6 +9,12 @@ from . import language_id, ordinal_quality, surrogates
 from .common import table
 
 GRADES = 3
+#: The key of surrogates comes from this setting of the session; without it the queries use a key for demonstrations.
+KEY_SETTING, DEMO_KEY = "spark.gaprank.surrogates.key", "a key for demonstrations"
+
+
+def surrogate_key(spark: SparkSession) -> bytes:
+    return (spark.conf.get(KEY_SETTING, None) or DEMO_KEY).encode()
 
 
 def quality_model(spark: SparkSession, sf_dir: str) -> ordinal_quality.Model:
@@ -20,7 +26,7 @@ def op3_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return surrogates.replace(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_entities")
+    return surrogates.replace(table(spark, sf_dir, "documents"), surrogate_key(spark)).select("doc_id", "text", "n_entities")
 
 
 def op5_byte_convolution_language(spark: SparkSession, sf_dir: str) -> DataFrame:

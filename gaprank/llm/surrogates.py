@@ -2,9 +2,11 @@
 
 Values with a format (addresses, numbers, keys) are permuted within it: a keyed Feistel network over the
 value's own alphabets, so two values of one format never meet, a value has one surrogate wherever it
-stands, and nothing has to be stored. Names are drawn by key from syllables of their script and gender. A
-collision check over the distinct values of the whole corpus then finds surrogates that two values share or that are themselves
-values of the corpus, and gives those a further attempt until none is left.
+stands, and nothing has to be stored. Names are drawn by key from syllables of their script and gender, or, where a script
+has no syllables here, from the letters of its own block. A name that a title announces is replaced wherever it stands in
+its text, with or without a title. A collision check over the distinct values of the whole corpus then finds
+surrogates that two values share or that are themselves values of the corpus, whatever their types, and gives those
+a further attempt until none is left.
 """
 
 from __future__ import annotations
@@ -19,9 +21,10 @@ from pyspark.sql import functions as F
 
 from .common import stored
 
-KEY = b"replace this key"
-#: Distinct values with a further attempt that may be broadcast; beyond it they are joined by document.
+#: Distinct values with a further attempt that may be broadcast; beyond it they are joined with the texts.
 BROADCAST_VALUES = 200_000
+#: From this attempt on a surrogate may grow beyond its format, which has hardly a free value left; attempts at most.
+GROW, ATTEMPTS = 24, 400
 ROUNDS = 8
 CHUNK_DOCS = 1_000
 
@@ -29,7 +32,8 @@ CHUNK_DOCS = 1_000
 TITLES = {
     "Mr": "m", "Mister": "m", "Herr": "m", "Herrn": "m", "Monsieur": "m", "Señor": "m", "Sr": "m", "Signor": "m", "г-н": "m", "господин": "m", "Κύριος": "m",
     "Mrs": "f", "Ms": "f", "Miss": "f", "Frau": "f", "Madame": "f", "Mme": "f", "Señora": "f", "Sra": "f", "Signora": "f", "г-жа": "f", "госпожа": "f", "Κυρία": "f",
-    "Dr": "n", "Prof": "n",
+    "Sir": "m", "Madam": "f", "Lady": "f", "מר": "m", "גברת": "f", "السيد": "m", "السيدة": "f", "श्री": "m", "श्रीमती": "f",
+    "Dr": "n", "Prof": "n", "Professor": "n", "Rev": "n", "Mx": "n",
 }
 #: Syllables of surrogate names by script, and endings by gender (fixed values).
 SYLLABLES = {
@@ -38,7 +42,10 @@ SYLLABLES = {
     "GREEK": ("βα βε βι δα δε δι γα κα κε κι κο λα λε λι λο μα με μι μο να νε νι νο πα πε ρα ρε ρι ρο σα σε σι σο τα τε τι το".split(), {"m": ["ς", "νος", "ρος", "λος"], "f": ["να", "λα", "ρα", "σα"], "n": ["ν", "λ", "ξ", "ρ"]}),
 }
 
-_NAME = r"[^\W\d_][^\W\d_]+(?:[-'’][^\W\d_]+)*"
+#: Marks that belong to letters before them, in the scripts of the titles (ranges of code points).
+_MARKS = "\u0300-\u036f\u0483-\u0487\u0591-\u05c7\u0610-\u061a\u064b-\u065f\u0670\u0900-\u0903\u093a-\u094f\u0951-\u0957"
+_LETTERS = rf"(?:[^\W\d_][{_MARKS}]*)"
+_NAME = rf"{_LETTERS}{{2,}}(?:[-'’]{_LETTERS}+)*"
 #: Patterns by type; a named group `v`, where there is one, holds the part to replace.
 PATTERNS = {
     "email": r"(?<![\w.+-])[\w+-]+(?:\.[\w+-]+)*@(?:[\w-]+\.)+[^\W\d_]{2,}",
@@ -53,6 +60,15 @@ PATTERNS = {
 _TITLED = r"(?<!\w)(?P<title>" + "|".join(sorted(map(re.escape, TITLES), key=len, reverse=True)) + rf")\.?[ \t]+(?P<names>{_NAME}(?:[ \t]+{_NAME})?)"
 
 
+def _is_card(value: str) -> bool:
+    """A valid check digit, or the length and first digits of a common issuer (a number may be mistyped)."""
+    digits = [unicodedata.decimal(c) for c in value if c.isdecimal()]
+    if _luhn(digits[:-1]) == digits[-1]:
+        return True
+    two = digits[0] * 10 + digits[1]
+    return len(digits) == 16 and (digits[0] == 4 or 51 <= two <= 55 or two == 65) or len(digits) == 15 and two in (34, 37)
+
+
 class Detector:
     """Spans of entities: (start, end, type, value), left to right, never overlapping."""
 
@@ -69,19 +85,10 @@ class Detector:
                 kind = m.lastgroup if m.lastgroup != "secret_v" else "secret"
                 part = "secret_v" if kind == "secret" else kind
                 a, b = m.span(part)
-                if kind != "secret" or any(c.isdigit() for c in m[part]):
+                if (kind != "secret" or any(c.isdigit() for c in m[part])) and (kind != "card" or _is_card(m[part])):
                     found.append((a, b, kind, m[part]))
         if self.title(text):
-            for m in self.names.finditer(text):
-                parts = list(re.finditer(_NAME, m["names"]))
-                if not parts[0][0][0].isupper():
-                    continue
-                if len(parts) > 1 and not parts[1][0][0].isupper():
-                    parts = parts[:1]
-                for k, p in enumerate(parts):
-                    kind = f"given_{TITLES[m['title']]}" if len(parts) == 2 and k == 0 else "surname"
-                    a = m.start("names") + p.start()
-                    found.append((a, a + len(p[0]), kind, p[0]))
+            found += self.people(text)
         found.sort()
         out, end = [], -1
         for x in found:
@@ -90,6 +97,36 @@ class Detector:
                 end = x[1]
         return out
 
+    def people(self, text: str) -> list[tuple[int, int, str, str]]:
+        """Names after a title, and every further mention of them in the text. A given name that stands behind a title of one
+        gender and behind others that tell none is one name, of that gender."""
+        found, genders, surnames = [], {}, set()
+        for m in self.names.finditer(text):
+            parts = list(re.finditer(_NAME, m["names"]))
+            if parts[0][0][0].islower():
+                continue
+            if len(parts) > 1 and parts[1][0][0].islower():
+                parts = parts[:1]
+            for k, p in enumerate(parts):
+                given = len(parts) == 2 and k == 0
+                a = m.start("names") + p.start()
+                found.append((a, a + len(p[0]), given, p[0]))
+                if given:
+                    genders.setdefault(p[0].lower(), set()).add(TITLES[m["title"]])
+                else:
+                    surnames.add(p[0])
+        if not found:
+            return []
+        one = {name: "".join(sorted(gs - {"n"})) or "n" for name, gs in genders.items()}
+        kind = lambda given, name: f"given_{one[name.lower()][0]}" if given else "surname"
+        at = {(a, b) for a, b, _, _ in found}
+        out = [(a, b, kind(given, name), name) for a, b, given, name in found]
+        known = {name: given for _, _, given, name in found if not given or name not in surnames}
+        for m in re.finditer(r"(?<!\w)(?:" + "|".join(sorted(map(re.escape, known), key=len, reverse=True)) + r")(?!\w)", text):
+            if m.span() not in at:
+                out.append((*m.span(), kind(known[m[0]], m[0]), m[0]))
+        return out
+
 
 def _number(key: bytes, *parts) -> int:
     return int.from_bytes(hashlib.blake2b("\x1f".join(map(str, parts)).encode(), key=key[:64], digest_size=32).digest(), "big")
@@ -158,8 +195,19 @@ def _luhn(digits: list[int]) -> int:
     return -sum(sum(divmod(d * 2, 10)) if i % 2 == 0 else d for i, d in enumerate(reversed(digits))) % 10
 
 
-def surrogate(kind: str, value: str, key: bytes = KEY, attempt: int = 0) -> str:
+def surrogate(kind: str, value: str, key: bytes, attempt: int = 0) -> str:
     """The replacement of a value; equal arguments give equal replacements everywhere."""
+    if kind.startswith("given") or kind == "surname":
+        return _name(kind, value, key, attempt)
+    made = _formatted(kind, value, key, attempt)
+    if attempt < GROW or kind == "ip":
+        return made
+    more = _number(key, kind, value, attempt)
+    tail = "".join(str(more // 10**k % 10) for k in range(1 + (attempt - GROW) // 8))
+    return tail + made if kind == "email" else made + tail
+
+
+def _formatted(kind: str, value: str, key: bytes, attempt: int) -> str:
     tweak = f"{kind}/{attempt}"
     if kind == "email":
         at = value.index("@")
@@ -190,18 +238,39 @@ def surrogate(kind: str, value: str, key: bytes = KEY, attempt: int = 0) -> str:
     if kind == "phone":
         lead = re.match(r"\+\d{1,3}(?=[ .(-])|\+\d", value)  # the country code stays
         return _within_format(value, key, tweak, set(range(lead.end())) if lead else ())
-    if kind.startswith("given") or kind == "surname":
-        return _name(kind, value, key, attempt)
     return _within_format(value, key, tweak)
 
 
+def _script(c: str) -> str:
+    return unicodedata.name(c, "LATIN").split()[0]
+
+
+def _own_letters(c: str) -> list[str]:
+    """The letters of a character's script and category in its block of 128 code points."""
+    first, kind, script = ord(c) & ~127, unicodedata.category(c), _script(c)
+    return [x for x in map(chr, range(first, first + 128)) if unicodedata.category(x) == kind and _script(x) == script]
+
+
 def _name(kind: str, value: str, key: bytes, attempt: int) -> str:
-    script = unicodedata.name(value[0], "LATIN").split()[0]
-    parts, ends = SYLLABLES.get(script, SYLLABLES["LATIN"])
-    ends = ends[kind[-1]] if kind.startswith("given") else ends["n"]
+    """A name of the value's script and, where its script tells it here, gender; longer with further attempts."""
     n = _number(key, kind, value.lower(), attempt)
+    longer = (attempt > 2) + (attempt > 6) + max(0, attempt - 6) // 6
+    if _script(value[0]) not in SYLLABLES:
+        letters = [c for c in value if unicodedata.category(c)[0] == "L"]
+        out = [c for c in value]
+        for i, c in enumerate(value):
+            if unicodedata.category(c)[0] == "L":  # marks and hyphens stay where they are
+                own = _own_letters(c)
+                n, k = divmod(n, len(own))
+                out[i] = own[k]
+        more = _own_letters(letters[-1])
+        for k in range(longer):
+            out.append(more[_number(key, kind, value, attempt, k) % len(more)])
+        return "".join(out)
+    parts, ends = SYLLABLES[_script(value[0])]
+    ends = ends[kind[-1]] if kind.startswith("given") else ends["n"]
     out = ""
-    for _ in range(2 + (attempt > 2) + (attempt > 6) + (kind == "surname")):
+    for _ in range(2 + longer + (kind == "surname")):
         n, k = divmod(n, len(parts))
         out += parts[k]
     out += ends[n % len(ends)]
@@ -214,7 +283,11 @@ def normal(kind: str, value: str) -> str:
 
 
 def entities(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc, start, stop (code points), type and value of every entity."""
+    """doc (the id), start, stop (code points), type and value of every entity."""
+    from pyspark.sql import types as T
+
+    source = df.select(df[id_col].alias("doc"), df[text_col].alias("text"))
+    schema = T.StructType([source.schema["doc"], *T.StructType.fromDDL("start int, stop int, type string, value string").fields])
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
@@ -223,17 +296,22 @@ def entities(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
         for b in batches:
             for at in range(0, b.num_rows, CHUNK_DOCS):
                 part = b.slice(at, CHUNK_DOCS)
-                rows = [(k, *x) for k, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist()) if t for x in detect(t)]
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.string()))], names=["doc", "start", "stop", "type", "value"])
+                rows = [(i, *x) for i, t in enumerate(part.column(1).to_pylist()) if t for x in detect(t)]
+                docs = part.column(0).take(pa.array([r[0] for r in rows], pa.int64()))
+                yield pa.RecordBatch.from_arrays([docs, *(pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), pa.int32(), pa.string(), pa.string()), 1))], names=schema.names)
+
+    return source.mapInArrow(run, schema)
+
 
-    return df.select(df[id_col].cast("long").alias("doc"), df[text_col].alias("text")).mapInArrow(run, "doc long, start int, stop int, type string, value string")
+_NORMAL = "CASE WHEN type = 'surname' OR type LIKE 'given%' THEN lower(value) ELSE value END"
 
 
-def collisions(values: DataFrame, key: bytes = KEY, rounds: int = 20) -> DataFrame:
+def collisions(values: DataFrame, key: bytes) -> DataFrame:
     """type, value, attempt of the distinct values whose surrogate needed a further attempt.
 
-    values: type, value. A surrogate may be no other value's surrogate, and no value, of its type: of those that
-    share one, the first keeps it. The loop ends when a round finds none; each round looks only at surrogates, spread by hash.
+    values: type, value. A surrogate may be no other value's surrogate, and no value of the corpus, of whatever type: of
+    those that share one, the first keeps it. The loop ends when a round finds none; each round looks only at surrogates, spread by
+    hash. A format without a free value grows from attempt GROW on; ValueError if even so values are left after ATTEMPTS.
     """
 
     def run(batches: Iterator) -> Iterator:
@@ -245,42 +323,51 @@ def collisions(values: DataFrame, key: bytes = KEY, rounds: int = 20) -> DataFra
 
     schema = "type string, value string, attempt int, made string"
     now = stored(values.distinct().withColumn("attempt", F.lit(0)).mapInArrow(run, schema), "surrogates")
-    for _ in range(rounds):
-        taken = now.select("type", F.col("value").alias("made")).withColumn("real", F.lit(True))
-        first = now.groupBy("type", "made").agg(F.min("value").alias("first"), F.count("*").alias("n"))
-        odd = now.join(first, ["type", "made"]).join(taken, ["type", "made"], "left")
-        odd = stored(odd.filter((F.col("real").isNotNull()) | (F.col("value") != F.col("first"))).select("type", "value", (F.col("attempt") + 1).alias("attempt")), "collisions")
+    taken = stored(now.select(F.col("value").alias("made")).distinct(), "taken")
+    for _ in range(ATTEMPTS):
+        shared = now.groupBy("made").agg(F.min(F.struct("type", "value")).alias("first"), F.count("*").alias("n")).filter("n > 1").select("made", "first")
+        real = now.join(taken, "made", "left_semi").select("type", "value", "attempt")
+        later = now.join(shared, "made").filter(F.struct("type", "value") != F.col("first")).select("type", "value", "attempt")
+        odd = stored(real.union(later).distinct().withColumn("attempt", F.col("attempt") + 1), "collisions")
         if odd.isEmpty():
-            break
+            return now.filter("attempt > 0").select("type", "value", "attempt")
         rest = now.join(odd.select("type", "value"), ["type", "value"], "left_anti")
         now = stored(rest.unionByName(odd.mapInArrow(run, schema)), "surrogates")
-    return now.filter("attempt > 0").select("type", "value", "attempt")
+    raise ValueError(f"values without a surrogate of their own after {ATTEMPTS} attempts")
 
 
-def replace(df: DataFrame, key: bytes = KEY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of df, with text_col rewritten, and n_entities and spans (of the old text) added.
+def replace(df: DataFrame, key: bytes, id_col: str = "doc_id", text_col: str = "text", count_col: str = "n_entities", spans_col: str = "spans") -> DataFrame:
+    """All columns of df, with text_col rewritten, and count_col and spans_col (of the old text) added.
 
-    Null texts stay null, empty texts empty; columns named n_entities, spans or __* are overwritten or kept as they are;
-    equal values have equal surrogates in all rows; an empty table gives an empty result. Texts are scanned whole.
+    key: the secret that surrogates depend on. Null texts stay null, empty texts empty; a column of df that is named like one of the two
+    added is replaced by it, all others stay whatever their names; equal values have equal surrogates in all rows, whatever the
+    rows' ids; an empty table gives an empty result. Texts are scanned whole.
     """
-    values = entities(df, id_col, text_col).select("type", F.expr("CASE WHEN type = 'surname' OR type LIKE 'given%' THEN lower(value) ELSE value END").alias("value"))
+    values = entities(df, text_col, text_col).select("type", F.expr(_NORMAL).alias("value"))
     odd = stored(collisions(values, key), "attempts")
-    n = odd.count()
-    if n <= BROADCAST_VALUES:
+    free = "tries"
+    while free in df.columns:
+        free += "_"
+    kind = "array<struct<type:string,value:string,attempt:int>>"
+    if odd.count() <= BROADCAST_VALUES:
         tries = {(r["type"], r["value"]): r["attempt"] for r in odd.toLocalIterator()}  # of the bounded size just checked
-        return _rewritten(df.select("*", F.lit(None).cast("array<struct<type:string,value:string,attempt:int>>").alias("__tries")), tries, key, text_col)
-    found = entities(df, id_col, text_col).withColumn("value", F.expr("CASE WHEN type = 'surname' OR type LIKE 'given%' THEN lower(value) ELSE value END"))
-    per = found.join(odd, ["type", "value"]).groupBy("doc").agg(F.collect_set(F.struct("type", "value", "attempt")).alias("__tries"))
-    return _rewritten(df.join(per, df[id_col].cast("long") == per.doc, "left").select(*(df[c] for c in df.columns), "__tries"), {}, key, text_col)
+        return _rewritten(df.withColumn(free, F.lit(None).cast(kind)), free, tries, key, text_col, count_col, spans_col)
+    # the attempts of a text's own values travel with it, by the digest of the text
+    named = df.select(F.md5(text_col).alias("digest"), F.col(text_col).alias("text")).filter("text IS NOT NULL")
+    found = entities(named, "digest", "text").select("doc", "type", F.expr(_NORMAL).alias("value")).distinct()
+    per = found.join(odd, ["type", "value"]).groupBy("doc").agg(F.collect_set(F.struct("type", "value", "attempt")).alias("own"))
+    whole = df.select(F.struct(*(df[c] for c in df.columns)).alias("row"), F.md5(df[text_col]).alias("doc")).join(per, "doc", "left")
+    whole = whole.select(*(F.col("row")[c].alias(c) for c in df.columns), F.coalesce("own", F.array().cast(kind)).alias(free))
+    return _rewritten(whole, free, {}, key, text_col, count_col, spans_col)
 
 
-def _rewritten(df: DataFrame, tries: dict, key: bytes, text_col: str) -> DataFrame:
+def _rewritten(df: DataFrame, own_col: str, tries: dict, key: bytes, text_col: str, count_col: str, spans_col: str) -> DataFrame:
     from pyspark.sql import types as T
 
     sent = df.sparkSession.sparkContext.broadcast(tries)
-    names = [c for c in df.columns if c not in ("n_entities", "spans", "__tries")]
+    names = [c for c in df.columns if c not in (count_col, spans_col, own_col)]
     span = T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("stop", T.IntegerType()), T.StructField("type", T.StringType())]))
-    schema = T.StructType([*(df.schema[c] for c in names), T.StructField("n_entities", T.LongType()), T.StructField("spans", span)])
+    schema = T.StructType([*(df.schema[c] for c in names), T.StructField(count_col, T.LongType()), T.StructField(spans_col, span)])
     place = names.index(text_col)
 
     def run(batches: Iterator) -> Iterator:
@@ -303,6 +390,6 @@ def _rewritten(df: DataFrame, tries: dict, key: bytes, text_col: str) -> DataFra
                         t = "".join(out) + t[end:]
                     texts.append(t)
                 columns = [pa.array(texts, pa.string()) if i == place else part.column(i) for i in range(len(names))]
-                yield pa.RecordBatch.from_arrays([*columns, pa.array([len(s) for s in spans], pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32()), ("type", pa.string())])))], names=[*names, "n_entities", "spans"])
+                yield pa.RecordBatch.from_arrays([*columns, pa.array([len(s) for s in spans], pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32()), ("type", pa.string())])))], names=[*names, count_col, spans_col])
 
-    return df.select(*names, "__tries").mapInArrow(run, schema)
+    return df.select(*names, own_col).mapInArrow(run, schema)
