@@ -18,7 +18,8 @@ from pyspark.sql import types as T
 
 #: The pre-tokenizer's pattern of byte-level vocabularies (a fixed value of the public format).
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-CACHE_WORDS = 300_000
+#: Words of a generation of the cache.
+CACHE_WORDS = 400_000
 CHUNK_CHARS = 2_000_000
 OUT_BYTES = 16_000_000
 
@@ -39,10 +40,11 @@ class Vocabulary:
         ids, symbols = model["vocab"], byte_symbols()
         back = {s: b for b, s in enumerate(symbols)}
         self.byte_ids = [ids[s] for s in symbols]
-        self.merges = {}
+        self.base = max(ids.values()) + 1
+        self.merges = {}  # a pair (a, b) is the number a * base + b
         for rank, pair in enumerate(model["merges"]):
             a, b = pair if isinstance(pair, list) else pair.split(" ")
-            self.merges[ids[a], ids[b]] = (rank, ids[a + b])
+            self.merges[ids[a] * self.base + ids[b]] = (rank, ids[a + b])
         self.tokens = {i: bytes(back[c] for c in t) for t, i in ids.items()}
         self.added = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
         self.tokens.update((i, t.encode()) for t, i in self.added.items())
@@ -53,77 +55,81 @@ class Vocabulary:
             return cls(json.load(f))
 
 
-def merge_words(vocab: Vocabulary, words: Iterable[str]) -> dict[str, list[int]]:
-    """Token ids of each distinct word. All words are merged at once through the occurrence index."""
+def merge_words(vocab: Vocabulary, words: Iterable[str]) -> dict[str, bytes]:
+    """Token ids of each distinct word, packed. All words are merged at once through the occurrence index."""
+    import numpy as np
+
     words = list(words)
-    sym: list[int] = []
-    starts = []
-    byte_ids = vocab.byte_ids
-    for w in words:
-        starts.append(len(sym))
-        sym.extend([byte_ids[b] for b in w.encode()])
-        sym.append(-1)  # no pair crosses it
-    n = len(sym)
-    after = list(range(1, n + 1))
-    before = list(range(-1, n - 1))
-    merges = vocab.merges
-    where: dict[tuple[int, int], list[int]] = {}
-    for i in range(n - 1):
-        pair = (sym[i], sym[i + 1])
-        if pair in merges:
-            where.setdefault(pair, []).append(i)
+    data = [w.encode() for w in words]
+    lens = np.array([len(d) for d in data], np.int64)
+    n = int(lens.sum()) + len(words)
+    owner = np.repeat(np.arange(len(words)), lens)
+    symbols = np.full(n, -1, np.int64)  # one after each word, which no pair crosses
+    symbols[np.arange(n - len(words)) + owner] = np.array(vocab.byte_ids, np.int64)[np.frombuffer(b"".join(data), np.uint8)]
+    merges, base = vocab.merges, vocab.base
+    # the index: every adjacent pair that can merge, and all its places in ascending order
+    pairs = symbols[:-1] * base + symbols[1:]
+    pairs[(symbols[:-1] < 0) | (symbols[1:] < 0)] = -1
+    order = np.argsort(pairs, kind="stable")
+    found, begin = np.unique(pairs[order], return_index=True)
+    order, begin = order.tolist(), [*begin.tolist(), len(pairs)]
+    where = {p: order[begin[k] : begin[k + 1]] for k, p in enumerate(found.tolist()) if p in merges}
     active = [(merges[p][0], p) for p in where]
     heapq.heapify(active)
+    sym, after, before = symbols.tolist(), list(range(1, n + 1)), list(range(-1, n - 1))
+    sym.append(-1)
     while active:
-        rank, pair = heapq.heappop(active)
+        _, pair = heapq.heappop(active)
         places = where.pop(pair, None)
         if places is None:
             continue
-        left, right = pair
+        left, right = divmod(pair, base)
         made = merges[pair][1]
+        head = made * base
         places.sort()  # left to right within a word, so that overlapping pairs take the first
         for i in places:
             if sym[i] != left:
                 continue
             j = after[i]
-            if j >= n or sym[j] != right:
+            if sym[j] != right:
                 continue
             sym[i] = made
             sym[j] = -2
             k = after[j]
             after[i] = k
-            if k < n:
-                before[k] = i
-                if (new := (made, sym[k])) in merges:
-                    if (old := where.get(new)) is None:
-                        where[new] = [i]
-                        heapq.heappush(active, (merges[new][0], new))
-                    else:
-                        old.append(i)
+            before[k] = i
+            if (s := sym[k]) >= 0 and (new := head + s) in merges:
+                if (old := where.get(new)) is None:
+                    where[new] = [i]
+                    heapq.heappush(active, (merges[new][0], new))
+                else:
+                    old.append(i)
             h = before[i]
-            if h >= 0 and (new := (sym[h], made)) in merges:
+            if h >= 0 and (s := sym[h]) >= 0 and (new := s * base + made) in merges:
                 if (old := where.get(new)) is None:
                     where[new] = [h]
                     heapq.heappush(active, (merges[new][0], new))
                 else:
                     old.append(h)
-    out = {}
-    for w, i in zip(words, starts):
-        got = []
-        while sym[i] != -1:
-            got.append(sym[i])
-            i = after[i]
-        out[w] = got
+    left_over = np.array(sym[:n], np.int64)
+    kept = left_over >= 0
+    stops = 4 * np.cumsum(kept)[np.flatnonzero(left_over == -1)] if n else np.zeros(0, np.int64)
+    packed = left_over[kept].astype("<u4").tobytes()
+    out, at = {}, 0
+    for w, to in zip(words, stops.tolist()):
+        out[w] = packed[at:to]
+        at = to
     return out
 
 
 class Codec:
-    """Encodes texts with a bounded cache of words; lives in a Python worker and outlives its tasks."""
+    """Encodes texts with a bounded cache of words in two generations: a full one becomes the old one, and words that are met
+    again move to the young one. Lives in a Python worker and outlives its tasks."""
 
     def __init__(self, vocab: Vocabulary):
         import regex
 
-        self.vocab, self.cache = vocab, {}
+        self.vocab, self.cache, self.old = vocab, {}, {}
         self.pieces = regex.compile(PIECES).findall
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(vocab.added, key=len, reverse=True))) + ")").split if vocab.added else None
         self.special = {t: struct.pack("<I", i) for t, i in vocab.added.items()}
@@ -137,16 +143,18 @@ class Codec:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         runs = [self.split(t) for t in texts]
-        cache = self.cache
-        if len(cache) > CACHE_WORDS:
-            cache.clear()
+        if len(self.cache) > CACHE_WORDS:
+            self.old, self.cache = self.cache, {}
+        cache, old = self.cache, self.old
         unseen: set[str] = set()
         for own in runs:
             for _, ws in own:
                 unseen.update(ws)
         unseen.difference_update(cache)
-        for w, ids in merge_words(self.vocab, unseen).items():
-            cache[w] = struct.pack(f"<{len(ids)}I", *ids)
+        if again := unseen & old.keys():
+            cache.update(zip(again, map(old.__getitem__, again)))
+            unseen -= again
+        cache.update(merge_words(self.vocab, unseen))
         get = cache.__getitem__
         return [b"".join([head + b"".join(map(get, ws)) for head, ws in own]) for own in runs]
 
