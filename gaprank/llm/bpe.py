@@ -19,7 +19,7 @@ from pyspark.sql import types as T
 #: The pre-tokenizer's pattern of byte-level vocabularies (a fixed value of the public format).
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Words of a generation of the cache.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 700_000
 CHUNK_CHARS = 2_000_000
 OUT_BYTES = 16_000_000
 

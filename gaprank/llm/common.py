@@ -67,6 +67,21 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Bytes of a table that may be broadcast.
+BROADCAST_BYTES = 128 << 20
+
+
+def small(df: DataFrame, limit: int | None = None) -> bool:
+    """Whether a table's rows, written out, stay within the bytes that may be broadcast. One aggregate over a stored table."""
+    size = df.agg(F.sum(F.octet_length(F.to_json(F.struct(*df.columns))) + 32)).first()[0] or 0
+    return size <= (BROADCAST_BYTES if limit is None else limit)
+
+
+def sent(df: DataFrame, limit: int | None = None) -> DataFrame:
+    """df with a broadcast hint if it is small; else it is joined by a shuffle."""
+    return F.broadcast(df) if small(df, limit) else df
+
+
 def words(text: Column) -> Column:
     """Array of the contract's words of a text; null and blank texts give an empty array."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), SPACE), lambda w: w != "")

@@ -13,7 +13,7 @@ from itertools import combinations, groupby
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import sent, stored
 
 #: Fixed masks: 1 compares a word, 0 ignores it.
 MASKS = ("1110100101", "1101011001", "1011011010")
@@ -21,8 +21,6 @@ MASKS = ("1110100101", "1101011001", "1011011010")
 COMPLETING = ("1100111001",)
 #: Aligned words looked at together, and the least share of them that agree.
 WINDOW, AGREE_PERCENT = 13, 80
-#: Rows that may be broadcast; larger tables are joined by a shuffle.
-BROADCAST_ROWS = 1_000_000
 
 
 def whole_masks(n: int) -> list[list[str]]:
@@ -60,11 +58,6 @@ def _masked(df: DataFrame, carry: list[str], masks: tuple[str, ...] | list[str])
     return at.select(*carry, "at", F.xxhash64(F.lit(span), "k", *(F.get("w", place(j)) for j in range(len(places[0])))).alias("h"))
 
 
-def _sized(df: DataFrame, bound: int = BROADCAST_ROWS) -> DataFrame:
-    """df with a broadcast hint if its row count stays within the bound."""
-    return F.broadcast(df) if df.count() <= bound else df
-
-
 def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", masks: tuple[str, ...] = MASKS) -> DataFrame:
     """doc, item, agree, compared: for each pair of a text and an item that overlap, the best aligned window.
 
@@ -81,7 +74,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     for n in short:
         for group in whole_masks(n):
             keys = keys.unionByName(_masked(hashed.filter(F.size("w") == n), ["item"], group))
-    keys = _sized(stored(keys.select("h", "item", F.col("at").alias("item_at")).distinct(), "item-hashes"))
+    keys = sent(stored(keys.select("h", "item", F.col("at").alias("item_at")).distinct(), "item-hashes"))
     texts = docs.select(F.col(id_col).alias("doc"), _hashed(tokens(F.col(text_col))).alias("w"))
     hits = _masked(texts, ["doc"], masks)
     for n in short:
@@ -91,9 +84,9 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     found = stored(hits.groupBy("doc", "item", "diagonal").agg(F.min("item_at").alias("first"), F.max("item_at").alias("last")), "hits")
 
     # texts of the candidates only are taken up again, and their words compared along the diagonal
-    sets = found.groupBy("doc").agg(F.collect_set(F.struct("item", "diagonal", "first", "last")).alias("c"))
-    both = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("t")).join(_sized(sets), "doc").select("doc", F.explode("c").alias("c"), tokens(F.col("t")).alias("w"))
-    both = both.select("doc", "c.*", "w").join(_sized(items), "item")
+    sets = stored(found.groupBy("doc").agg(F.collect_set(F.struct("item", "diagonal", "first", "last")).alias("c")), "candidates")
+    both = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("t")).join(sent(sets), "doc").select("doc", F.explode("c").alias("c"), tokens(F.col("t")).alias("w"))
+    both = both.select("doc", "c.*", "w").join(sent(items), "item")
     lo, hi = F.greatest(F.lit(0), -F.col("diagonal"), F.col("first") - WINDOW), F.least(F.size("q") - 1, F.size("w") - 1 - F.col("diagonal"), F.col("last") + span + WINDOW)
     both = both.withColumn("lo", lo).withColumn("hi", hi).withColumn("compared", F.least(F.lit(WINDOW), F.size("q"))).filter("hi - lo + 1 >= compared")
     agree = F.transform(F.sequence("lo", "hi"), lambda t: F.when(F.get("q", t) == F.get("w", t + F.col("diagonal")), 1).otherwise(0))
@@ -117,4 +110,4 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 def clean(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", **names) -> DataFrame:
     """The rows of docs, all columns, whose id no match has flagged."""
     bad = matches(docs, benchmark, id_col, text_col, **names).select(F.col("doc").alias(id_col)).distinct()
-    return docs.join(_sized(stored(bad, "flagged")), id_col, "left_anti").select(*docs.columns)
+    return docs.join(sent(stored(bad, "flagged")), id_col, "left_anti").select(*docs.columns)

@@ -15,10 +15,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import Window as W
 
+from .common import sent, stored
+
 WINDOW = 256
 WIDTHS, FILTERS, EMBED = (2, 3, 4, 5), 16, 8
-#: The network is trained on at most PER_LANGUAGE snippets of each language, of SNIPPET characters.
-PER_LANGUAGE, SNIPPET = 1_000, 400
+#: The network is trained on at most PER_LANGUAGE texts of each language, on SNIPPETS windows of each.
+PER_LANGUAGE, SNIPPETS = 1_000, 8
 STEPS, BATCH, RATE = 400, 64, 4e-3
 UNKNOWN = "und"
 
@@ -130,24 +132,41 @@ def windows(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return x.reshape(-1, WINDOW), own, np.maximum(size, 0)
 
 
-def learn(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = PER_LANGUAGE) -> ByteNet:
-    """Train on the labelled rows with the smallest hashes of their id in each language (the documented bound)."""
+def chosen(labelled: DataFrame, id_col: str, lang_col: str, per_language: int) -> DataFrame:
+    """key, lang of per_language rows of each language, those with the smallest hashes of their id.
+
+    Languages are counted first; rows with a hash beyond their language's share, with a margin, are left out before the rest
+    is ranked, so that a language with most rows is ranked as fast as a rare one.
+    """
     key = labelled.select(F.col(id_col).alias("key"), F.col(lang_col).alias("lang")).filter("lang IS NOT NULL AND key IS NOT NULL")
-    rank = F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("key"), "key"))
-    chosen = key.withColumn("r", rank).filter(F.col("r") <= per_language).select("key").distinct()
-    text = F.col(text_col)
-    at = F.when(F.length(text) > SNIPPET, F.pmod(F.xxhash64(F.col(id_col), F.lit(1)), (F.length(text) - SNIPPET).cast("long"))).otherwise(F.lit(0)).cast("int") + 1
-    rows = labelled.select(F.col(id_col).alias("key"), F.col(lang_col).alias("lang"), F.substring(text, at, F.lit(SNIPPET)).alias("snippet"))
-    got = rows.join(F.broadcast(chosen), "key").filter("lang IS NOT NULL AND snippet IS NOT NULL").toPandas()
-    got = got.sort_values(["key", "lang", "snippet"])
+    key = key.withColumn("h", F.xxhash64("key", F.lit(5)))
+    wanted = float(per_language + 8 * per_language**0.5 + 20)
+    share = sent(stored(key.groupBy("lang").agg((F.lit(wanted) / F.count("*")).alias("share")), "languages"))
+    low = (F.col("h").cast("double") / 2.0**64 + 0.5) <= F.col("share")
+    rank = F.row_number().over(W.partitionBy("lang").orderBy("h", "key"))
+    return key.join(share, "lang").filter(low).withColumn("r", rank).filter(F.col("r") <= per_language).select("key", "lang")
+
+
+def learn(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = PER_LANGUAGE) -> ByteNet:
+    """Train on per_language rows of each language (the documented bound), on SNIPPETS windows from all over each text.
+
+    Rows without an id, a language or a text teach nothing; without a labelled row there is no language to learn.
+    """
+    keys = sent(stored(chosen(labelled, id_col, lang_col, per_language).select("key").distinct(), "chosen"))  # per_language of each
+    text, length = F.col("text"), F.length("text")
+    places = F.transform(F.sequence(F.lit(1), F.lit(SNIPPETS)), lambda k: F.pmod(F.xxhash64("key", k), F.greatest(length - WINDOW + 1, F.lit(1)).cast("long")).cast("int") + 1)
+    rows = labelled.select(F.col(id_col).alias("key"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).join(keys, "key", "left_semi").filter("lang IS NOT NULL AND text IS NOT NULL")
+    cut = rows.select("key", "lang", F.explode(F.array_distinct(F.transform(F.when(length > WINDOW, places).otherwise(F.array(F.lit(1))), lambda p: F.substring(text, p, F.lit(WINDOW))))).alias("snippet"))
+    got = cut.toPandas().sort_values(["key", "lang", "snippet"])
     return train(got["snippet"].tolist(), got["lang"].tolist())
 
 
 def predict(df: DataFrame, net: ByteNet, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """id, lang_pred, score (probability of the prediction, 0 to 1).
 
-    Null texts and texts without a letter are `und` with score 0. Texts are read whole in windows of fixed length; equal
-    texts get equal results; no other column is read; an empty table gives an empty result.
+    Null texts and texts without a letter are `und` with score 0, and so is every text if no language was learnt. One learnt
+    language is every other text's. Texts are read whole in windows of fixed length; equal texts get equal results; no other
+    column is read; an empty table gives an empty result.
     """
     sent = df.sparkSession.sparkContext.broadcast((net.langs, net.p))
 

@@ -94,9 +94,21 @@ class Model:
         return 1 / (1 + np.exp(np.clip(self.thresholds[None, :] - score[:, None], -50, 50)))
 
 
+def slopes(thresholds: np.ndarray, score: np.ndarray, y: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+    """Negative log-likelihood of the grades y, and its slopes by the scores and by the thresholds."""
+    padded = np.concatenate([[-np.inf], thresholds, [np.inf]])
+    sigmoid = lambda x: 1 / (1 + np.exp(-np.clip(x, -50, 50)))
+    upper, lower = sigmoid(padded[y + 1] - score), sigmoid(padded[y] - score)
+    p = np.maximum(upper - lower, 1e-9)
+    du, dl = upper * (1 - upper), lower * (1 - lower)
+    by_threshold = np.array([np.sum(dl[y == k + 1] / p[y == k + 1]) - np.sum(du[y == k] / p[y == k]) for k in range(len(thresholds))])
+    return float(-np.log(p).sum()), (du - dl) / p, by_threshold
+
+
 def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3) -> Model:
     """Mini-batch maximum likelihood with adaptive steps; slots of fewer than MIN_DOCS rows, and tokens
-    that don't tell the grades apart, keep weight 0."""
+    that don't tell the grades apart, keep weight 0. Weights of single tokens are bounded above by 0 at every step. Without
+    rated rows nothing speaks against a text: all have the highest grade."""
     size = 1 << BITS
     thresholds = np.linspace(-1.0, 1.0, n_grades - 1) if n_grades > 2 else np.zeros(1)
     if not len(rows):
@@ -121,8 +133,6 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3
     t = np.log((1 - share) / share)
     t_square = np.full(len(t), 1e-8)
     rng = np.random.Generator(np.random.PCG64(seed))
-    padded = np.concatenate([[-np.inf], t, [np.inf]])
-    sigmoid = lambda x: 1 / (1 + np.exp(-np.clip(x, -50, 50)))
     for epoch in range(EPOCHS):
         rate = RATE / (1 + 0.02 * epoch)
         order = rng.permutation(len(rows))
@@ -132,19 +142,14 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, seed: int = 3
             slots = np.concatenate([rows[i] for i in ids])
             which = np.repeat(np.arange(len(ids)), lens)
             score = np.bincount(which, w[slots], len(ids))
-            y = grades[ids]
-            upper, lower = sigmoid(padded[y + 1] - score), sigmoid(padded[y] - score)
-            p = np.maximum(upper - lower, 1e-9)
-            du, dl = upper * (1 - upper), lower * (1 - lower)
-            slope = (du - dl) / p  # of the loss by the score
+            _, slope, by_threshold = slopes(t, score, grades[ids])
             grad = np.bincount(slots, slope[which], size) / len(ids) + DECAY * w
             square += grad * grad
             w -= rate * grad / np.sqrt(square)
             w[token] = np.minimum(w[token], 0)
-            g = np.array([-np.sum(du[y == k] / p[y == k]) + np.sum(dl[y == k + 1] / p[y == k + 1]) for k in range(len(t))]) / len(ids)
+            g = by_threshold / len(ids)
             t_square += g * g
             t = np.maximum.accumulate(t - rate * g / np.sqrt(t_square))
-            padded[1:-1] = t
     whole = np.zeros(1 << BITS)
     whole[slots_kept] = np.where(np.abs(w) < 1e-4, 0, w)
     return Model(whole, t)

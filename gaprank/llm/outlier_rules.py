@@ -13,14 +13,16 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import SPACE, stored, words
+from .common import SPACE, small, stored, words
 
 #: Fixed base rules.
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
-#: Share of a group's rows that its estimates rest on, steps of concentration, and the part of a group of
-#: regular texts that may lie beyond the cutoff.
-HALF, STEPS, TAIL = 0.75, 4, 1e-3
+#: Share of a group's rows that its estimates rest on, most steps of concentration, the change of a logarithm of
+#: the determinant that counts as none, and the part of a group of regular texts that may lie beyond the cutoff.
+HALF, STEPS, STILL, TAIL = 0.75, 12, 1e-3, 1e-3
+#: Parts of a group's rows where estimates of too many groups for a broadcast are joined by a shuffle.
+SALTS = 64
 #: Groups of fewer rows take the estimates of their language, and languages of fewer those of all rows.
 MIN_ROWS = 50
 UNIT = 1000
@@ -160,8 +162,8 @@ def _medians(rows: DataFrame, group: list[str], p: int) -> DataFrame:
         run = hist.withColumn("below", F.sum("count").over(w.orderBy("q"))).withColumn("all", F.sum("count").over(w))
         return run.filter(2 * F.col("below") >= F.col("all")).groupBy(*group, "i").agg(F.min("q").alias(name))
 
-    med = middle(long, "med")
-    dev = middle(long.join(F.broadcast(med), [*group, "i"]).withColumn("q", F.abs(F.col("q") - F.col("med"))), "dev")
+    med = stored(middle(long, "med"), "medians")
+    dev = middle(attached(long, med, [*group, "i"]).withColumn("q", F.abs(F.col("q") - F.col("med"))), "dev")
     both = med.join(dev, [*group, "i"]).groupBy(*group).agg(
         *(F.max(F.when(F.col("i") == i, F.col("med"))).alias(f"md_{i}") for i in range(p)), *(F.max(F.when(F.col("i") == i, F.col("dev"))).alias(f"dv_{i}") for i in range(p))
     )
@@ -169,24 +171,40 @@ def _medians(rows: DataFrame, group: list[str], p: int) -> DataFrame:
     return both.select(*group, *((F.col(f"md_{i}") / F.lit(float(UNIT))).alias(f"m_{i}") for i in range(p)), *((floor(i) if i == j else F.lit(0.0)).alias(f"l_{i}_{j}") for i in range(p) for j in range(i + 1)))
 
 
+def attached(rows: DataFrame, fit: DataFrame, group: list[str], how: str = "inner") -> DataFrame:
+    """rows with the estimates of their group: broadcast where the (stored) estimates are small, else by a shuffle in which a
+    group's rows are dealt to SALTS parts."""
+    if small(fit):
+        return rows.join(F.broadcast(fit), group, how)
+    salted = fit.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salt = F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)).cast("int")
+    return rows.withColumn("salt", salt).join(salted, [*group, "salt"], how).drop("salt")
+
+
 def concentrate(rows: DataFrame, group: list[str], half: float = HALF, steps: int = STEPS) -> DataFrame:
     """Minimum-covariance-determinant estimates of each group: n, means m_i and Cholesky factors l_ij.
 
-    Each step keeps the share `half` of a group with the smallest distances and takes their moments; this
-    never raises the determinant. Distances are ranked in bins of 1/64 of a power of two, and a bin is kept whole: its sums are
-    all that leaves a task.
+    From one robust start, each step keeps the share `half` of a group with the smallest distances and takes their moments,
+    until no group's determinant changes, or for `steps` steps. Distances are ranked in bins of 1/64 of a power of two, and a
+    bin is kept whole: its sums are all that leaves a task. But for the width of the last bin and the floors, no step raises
+    the determinant.
     """
     p = len(FEATURES)
     scale = half / chi_square(chi_square_quantile(half, p), p + 2)
-    fit = _medians(rows, group, p)
+    fit = stored(_medians(rows, group, p), "start")
+    size = lambda df, name: df.select(*group, sum((F.log(f"l_{i}_{i}") for i in range(1, p)), F.log("l_0_0")).alias(name))
     for _ in range(steps):
-        binned = rows.join(F.broadcast(fit), group).withColumn("bin", F.floor(64 * F.log2(F.greatest(_distance(p), F.lit(1e-6)))))
+        binned = attached(rows, fit, group).withColumn("bin", F.floor(64 * F.log2(F.greatest(_distance(p), F.lit(1e-6)))))
         sums = binned.groupBy(*group, "bin").agg(*_sums(p))
         w = W.partitionBy(*group)
         sums = sums.withColumn("upto", F.sum("n").over(w.orderBy("bin"))).withColumn("all", F.sum("n").over(w))
         inner = sums.filter((F.col("upto") - F.col("n")) < half * F.col("all")).drop("bin", "upto", "all")
         names = [c for c in inner.columns if c not in group]
-        fit = stored(_moments(inner.groupBy(*group).agg(*(F.sum(c).alias(c) for c in names)), group, p, scale), "mcd")
+        new = stored(_moments(inner.groupBy(*group).agg(*(F.sum(c).alias(c) for c in names)), group, p, scale), "mcd")
+        moved = size(new, "now").join(size(fit, "before"), group).filter(F.abs(F.col("now") - F.col("before")) > STILL)
+        fit = new
+        if moved.isEmpty():
+            break
     return fit
 
 
@@ -207,7 +225,7 @@ def judge(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
     judged = rows.withColumn("g_all", F.lit(0))
     for name, group in (("own", ["g_lang", "g_source"]), ("of_lang", ["g_lang"]), ("of_all", ["g_all"])):
         fit = concentrate(sound, group).withColumnRenamed("n", "n_fit")
-        judged = judged.join(F.broadcast(fit), group, "left").withColumn(name, F.when(F.col("n_fit") >= HALF * MIN_ROWS if name != "of_all" else F.lit(True), _distance(p)))
+        judged = attached(judged, fit, group, "left").withColumn(name, F.when(F.col("n_fit") >= HALF * MIN_ROWS if name != "of_all" else F.lit(True), _distance(p)))
         judged = judged.drop("n_fit", *(f"m_{i}" for i in range(p)), *(f"l_{i}_{j}" for i in range(p) for j in range(i + 1)))
     distance = F.when(~F.col("base_failed"), F.coalesce("own", "of_lang", "of_all"))
     return judged.select(

@@ -8,9 +8,11 @@ all suffixes of all documents would move every text many times, so the work is s
 2. Anchors are grouped by hash over all documents (once per chunk of documents, so a passage in a third of
    the rows sends one entry per chunk); anchors of one document only are dropped.
 3. The suffixes that start in the windows of the other anchors are sorted in the anchor's bucket: equal
-   stretches of text are merged first, a multikey sort then splits the suffixes by their first bytes (the
+   stretches of text are merged first, a multikey quicksort then splits the suffixes by their first bytes (the
    shallow depth), and blind tries order the groups that still share a prefix. Suffixes that agree on `width` bytes end up
    in one leaf, and all but those of the smallest id are removed.
+   An anchor of very many stretches (a passage in a third of the texts, with other words around it) would fill its
+   bucket: its stretches are cut into windows, which go to buckets by their own hash, one from each chunk.
 4. Removed intervals return to their document's chunk, where they are merged and cut out.
 
 Hashes only route: each equality that removes a byte has been compared byte by byte. The one exception is
@@ -31,6 +33,9 @@ from pyspark.sql import functions as F
 ANCHOR = 24
 SHALLOW = 16
 CHUNK_BYTES = 8_000_000
+#: Stretches of an anchor in a chunk from which they are counted, and, over all chunks, from which they are cut into
+#: windows; as many chunks make an anchor hot by themselves. The result doesn't depend on either.
+BUSY, HOT = 64, 20_000
 _BLOCK = 1 << 17
 _P = 0x9E3779B97F4A7C15 | 1
 _WRAP = (1 << 64) - 1
@@ -195,26 +200,47 @@ class BlindTrie:
                 yield self.leaves[node][1]
 
 
+def _symbols(texts: np.ndarray, row: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """The eight bytes from a place on as one number."""
+    sym = np.zeros(len(row), np.uint64)
+    for i in range(8):
+        sym = (sym << np.uint64(8)) | texts[row, start + i]
+    return sym
+
+
+def multikey_quicksort(texts: np.ndarray, row: np.ndarray, start: np.ndarray, group: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """Suffixes in order of group and their first `depth` bytes, and whether each agrees with the one before it in all of them.
+
+    All open parts are split at once: each by its own pivot, the symbol of its middle suffix, into smaller, equal
+    and larger ones; only the equal ones go eight bytes deeper. Parts of one suffix and parts at the depth are closed.
+    """
+    order = np.argsort(group, kind="stable")
+    head = np.concatenate(([True], np.diff(group[order]) != 0)) if len(order) else np.zeros(0, bool)
+    deep = np.zeros(len(order), np.int64)  # bytes that a part agrees on, at each of its places
+    while True:
+        open_ = (deep < depth) & ~(head & np.append(head[1:], True)) if len(order) else np.zeros(0, bool)
+        at = np.flatnonzero(open_)
+        if not len(at):
+            return order, ~head
+        first = np.flatnonzero(head[at])
+        size = np.diff(np.append(first, len(at)))
+        sym = _symbols(texts, row[order[at]], start[order[at]] + deep[at])
+        pivot = np.repeat(sym[first + size // 2], size)
+        side = (sym > pivot).astype(np.int8) - (sym < pivot) + 1
+        part = np.repeat(np.arange(len(first)), size) * 3 + side
+        by = np.argsort(part, kind="stable")
+        order[at], part = order[at[by]], part[by]
+        deep[at] = deep[at[by]] + np.where(part % 3 == 1, 8, 0)
+        head[at] = np.concatenate(([True], np.diff(part) != 0))
+
+
 def deep_shallow_groups(texts: np.ndarray, row: np.ndarray, start: np.ndarray, width: int, group: np.ndarray, shallow: int = SHALLOW) -> Iterator[np.ndarray]:
     """Index arrays of the suffixes that agree on `width` bytes, groups of two or more, in sorted order.
 
     texts is a matrix of bytes, a suffix starts at texts[row, start]; suffixes of different `group` are never equal.
     """
-    live = np.argsort(group, kind="stable")
-    same = np.concatenate(([False], np.diff(group[live]) == 0)) if len(live) else np.zeros(0, bool)
-    for depth in range(0, shallow, 8):  # multikey sort, eight bytes to a symbol; only ties go deeper
-        both = same | np.append(same[1:], False)
-        live, same = live[both], same[both]
-        if not len(live):
-            return
-        sym = np.zeros(len(live), np.uint64)
-        for i in range(8):
-            sym = (sym << np.uint64(8)) | texts[row[live], start[live] + depth + i]
-        rank = np.cumsum(~same)
-        order = np.lexsort((sym, rank))
-        live, sym, rank = live[order], sym[order], rank[order]
-        same = np.concatenate(([False], (np.diff(rank) == 0) & (sym[1:] == sym[:-1])))
-    both = same | np.append(same[1:], False)
+    live, same = multikey_quicksort(texts, row, start, group, shallow)
+    both = same | np.append(same[1:], False) if len(live) else same
     live, same = live[both], same[both]
     rest = width - shallow
     heads = np.flatnonzero(~same)
@@ -243,8 +269,8 @@ def _text_id(rec: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(rec).view(np.uint8).reshape(len(rec), -1)[:, :n].copy().view(f"V{n}").ravel()
 
 
-def first_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes, bytes]]:
-    """(bucket, chunk, anchors, those of them in several documents of the chunk)."""
+def first_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], width: int, anchor: int, buckets: int, least: int) -> Iterator[tuple[int, int, bytes, bytes, bytes]]:
+    """(bucket, chunk, anchors, those of them in several documents of the chunk, (anchor, count) of those with `least` stretches)."""
     chunk = _live(docs, copies, width)
     h, place, _, _ = chunk.runs(anchor)
     if not len(h):
@@ -255,21 +281,27 @@ def first_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], width: in
     first = np.concatenate(([True], h[1:] != h[:-1]))
     starts = np.flatnonzero(first)
     many = key[starts] != key[np.append(starts[1:], len(h)) - 1]
+    count = np.diff(np.append(starts, len(h))).astype(np.uint32)
     bucket, low = _route(h[starts], buckets)
     order = np.argsort(bucket, kind="stable")
-    bucket, low, many = bucket[order], low[order], many[order]
+    bucket, low, many, count = bucket[order], low[order], many[order], count[order]
+    busy = count >= least
     for b, lo, hi in _slices(bucket):
-        yield b, c, low[lo:hi].tobytes(), low[lo:hi][many[lo:hi]].tobytes()
-
-
-def shared_anchors(rows: list[tuple[int, bytes, bytes]]) -> Iterator[tuple[int, bytes]]:
-    """(chunk, anchors that stand in two documents or more), from all chunks of a bucket."""
-    low = [np.unique(np.frombuffer(x, np.uint32)) for _, x, _ in rows]
-    every = np.sort(np.concatenate(low))
-    twice = np.unique(np.concatenate([every[1:][every[1:] == every[:-1]], *(np.frombuffer(x, np.uint32) for _, _, x in rows)]))
-    for (c, _, _), own in zip(rows, low):
+        own, at = low[lo:hi], busy[lo:hi]
+        yield b, c, own.tobytes(), own[many[lo:hi]].tobytes(), np.stack([own[at], count[lo:hi][at]], 1).tobytes()
+
+
+def shared_anchors(rows: list[tuple[int, bytes, bytes, bytes]], limit: int) -> Iterator[tuple[int, bytes, bytes]]:
+    """(chunk, anchors that stand in two documents or more, the hot ones among them), from all chunks of a bucket."""
+    low = [np.unique(np.frombuffer(x, np.uint32)) for _, x, _, _ in rows]
+    every, chunks = np.unique(np.concatenate(low), return_counts=True)
+    twice = np.unique(np.concatenate([every[chunks > 1], *(np.frombuffer(x, np.uint32) for _, _, x, _ in rows)]))
+    busy = np.concatenate([np.frombuffer(x, np.uint32).reshape(-1, 2) for _, _, _, x in rows])
+    names, at = np.unique(busy[:, 0], return_inverse=True)
+    hot = np.union1d(every[chunks >= limit], names[np.bincount(at, busy[:, 1], len(names)) >= limit])
+    for (c, _, _, _), own in zip(rows, low):
         if len(hit := np.intersect1d(own, twice, assume_unique=True)):
-            yield c, hit.tobytes()
+            yield c, hit.tobytes(), np.intersect1d(hit, hot, assume_unique=True).tobytes()
 
 
 def _rows(docs: pa.Table, copies: set[tuple[int, bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -302,22 +334,30 @@ def _live(docs: pa.Table, copies: set[tuple[int, bytes]], width: int) -> Chunk:
     return Chunk(keys, texts, width, tags)
 
 
-def second_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], flagged: dict[int, np.ndarray], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes]]:
-    """(bucket, chunk or -1, bytes): records of shared text for a bucket (-1), or intervals known already:
-    of equal stretches in the chunk only the smallest document's need the comparison with other chunks."""
+def _names(flagged: dict[int, np.ndarray]) -> np.ndarray:
+    """Bucket and anchor of each as one number, ascending."""
+    return np.sort(np.concatenate([np.uint64(b) << np.uint64(32) | v.astype(np.uint64) for b, v in flagged.items()])) if flagged else np.zeros(0, np.uint64)
+
+
+def _among(wanted: np.ndarray, name: np.ndarray) -> np.ndarray:
+    return np.append(wanted, 0)[np.searchsorted(wanted, name)] == name if len(wanted) else np.zeros(len(name), bool)
+
+
+def second_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], flagged: dict[int, np.ndarray], hot: dict[int, np.ndarray], width: int, anchor: int, buckets: int) -> Iterator[tuple[int, int, bytes]]:
+    """(bucket, chunk or -1 or -2, bytes): records of shared text for a bucket (-1), windows of hot anchors (-2), or
+    intervals known already: of equal stretches in the chunk only the smallest document's need the comparison with other chunks."""
     chunk = _live(docs, copies, width)
     h, place, first, count = chunk.runs(anchor)
     bucket, low = _route(h, buckets)
-    wanted = np.sort(np.concatenate([np.uint64(b) << np.uint64(32) | v.astype(np.uint64) for b, v in flagged.items()])) if flagged else np.zeros(0, np.uint64)
     name = bucket.astype(np.uint64) << np.uint64(32) | low
-    at = np.searchsorted(wanted, name)
-    hit = np.flatnonzero(np.append(wanted, 0)[at] == name) if len(wanted) else np.zeros(0, np.int64)
+    hit = np.flatnonzero(_among(_names(flagged), name))
     if not len(hit):
         return
     longest = 2 * width - anchor
     padded = np.concatenate([chunk.data, np.zeros(longest, np.uint8)])
     done = []
-    order = hit[np.argsort(bucket[hit], kind="stable")]
+    many = _among(_names(hot), name[hit])
+    order = hit[~many][np.argsort(bucket[hit[~many]], kind="stable")]
     for b, lo, hi in _slices(bucket[order]):
         sel = order[lo:hi]
         rec = np.zeros(len(sel), _record(width, anchor))
@@ -329,11 +369,56 @@ def second_pass(c: int, docs: pa.Table, copies: set[tuple[int, bytes]], flagged:
         doc = chunk.doc_of(first[sel])
         rec["key"], rec["place"] = chunk.keys[doc], first[sel] - chunk.at[doc] + (chunk.tags[doc] << _PLACE)
         keep, gone = _smallest(rec)
-        done.append(gone)
+        done.append(_intervals(gone, width))
         yield b, -1, keep.tobytes()
+    if many.any():
+        sel = hit[many]
+        at = np.repeat(first[sel], count[sel]) + np.arange(int(count[sel].sum())) - np.repeat(np.cumsum(count[sel]) - count[sel], count[sel])
+        win = np.zeros(len(at), _window(width))
+        win["text"] = np.ascontiguousarray(padded[at[:, None] + np.arange(width)]).view(f"V{width}").ravel()
+        doc = chunk.doc_of(at)
+        win["key"], win["place"], win["chunk"] = chunk.keys[doc], at - chunk.at[doc] + (chunk.tags[doc] << _PLACE), c
+        keep, gone = _smallest_windows(win)
+        done.append(_window_intervals(gone, width))
+        to = _string_hashes(np.frombuffer(keep["text"].tobytes(), np.uint8), width)[::width] if len(keep) else np.zeros(0, np.uint64)
+        to = ((to >> np.uint64(20)) % np.uint64(buckets)).astype(np.int64)
+        order = np.argsort(to, kind="stable")
+        for b, lo, hi in _slices(to[order]):
+            yield b, -2, keep[order[lo:hi]].tobytes()
     done = np.concatenate(done)
     if len(done):
-        yield c % buckets, c, _intervals(done, width).tobytes()
+        yield c % buckets, c, done.tobytes()
+
+
+def _window(width: int) -> np.dtype:
+    return np.dtype([("text", f"V{width}"), ("key", "<i8"), ("place", "<i8"), ("chunk", "<i8")])
+
+
+def _smallest_windows(win: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The windows of each distinct text that belong to its smallest key; all other windows."""
+    _, inverse = np.unique(win["text"], return_inverse=True)
+    order = np.lexsort((win["key"], inverse))
+    win, inverse = win[order], inverse[order]
+    starts = np.flatnonzero(np.concatenate(([True], np.diff(inverse) != 0)))
+    least = np.repeat(win["key"][starts], np.diff(np.append(starts, len(win))))
+    own = win["key"] == least
+    return win[own], win[~own]
+
+
+def _window_intervals(win: np.ndarray, width: int) -> np.ndarray:
+    return np.stack([win["key"], win["place"], win["place"] + width], 1).astype("<i8")
+
+
+def compare_windows(blobs: list[bytes], width: int) -> dict[int, np.ndarray]:
+    """Intervals to remove by chunk, from the windows of hot anchors in a bucket."""
+    _, gone = _smallest_windows(np.concatenate([np.frombuffer(x, _window(width)) for x in blobs]))
+    return _by_chunk(gone["chunk"], _window_intervals(gone, width))
+
+
+def _by_chunk(chunk: np.ndarray, spans: np.ndarray) -> dict[int, np.ndarray]:
+    order = np.lexsort((spans[:, 1], spans[:, 0], chunk))
+    chunk, spans = chunk[order], spans[order]
+    return {c: _joined(spans[a:b]) for c, a, b in _slices(chunk)}
 
 
 def _smallest(rec: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -386,10 +471,7 @@ def compare(blobs: list[bytes], width: int, anchor: int) -> dict[int, np.ndarray
             src = keep[by[np.repeat(begin[kinds], reps) + np.arange(reps.sum()) - np.repeat(np.cumsum(reps) - reps, reps)]]
             a = src["place"] + np.repeat(at, reps)
             found.append((src["chunk"], np.stack([src["key"], a, a + width], 1).astype("<i8")))
-    chunk, spans = np.concatenate([x for x, _ in found]), np.concatenate([x for _, x in found])
-    order = np.lexsort((spans[:, 1], spans[:, 0], chunk))
-    chunk, spans = chunk[order], spans[order]
-    return {c: _joined(spans[a:b]) for c, a, b in _slices(chunk)}
+    return _by_chunk(np.concatenate([x for x, _ in found]), np.concatenate([x for _, x in found]))
 
 
 def _joined(spans: np.ndarray) -> np.ndarray:
@@ -431,12 +513,13 @@ def cut(docs: pa.Table, copies: set[tuple[int, bytes]], spans: np.ndarray, width
 OUT = "key long, n_bytes long, spans array<struct<start: long, stop: long>>, kept binary"
 
 
-def remove_repeats(df: DataFrame, width: int = 50, id_col: str = "doc_id", text_col: str = "text", anchor: int = ANCHOR) -> DataFrame:
+def remove_repeats(df: DataFrame, width: int = 50, id_col: str = "doc_id", text_col: str = "text", anchor: int = ANCHOR, hot: int = HOT, busy: int = BUSY) -> DataFrame:
     """id_col, n_bytes, spans (maximal removed runs of bytes, end excluded) and kept (the remaining bytes).
 
     Texts are taken as UTF-8; null counts as empty; texts shorter than `width` lose nothing. Rows with one id
     don't remove each other's text (a null id counts as larger than all); equal rows give equal results. Other columns
-    are not read. An empty table gives an empty result. A window may start anywhere in a text of any length.
+    are not read. An empty table gives an empty result. A window may start anywhere in a text of any length. Ids are whole
+    numbers; others fail the cast. All rows of one id go to one task.
     """
     if not anchor < width <= 150:
         raise ValueError("anchor < width <= 150 is needed")
@@ -449,36 +532,38 @@ def remove_repeats(df: DataFrame, width: int = 50, id_col: str = "doc_id", text_
     digests = base.filter(F.octet_length("text") >= width).select("key", F.unhex(F.md5("text")).alias("digest"))
     least = digests.groupBy("digest").agg(F.min("key").alias("least"), F.max("key").alias("most")).filter("least < most").select("digest", "least")
     copies = digests.join(least, "digest").filter("key > least").select(F.pmod(F.xxhash64("key"), F.lit(n)).alias("c"), "key", "digest").distinct()
-    known = copies.select("c", F.lit(-1).cast("long").alias("k"), "key", F.col("digest").alias("blob"))
+    known = copies.select("c", F.lit(-1).cast("long").alias("k"), "key", F.col("digest").alias("blob"), F.lit(None).cast("binary").alias("hot"))
 
-    def split(side: pa.Table) -> tuple[set[tuple[int, bytes]], list[tuple[int, bytes]]]:
-        ks, keys, blobs = (side.column(x).to_pylist() for x in ("k", "key", "blob"))
-        return {(y, x) for y, x in zip(keys, blobs) if y is not None}, [(k, x) for k, y, x in zip(ks, keys, blobs) if y is None]
+    def split(side: pa.Table) -> tuple[set[tuple[int, bytes]], list[tuple[int, bytes, bytes]]]:
+        ks, keys, blobs, hot = (side.column(x).to_pylist() for x in ("k", "key", "blob", "hot"))
+        return {(y, x) for y, x in zip(keys, blobs) if y is not None}, [(k, x, h) for k, y, x, h in zip(ks, keys, blobs, hot) if y is None]
 
     def anchors(docs: pa.Table, side: pa.Table) -> pa.Table:
-        rows = list(first_pass(docs.column("part")[0].as_py(), docs, split(side)[0], width, anchor, n)) if docs.num_rows else []
-        return pa.table({k: pa.array([r[i] for r in rows], t) for i, (k, t) in enumerate((("b", pa.int64()), ("c", pa.int64()), ("low", pa.binary()), ("many", pa.binary())))})
+        rows = list(first_pass(docs.column("part")[0].as_py(), docs, split(side)[0], width, anchor, n, busy)) if docs.num_rows else []
+        return pa.table({k: pa.array([r[i] for r in rows], t) for i, (k, t) in enumerate((("b", pa.int64()), ("c", pa.int64()), ("low", pa.binary()), ("many", pa.binary()), ("busy", pa.binary())))})
 
     def shared(rows: pa.Table) -> pa.Table:
         b = rows.column("b")[0].as_py()
-        got = list(shared_anchors(list(zip(*(rows.column(x).to_pylist() for x in ("c", "low", "many"))))))
-        return pa.table({"c": pa.array([c for c, _ in got], pa.int64()), "k": pa.array([b] * len(got), pa.int64()), "key": pa.nulls(len(got), pa.int64()), "blob": pa.array([x for _, x in got], pa.binary())})
+        got = list(shared_anchors(list(zip(*(rows.column(x).to_pylist() for x in ("c", "low", "many", "busy")))), hot))
+        return pa.table({"c": pa.array([x[0] for x in got], pa.int64()), "k": pa.array([b] * len(got), pa.int64()), "key": pa.nulls(len(got), pa.int64()), "blob": pa.array([x[1] for x in got], pa.binary()), "hot": pa.array([x[2] for x in got], pa.binary())})
 
     def records(docs: pa.Table, side: pa.Table) -> pa.Table:
         gone, flagged = split(side)
-        rows = list(second_pass(docs.column("part")[0].as_py(), docs, gone, {k: np.frombuffer(x, np.uint32) for k, x in flagged}, width, anchor, n)) if docs.num_rows else []
+        several, many = ({x[0]: np.frombuffer(x[i], np.uint32) for x in flagged if x[i]} for i in (1, 2))
+        rows = list(second_pass(docs.column("part")[0].as_py(), docs, gone, several, many, width, anchor, n)) if docs.num_rows else []
         return pa.table({k: pa.array([r[i] for r in rows], t) for i, (k, t) in enumerate((("b", pa.int64()), ("c", pa.int64()), ("blob", pa.binary())))})
 
     def sort(rows: pa.Table) -> pa.Table:
         got = [(c, x) for c, x in zip(rows.column("c").to_pylist(), rows.column("blob").to_pylist())]
         out = [(c, x) for c, x in got if c >= 0]
-        if blobs := [x for c, x in got if c < 0]:
-            out += [(c, x.tobytes()) for c, x in compare(blobs, width, anchor).items()]
-        return pa.table({"c": pa.array([c for c, _ in out], pa.int64()), "k": pa.array([0] * len(out), pa.int64()), "key": pa.nulls(len(out), pa.int64()), "blob": pa.array([x for _, x in out], pa.binary())})
+        for kind, work in ((-1, lambda blobs: compare(blobs, width, anchor)), (-2, lambda blobs: compare_windows(blobs, width))):
+            if blobs := [x for c, x in got if c == kind]:
+                out += [(c, x.tobytes()) for c, x in work(blobs).items()]
+        return pa.table({"c": pa.array([c for c, _ in out], pa.int64()), "k": pa.array([0] * len(out), pa.int64()), "key": pa.nulls(len(out), pa.int64()), "blob": pa.array([x for _, x in out], pa.binary()), "hot": pa.nulls(len(out), pa.binary())})
 
     def finish(docs: pa.Table, side: pa.Table) -> pa.Table:
         gone, blobs = split(side)
-        spans = np.concatenate([np.zeros((0, 3), "<i8"), *(np.frombuffer(x, "<i8").reshape(-1, 3) for _, x in blobs)])
+        spans = np.concatenate([np.zeros((0, 3), "<i8"), *(np.frombuffer(x, "<i8").reshape(-1, 3) for _, x, _ in blobs)])
         rows = list(cut(docs, gone, spans, width)) if docs.num_rows else []
         return pa.table(
             {
@@ -490,8 +575,8 @@ def remove_repeats(df: DataFrame, width: int = 50, id_col: str = "doc_id", text_
         )
 
     by_chunk = docs.groupBy("part")
-    side = "c long, k long, key long, blob binary"
-    found = by_chunk.cogroup(known.groupBy("c")).applyInArrow(anchors, "b long, c long, low binary, many binary")
+    side = "c long, k long, key long, blob binary, hot binary"
+    found = by_chunk.cogroup(known.groupBy("c")).applyInArrow(anchors, "b long, c long, low binary, many binary, busy binary")
     flagged = found.groupBy("b").applyInArrow(shared, side).unionByName(known)
     texts = by_chunk.cogroup(flagged.groupBy("c")).applyInArrow(records, "b long, c long, blob binary")
     spans = texts.groupBy("b").applyInArrow(sort, side).unionByName(known)

@@ -11,13 +11,11 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import sent, stored
 
 #: (host, path start, verdict), fixed by the query's contract.
 LIST = (("org", "/", "allow"), ("example.org", "/es/", "block"), ("example.org", "/en/1", "block"), ("com", "/fr/", "allow"), ("com", "/de/", "block"))
 MIN_SUPPORT, MIN_CONFIDENCE = 0.01, 0.9
-#: Pruned rules that may be broadcast; more of them are joined by a shuffle.
-BROADCAST_RULES = 200_000
 BLOCK, ALLOW = "verdict=block", "verdict=allow"
 
 
@@ -86,7 +84,7 @@ def matched(urls: DataFrame, rules: DataFrame) -> DataFrame:
     seen = rules.select(F.explode("antecedent").alias("token")).groupBy("token").count()
     posts = rules.select("antecedent", "verdict", "confidence", F.explode("antecedent").alias("token")).join(seen, "token")
     index = posts.groupBy("antecedent", "verdict", "confidence").agg(F.min(F.struct("count", "token"))["token"].alias("token"))
-    index = F.broadcast(index) if rules.count() <= BROADCAST_RULES else index
+    index = sent(stored(index, "index"))
     met = urls.select("key", "tokens", F.explode("tokens").alias("token")).join(index, "token").filter(F.size(F.array_except("antecedent", "tokens")) == 0)
     best = F.max(F.struct("confidence", F.size("antecedent").alias("n"), "verdict"))
     return met.groupBy("key").agg(best.alias("b")).select("key", "b.verdict", "b.confidence")

@@ -92,11 +92,12 @@ def brute_removed(rows, width=50):
     return out
 
 
-def test_suffix_dedup_equals_brute_force(spark, monkeypatch):
+@pytest.mark.parametrize("hot", [20_000, 3])
+def test_suffix_dedup_equals_brute_force(spark, monkeypatch, hot):
     monkeypatch.setattr(suffix_dedup, "CHUNK_BYTES", 2000)
     rows = corpus(2, 60) + [(90, "a" * 400, "en", "a"), (91, "b" + "a" * 300, "en", "a"), (92, "é" * 60, "fr", "a"), (93, "x" + "é" * 60, "fr", "a")]
     want = brute_removed(rows)
-    for r in suffix_dedup.remove_repeats(table(spark, rows)).collect():
+    for r in suffix_dedup.remove_repeats(table(spark, rows), hot=hot, busy=2).collect():
         assert (r.n_bytes, sum(s.stop - s.start for s in r.spans), bytes(r.kept)) == want[r.doc_id]
     assert suffix_dedup.remove_repeats(table(spark, rows).limit(0)).count() == 0
 
@@ -132,8 +133,10 @@ def brute_components(rows, k, percent):
     return {i: (len(s), find(i)) for i, s in sets.items()}
 
 
-@pytest.mark.parametrize(("k", "percent"), [(3, 85), (5, 80)])
-def test_near_duplicates_equal_brute_force(spark, k, percent):
+@pytest.mark.parametrize(("k", "percent", "hot"), [(3, 85, minhash_dedup.HOT), (5, 80, minhash_dedup.HOT), (3, 85, 2)])
+def test_near_duplicates_equal_brute_force(spark, monkeypatch, k, percent, hot):
+    monkeypatch.setattr(minhash_dedup, "HOT", hot)
+    monkeypatch.setattr(minhash_dedup, "BLOCK", 4 if hot == 2 else minhash_dedup.BLOCK)
     rows = corpus(4, 70)
     want = brute_components(rows, k, percent)
     got = minhash_dedup.near_duplicates(table(spark, rows), k, percent).collect()

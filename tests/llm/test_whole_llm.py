@@ -26,15 +26,15 @@ def removed_by_row(rows, width=50):
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize("chunk", [2000, 8_000_000])
-def test_suffix_dedup_of_null_and_shared_ids(spark, monkeypatch, chunk):
+@pytest.mark.parametrize(("chunk", "hot"), [(2000, 20_000), (8_000_000, 20_000), (2000, 1), (8_000_000, 1)])
+def test_suffix_dedup_of_null_and_shared_ids(spark, monkeypatch, chunk, hot):
     monkeypatch.setattr(suffix_dedup, "CHUNK_BYTES", chunk)
     r = random.Random(11)
     fresh = lambda n: "".join(r.choice("abcdefghij klmnop") for _ in range(n))
     a, b, c = fresh(300), fresh(200), fresh(120)
     rows = [(1, a), (2, b), (None, a), (None, fresh(90)), (None, "short"), (None, fresh(70) + b[20:120] + fresh(40)), (None, b[:80] + fresh(60)), (None, None)]
     rows += [(5, b), (5, fresh(100)), (5, "tiny"), (5, fresh(30) + a[100:180] + c), (5, a[:60] + fresh(150)), (5, a[:60] + fresh(150)), (9, c), (9, c), (7, fresh(260)), (None, c + fresh(10))]
-    got = suffix_dedup.remove_repeats(table(spark, [(i, t, "en", "a") for i, t in rows])).collect()
+    got = suffix_dedup.remove_repeats(table(spark, [(i, t, "en", "a") for i, t in rows]), hot=hot, busy=min(64, hot)).collect()
     assert sorted(((x.doc_id, bytes(x.kept)) for x in got), key=str) == removed_by_row(rows)
     assert all(x.n_bytes - sum(s.stop - s.start for s in x.spans) == len(x.kept) for x in got)
 
