@@ -66,14 +66,16 @@ def binding_side(t: Column) -> Column:
 def looked_up(gaps: DataFrame, table: DataFrame, limit: int | None = None) -> DataFrame:
     """gaps with the table's columns for the pairs (v, x), (x, y) and (y, w), prefixed l_, m_ and r_; unseen pairs are 0.
 
-    The table is broadcast if its bytes stay within the limit: once for the pairs on both sides, which need the same
-    columns, and once for the pair across the gap. A larger table (open token vocabularies) is joined by shuffles.
+    The table is broadcast for each of the three look-ups if all three stay within the limit of bytes together. A larger
+    table (open token vocabularies) is joined by shuffles.
     """
-    hint = F.broadcast if sizing.bytes_of(table, ("x", "y")) <= (sizing.BROADCAST_BYTES if limit is None else limit) else (lambda df: df)
-    pick = lambda p, *more: hint(table.select(F.col("x").alias(f"{p}a"), F.col("y").alias(f"{p}b"), F.col("ratio").alias(f"{p}ratio"), F.col("var").alias(f"{p}var"), *(F.col(c).alias(f"{p}{n}") for c, n in more)))
+    hint = F.broadcast if 3 * sizing.bytes_of(table, ("x", "y")) <= (sizing.BROADCAST_BYTES if limit is None else limit) else (lambda df: df)
+    sides, across = hint(table.select("x", "y", "ratio", "var", "r_xy")), hint(table.select("x", "y", "ratio", "var", "r_xy", "mi", "dict"))
     out = gaps
-    for p, a, b, more in (("l_", "v", "x", ()), ("m_", "x", "y", (("mi", "mi"), ("dict", "dict"), ("r_xy", "n"))), ("r_", "y", "w", ())):
-        out = out.join(pick(p, *more), (F.col(a) == F.col(f"{p}a")) & (F.col(b) == F.col(f"{p}b")), "left").drop(f"{p}a", f"{p}b")
+    for p, a, b, pairs in (("l_", "v", "x", sides), ("m_", "x", "y", across), ("r_", "y", "w", sides)):
+        met = out.alias("g").join(pairs.alias("t"), (F.col(f"g.{a}") == F.col("t.x")) & (F.col(f"g.{b}") == F.col("t.y")), "left")
+        named = {"r_xy": "n"}
+        out = met.select("g.*", *(F.col(f"t.{c}").alias(p + named.get(c, c)) for c in pairs.columns[2:]))
     zero = {c: 0.0 for c in ("l_ratio", "l_var", "m_ratio", "m_var", "r_ratio", "r_var")}
     return out.fillna(zero)
 

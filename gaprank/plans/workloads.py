@@ -18,6 +18,9 @@ TRAIN = 900
 COST = 1000.0
 SETS, TEST_SETS = ("train", "A", "B", "C"), ("A", "B", "C")
 ALL = FEATURE_SETS["MI+DTS+F+D"]
+#: Stop lengths of the mixed granularities of retrieval: the stop length of 2 for words of 1.59 characters is one of 6 for
+#: words of 4.9 letters, as these tables have them; then twice and four times that.
+LEVELS = (6, 12, 24)
 #: Weights on raw features for queries that need a scorer but no training.
 FIXED = ranker.GapModel({"mi": 1.0, "dts": 0.0503217, "dict": 0.5, "freq": 0.0001})
 MI_ONLY = ranker.GapModel({"mi": 1.0})
@@ -229,7 +232,7 @@ def topics(data: Data) -> DataFrame:
     return items.select(F.col("item_id").alias("qid"), first.alias("clause"), whole.alias("whole"))
 
 
-def queries_of(data: Data, kind: str, levels=(2, 4, 6), model: ranker.GapModel | None = None) -> DataFrame:
+def queries_of(data: Data, kind: str, levels=LEVELS, model: ranker.GapModel | None = None) -> DataFrame:
     """qid, level, segments: 'gold' words, 'char' units, 'fmm' segments, or 'ranker' segments at several levels."""
     top = topics(data).filter("clause <> ''")
     named = top.select(F.col("qid").cast("string").alias("sent_id"), "clause")

@@ -23,4 +23,4 @@ def query(name: str, sql: str | None = None):
 
 
 def load() -> None:
-    from . import measures, method, relational, retrieval_queries  # noqa: F401
+    from . import measures, method, relational, retrieval_queries, surface  # noqa: F401

@@ -153,7 +153,7 @@ def test_solvers_agree_and_order_a_separable_toy(spark):
             g = random.randint(1, 3)
             rows.append((f"s{s}", ix, g * 2.0 + random.random() * 0.5, random.random(), g % 2, g * 10, g))
     df = spark.createDataFrame(rows, "sent_id string, ix int, mi double, dts double, dict int, freq long, grade int").cache()
-    for solver in ("svc", "local", "subgradient"):
+    for solver in ("svc", "local", "planes"):
         m = ranker.fit(df, ("mi", "dts"), solver=solver)
         assert metrics.rank_precision(ranker.score(df, m)).first().value == 1.0, solver
         assert ranker.GapModel.from_json(m.to_json()) == m

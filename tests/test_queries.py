@@ -1,10 +1,8 @@
-"""Every library query with SQL gives DuckDB's rows at the smallest scale; plans keep their shape."""
+"""Every library query with SQL gives DuckDB's rows at both small scales (CHECK_SCALES names others); plans keep their shape."""
 
-import math
 import os
 
 import duckdb
-import pandas as pd
 import pytest
 
 import __spark_entry__ as entry
@@ -12,31 +10,44 @@ from gaprank import queries as library
 
 library.load()
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-#: A part of the queries that covers every module; all of them run with CHECK_ALL=1.
-SOME = ("gaps", "bigram_counts", "feature_vectors", "dts_absent", "gold_grades", "cut_tree", "cut_tree_rowlocal", "segments_len2", "fmm", "bimm", "rank_precision", "overlap_ambiguity_fmm", "sd_scores", "retrieval_summary", "asof_events", "session_events", "stats_cube")
-NAMES = sorted(library.ORACLES) if os.environ.get("CHECK_ALL") else SOME
+NAMES = sorted(library.ORACLES)
+SCALES = os.environ.get("CHECK_SCALES", "sf0.001 sf0.01").split()
 
 
-@pytest.fixture(scope="module")
-def duck(sf):
+def views(sf: str) -> duckdb.DuckDBPyConnection:
     con = duckdb.connect()
     for t in TABLES:
         con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     return con
 
 
-def rows(df: pd.DataFrame) -> list:
-    def cell(v):
-        if v is None or v is pd.NaT or (isinstance(v, float) and math.isnan(v)):
-            return ""
-        return f"{v:.6f}" if isinstance(v, (int, float)) and not isinstance(v, bool) else str(v)
+@pytest.fixture(scope="module", params=SCALES)
+def scale(request):
+    return f"/root/testdata/{request.param}"
+
+
+@pytest.fixture(scope="module")
+def duck(scale):
+    return views(scale)
+
 
-    return sorted(tuple(cell(v) for v in r) for r in df[sorted(df.columns)].itertuples(index=False))
+def differing(duck, got, sql: str) -> tuple[int, int]:
+    """Rows (numbers at six digits, nulls alike) that only one side has, each as often as it has them more."""
+    want = duck.sql(sql)
+    assert sorted(got.column_names) == sorted(want.columns)
+    kinds = dict(zip(want.columns, map(str, want.types)))
+    number = ("INT", "DOUBLE", "FLOAT", "DECIMAL")
+    cell = lambda c: f'round("{c}"::DOUBLE, 6) + 0.0' if any(n in kinds[c] for n in number) and "[" not in kinds[c] else f'"{c}"::VARCHAR'
+    columns = ", ".join(f"coalesce(({cell(c)})::VARCHAR, '') AS \"{c}\"" for c in sorted(want.columns))
+    duck.register("got", got)
+    duck.sql(f"CREATE OR REPLACE TEMP TABLE a AS SELECT {columns} FROM got")
+    duck.sql(f"CREATE OR REPLACE TEMP TABLE b AS SELECT {columns} FROM ({sql})")
+    return tuple(duck.sql(f"SELECT count(*) FROM (SELECT * FROM {x} EXCEPT ALL SELECT * FROM {y})").fetchall()[0][0] for x, y in ("ab", "ba"))
 
 
 @pytest.mark.parametrize("name", NAMES)
-def test_query_equals_sql(spark, sf, duck, name):
-    assert rows(library.QUERIES[name](spark, sf).toPandas()) == rows(duck.sql(library.ORACLES[name]).df())
+def test_query_equals_sql(spark, scale, duck, name):
+    assert differing(duck, library.QUERIES[name](spark, scale).toArrow(), library.ORACLES[name]) == (0, 0)
 
 
 def test_entry(spark):
@@ -54,9 +65,18 @@ def test_scoring_plan_joins_by_broadcast_only(spark, sf):
 
     d = Data(spark, sf)
     p = plan(ranker.score(d.features(d.clauses), FIXED))
-    # the small pair table is built by one full outer join of counts and dictionary pairs; gaps are never shuffled
-    merged = [line for line in p.splitlines() if "SortMergeJoin" in line]
-    assert all("FullOuter" in line for line in merged) and "CartesianProduct" not in p and p.count("BroadcastHashJoin") >= 3
+    # the pair table is stored; gaps meet it by broadcasts only and are never shuffled
+    assert "SortMergeJoin" not in p.split("InMemoryRelation")[0] and "CartesianProduct" not in p and p.count("BroadcastHashJoin") >= 5
+
+
+def test_look_ups_beyond_the_limit_are_shuffled(spark, sf):
+    from gaprank.operators import features, text
+    from gaprank.plans.workloads import Data
+
+    d = Data(spark, sf)
+    gaps = text.gaps(text.sentences(d.set_c))
+    assert plan(features.looked_up(gaps, d.pairs)).count("BroadcastHashJoin") >= 3
+    assert plan(features.looked_up(gaps, d.pairs, 3 * features.sizing.bytes_of(d.pairs, ("x", "y")))).count("BroadcastHashJoin") >= 3
 
 
 def test_count_plan_reads_text_only(spark, sf):
