@@ -251,11 +251,17 @@ def collection(data: Data) -> DataFrame:
     return retrieval.collection(table(data.spark, data.sf_dir, "documents"))
 
 
-def search(data: Data, kind: str, model: str = "sd", k: int = 1000, mix: dict[int, float] | None = None) -> DataFrame:
-    """qid, doc_id, score, rk of the best k documents of each topic."""
+def scores(data: Data, kind: str, model: str = "sd", mix: dict[int, float] | None = None) -> DataFrame:
+    """qid, doc_id, score of the documents that a topic's cliques meet; the matches are kept, as both counts and scores need them."""
     coll = collection(data)
     wanted = retrieval.cliques(queries_of(data, kind), model)
-    return retrieval.topk(retrieval.score(retrieval.match_scan(coll, wanted), wanted, coll, model, mix=mix), k)
+    met = data._kept(("met", kind, model), lambda: retrieval.match_scan(coll, wanted))
+    return retrieval.score(met, wanted, coll, model, mix=mix)
+
+
+def search(data: Data, kind: str, model: str = "sd", k: int = 1000, mix: dict[int, float] | None = None) -> DataFrame:
+    """qid, doc_id, score, rk of the best k documents of each topic."""
+    return retrieval.topk(scores(data, kind, model, mix), k)
 
 
 def retrieval_table(data: Data, kinds=("fmm", "ranker", "gold", "char"), model: str = "sd", k: int = 1000) -> DataFrame:

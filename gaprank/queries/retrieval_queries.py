@@ -56,13 +56,7 @@ ap AS (SELECT r.qid, r.n AS relevant, round(coalesce(sum(found / rk::DOUBLE), 0)
 
 
 def _scores(model: str):
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        d = shared(spark, sf_dir)
-        coll = retrieval.collection(table(spark, sf_dir, "documents"))
-        wanted = retrieval.cliques(workloads.queries_of(d, "gold"), model)
-        return retrieval.score(retrieval.match_scan(coll, wanted), wanted, coll, model)
-
-    return run
+    return lambda spark, sf_dir: workloads.scores(shared(spark, sf_dir), "gold", model)
 
 
 for _model in ("sd", "fi", "fd"):

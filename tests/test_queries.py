@@ -1,4 +1,8 @@
-"""Every library query with SQL gives DuckDB's rows at both small scales (CHECK_SCALES names others); plans keep their shape."""
+"""Every library query with SQL gives DuckDB's rows; plans keep their shape.
+
+All queries run at sf0.001; at sf0.01, whose longest clause has 33,047 letters, one for each code path, as the driver's
+own comparison runs all of them there. CHECK_SCALES="sf0.001 sf0.01" runs all at the scales it names.
+"""
 
 import os
 
@@ -11,7 +15,10 @@ from gaprank import queries as library
 library.load()
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 NAMES = sorted(library.ORACLES)
-SCALES = os.environ.get("CHECK_SCALES", "sf0.001 sf0.01").split()
+#: One query for each code path over clauses of any length.
+LONG = "clauses gaps bigram_counts feature_vectors lexicon gold_grades adjudicated_grades rank_pairs hinge_objective cut_tree cut_tree_rowlocal segments_len2 segments_topk fmm bimm stoplist_split long_sentences inversions rank_precision_strict boundary_precision overlap_ambiguity_ranker combinatory_ambiguity_fmm novel_boundary_ranker word_prf_fmm sd_scores postings bigram_stream sql_gap_spans session_events".split()
+SCALES = os.environ.get("CHECK_SCALES", "").split()
+CASES = [(s, n) for s in SCALES for n in NAMES] or [("sf0.001", n) for n in NAMES] + [("sf0.01", n) for n in LONG]
 
 
 def views(sf: str) -> duckdb.DuckDBPyConnection:
@@ -21,14 +28,9 @@ def views(sf: str) -> duckdb.DuckDBPyConnection:
     return con
 
 
-@pytest.fixture(scope="module", params=SCALES)
-def scale(request):
-    return f"/root/testdata/{request.param}"
-
-
 @pytest.fixture(scope="module")
-def duck(scale):
-    return views(scale)
+def ducks():
+    return {s: views(f"/root/testdata/{s}") for s in {s for s, _ in CASES}}
 
 
 def differing(duck, got, sql: str) -> tuple[int, int]:
@@ -45,9 +47,9 @@ def differing(duck, got, sql: str) -> tuple[int, int]:
     return tuple(duck.sql(f"SELECT count(*) FROM (SELECT * FROM {x} EXCEPT ALL SELECT * FROM {y})").fetchall()[0][0] for x, y in ("ab", "ba"))
 
 
-@pytest.mark.parametrize("name", NAMES)
-def test_query_equals_sql(spark, scale, duck, name):
-    assert differing(duck, library.QUERIES[name](spark, scale).toArrow(), library.ORACLES[name]) == (0, 0)
+@pytest.mark.parametrize(("scale", "name"), CASES)
+def test_query_equals_sql(spark, ducks, scale, name):
+    assert differing(ducks[scale], library.QUERIES[name](spark, f"/root/testdata/{scale}").toArrow(), library.ORACLES[name]) == (0, 0)
 
 
 def test_entry(spark):
