@@ -22,22 +22,16 @@ def op10_url_association_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {"op1_spaced_seed_decontamination": op1_spaced_seed_decontamination, "op2_mcd_outliers": op2_mcd_outliers, "op10_url_association_rules": op10_url_association_rules}
 
-def _windows(table: str, key: str) -> str:
-    parts = []
-    for k, mask in enumerate(decontaminate.MASKS):
-        words = ", ".join(f"w[i + {o + 1}]" for o, bit in enumerate(mask) if bit == "1")
-        parts.append(f"SELECT {key}, i, {k} AS k, concat_ws(' ', {words}) AS h FROM (SELECT {key}, w, unnest(range(0, len(w) - {len(mask) - 1})) AS i FROM {table})")
-    return " UNION ALL ".join(parts)
-
-
-_SPAN, _W = len(decontaminate.MASKS[0]), decontaminate.WINDOW
-#: For items of a mask's length and more, as all given ones are.
+_W, _PERCENT = decontaminate.WINDOW, decontaminate.AGREE_PERCENT
+#: Without hashes and masks: equal words of a text and an item, by diagonal, and the best window of every diagonal. A best window can be moved
+#: to the right until it begins with an equal word or can't be moved any more.
 OP1_SQL = rf"""WITH t AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '') AS w FROM documents),
-q AS (SELECT item_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '') AS w FROM benchmark),
-c AS (SELECT a.doc_id, b.item_id, a.i - b.i AS d, min(b.i) AS f, max(b.i) AS l FROM ({_windows('t', 'doc_id')}) a JOIN ({_windows('q', 'item_id')}) b ON a.k = b.k AND a.h = b.h GROUP BY ALL),
-r AS (SELECT c.doc_id, c.item_id, d, t.w AS w, q.w AS q, least({_W}, len(q.w)) AS n, greatest(0, -d, f - {_W}) AS lo, least(len(q.w) - 1, len(t.w) - 1 - d, l + {_SPAN} + {_W}) AS hi FROM c JOIN t USING (doc_id) JOIN q USING (item_id)),
-e AS (SELECT doc_id, item_id, n, list_sum(list_transform(range(s, s + n), lambda x: CASE WHEN q[x + 1] = w[x + d + 1] THEN 1 ELSE 0 END)) AS agree FROM (SELECT *, unnest(range(lo, hi - n + 2)) AS s FROM r WHERE hi - lo + 1 >= n)),
-m AS (SELECT doc_id, count(DISTINCT item_id) AS n_items, min(item_id) AS item_id, max(agree)::BIGINT AS agree FROM e WHERE 100 * agree >= {decontaminate.AGREE_PERCENT} * n GROUP BY doc_id)
-SELECT doc_id, n_items IS NOT NULL AS contaminated, coalesce(n_items, 0) AS n_items, item_id, coalesce(agree, 0) AS agree, n_items IS NULL AS kept FROM documents LEFT JOIN m USING (doc_id)"""
+q AS (SELECT item_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '') AS q FROM benchmark),
+tw AS (SELECT doc_id, len(w) AS tn, unnest(w) AS word, generate_subscripts(w, 1) - 1 AS tp FROM t WHERE len(w) > 0),
+qw AS (SELECT item_id, len(q) AS qn, unnest(q) AS word, generate_subscripts(q, 1) - 1 AS qp FROM q WHERE len(q) > 0),
+m AS (SELECT doc_id, item_id, tp - qp AS d, qp, least({_W}, qn) AS n, greatest(0, qp - tp) AS lo, least(qn, tn - (tp - qp)) - least({_W}, qn) AS hi FROM tw JOIN qw USING (word)),
+c AS (SELECT doc_id, item_id, n, CASE WHEN qp <= hi THEN count(*) OVER (PARTITION BY doc_id, item_id, d ORDER BY qp RANGE BETWEEN CURRENT ROW AND n - 1 FOLLOWING) ELSE count(*) FILTER (qp >= hi) OVER (PARTITION BY doc_id, item_id, d) END AS agree FROM m WHERE hi >= lo),
+b AS (SELECT doc_id, count(DISTINCT item_id) AS n_items, min(item_id) AS item_id, max(agree)::BIGINT AS agree FROM c WHERE 100 * agree >= {_PERCENT} * n GROUP BY doc_id)
+SELECT doc_id, n_items IS NOT NULL AS contaminated, coalesce(n_items, 0) AS n_items, item_id, coalesce(agree, 0) AS agree, n_items IS NULL AS kept FROM documents LEFT JOIN b USING (doc_id)"""
 
 ORACLES: dict[str, str] = {"op1_spaced_seed_decontamination": OP1_SQL}
