@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from .common import stored
 
@@ -31,7 +32,7 @@ MARGIN = 5.0
 CACHE_WORDS = 400_000
 #: Rows, and shingles, of a group that one task compares with as many others.
 BLOCK, BLOCK_SHINGLES = 1_024, 500_000
-#: Members beyond which a bucket is parted by a second band, where that makes less work.
+#: Members beyond which a bucket is parted by rare shingles, where that makes less work; results don't depend on it.
 HOT = 8 * BLOCK
 #: Ids that may be broadcast instead of shuffling the texts (8 bytes each).
 BROADCAST_IDS = 400_000
@@ -224,7 +225,7 @@ def near_duplicates(
 
     pairs = met.filter("key > lead").select(F.col("key").alias("a"), F.col("lead").alias("b")).distinct()
     known = stored(components(_confirmed(_sifted(pairs, reps, most, percent), sets, percent)), "components")
-    mixed = _parted(_mixed(met, known), reps).join(reps.select("key", "sketch"), "key")
+    mixed = _parted(_mixed(met, known), sets, percent).join(reps.select("key", "sketch"), "key")
     likely = stored(_blocks(mixed, "bucket", F.count("*") / BLOCK).mapInArrow(_likely(most), "u long, v long"), "likely")
     clusters = components(likely).toDF("key", "cluster")
     full = clusters.join(reps.select("key", "sketch", "n_shingles"), "key").join(known.toDF("key", "component"), "key", "left").join(sets, "key")
@@ -246,21 +247,25 @@ def _mixed(met: DataFrame, known: DataFrame) -> DataFrame:
     return stored(tagged.join(odd, "bucket", "left_semi"), "mixed")
 
 
-def _parted(mixed: DataFrame, reps: DataFrame) -> DataFrame:
-    """mixed, with each bucket of more than HOT members parted by the other bands of its members, if their pairs then are
-    less than half as many. Of 24 bands, pairs at 0.85 share a second one but for one pair in two million; buckets where that
-    doesn't pay stay whole."""
+def _parted(mixed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """mixed, with each bucket of more than HOT members parted by shingles, if its pairs then are less than half as many. No
+    link is lost: sets that reach the threshold share one of the n - ceil(percent * n / 100) + 1 shingles of each that
+    fewest members of the bucket hold, so parts and whole buckets give the same components."""
     sizes = stored(mixed.groupBy("bucket").agg(F.count("*").alias("s")).filter(F.col("s") > HOT), "hot")
     if sizes.isEmpty():
         return mixed
-    hot = mixed.join(sizes.select("bucket"), "bucket", "left_semi").join(reps.select("key", F.explode("bands").alias("other")), "key").filter("other <> bucket")
-    hot = stored(hot.select("bucket", F.xxhash64("bucket", "other").alias("part"), "key", "component"), "by-two-bands")
-    parts = stored(hot.groupBy("bucket", "part").agg(F.count("*").alias("n"), F.min("component").alias("p"), F.max("component").alias("q")).filter("p < q").select("bucket", "part", "n"), "parts")
+    hot = mixed.join(F.broadcast(sizes.select("bucket")), "bucket", "left_semi").join(sets, "key")
+    held = stored(hot.select("bucket", "key", "component", F.size("set").cast("long").alias("size"), F.explode("set").alias("shingle")), "hot-shingles")
+    common = held.groupBy("bucket", "shingle").agg(F.count("*").alias("holders")).filter("holders > 1")
+    first = F.row_number().over(W.partitionBy("bucket", "key").orderBy(F.coalesce("holders", F.lit(1)), "shingle"))
+    prefix = held.join(common, ["bucket", "shingle"], "left").withColumn("at", first).filter(F.col("at") <= F.col("size") - F.expr(f"({percent} * size + 99) div 100") + 1)
+    split = stored(prefix.select("bucket", F.xxhash64("bucket", "shingle").alias("part"), "key", "component").distinct(), "by-shingles")
+    parts = stored(split.groupBy("bucket", "part").agg(F.count("*").alias("n"), F.min("component").alias("p"), F.max("component").alias("q")).filter("p < q").select("bucket", "part", "n"), "parts")
     work = parts.groupBy("bucket").agg(F.sum(F.col("n").cast("double") * F.col("n")).alias("w"))
     paid = stored(sizes.join(work, "bucket", "left").filter(2 * F.coalesce("w", F.lit(0.0)) < F.col("s").cast("double") * F.col("s")).select("bucket"), "paid")
     whole = mixed.join(paid, "bucket", "left_anti")
-    split = hot.join(paid, "bucket", "left_semi").join(parts, ["bucket", "part"], "left_semi")
-    return whole.select("bucket", "key", "component").unionByName(split.select(F.col("part").alias("bucket"), "key", "component"))
+    chosen = split.join(paid, "bucket", "left_semi").join(parts, ["bucket", "part"], "left_semi")
+    return whole.select("bucket", "key", "component").unionByName(chosen.select(F.col("part").alias("bucket"), "key", "component"))
 
 
 def _blocks(rows: DataFrame, group: str, size: Column) -> DataFrame:
