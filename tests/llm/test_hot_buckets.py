@@ -3,6 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from gaprank.llm import minhash_dedup
 from gaprank.llm.minhash_dedup import near_duplicates
 
@@ -54,3 +55,10 @@ def test_near_duplicates_do_not_depend_on_hot(spark, monkeypatch, shingle, perce
     want = sorted(map(tuple, near_duplicates(rows(spark), shingle, percent, bands, 4).collect()))
     monkeypatch.setattr(minhash_dedup, "HOT", 2)
     assert sorted(map(tuple, near_duplicates(rows(spark), shingle, percent, bands, 4).collect())) == want
+
+
+def test_pipeline_stage_does_not_depend_on_hot(spark, monkeypatch, sf):
+    docs = rows(spark)
+    want = sorted(map(tuple, corpus_pipeline.near_duplicates(spark, docs, sf).collect()))
+    monkeypatch.setattr(minhash_dedup, "HOT", 2)
+    assert sorted(map(tuple, corpus_pipeline.near_duplicates(spark, docs, sf).collect())) == want
