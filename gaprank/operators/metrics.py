@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -23,6 +25,10 @@ def inversions(graded: DataFrame) -> DataFrame:
     cols = graded.select("sent_id", "grade", "ias", *(F.sum(is_(g)).over(w).alias(f"{n}{g}") for g in (1, 2) for n, w in (("all", s), ("upto", upto), ("peer", peers))))
     lower = lambda n: F.when(F.col("grade") == 3, F.col(f"{n}1") + F.col(f"{n}2")).when(F.col("grade") == 2, F.col(f"{n}1")).otherwise(F.lit(0))
     per = cols.groupBy("sent_id").agg(F.sum(lower("all") - lower("upto")).alias("inversions"), F.sum(lower("peer")).alias("tied"), F.sum(lower("all")).alias("comparable"))
+    return with_tau(per)
+
+
+def with_tau(per: DataFrame) -> DataFrame:
     tau = F.when(F.col("comparable") > 0, F.round(1 - (2 * F.col("inversions") + F.col("tied")) / F.col("comparable"), 6))
     return per.withColumn("tau", tau)
 
@@ -36,8 +42,13 @@ def rank_precision(graded: DataFrame, by: list[str] = (), ties: str = "strict")
     per = inversions(graded)
     if keys:
         per = per.join(graded.select("sent_id", *keys).distinct(), "sent_id")
+    return precision(per, keys, ties)
+
+
+def precision(per: DataFrame, by: list[str] = (), ties: str = "strict") -> DataFrame:
+    """rank_precision from the counts of sentences, as inversions gives them."""
     cost = {"strict": 0.0, "half": 0.5, "pessimistic": 1.0}[ties]
-    out = per.groupBy(*keys).agg(F.sum("inversions").alias("inversions"), F.sum("comparable").alias("comparable"), F.sum("tied").alias("tied_pairs"))
+    out = per.groupBy(*by).agg(F.sum("inversions").alias("inversions"), F.sum("comparable").alias("comparable"), F.sum("tied").alias("tied_pairs"))
     return out.withColumn("value", F.when(F.col("comparable") > 0, F.round(1 - (F.col("inversions") + cost * F.col("tied_pairs")) / F.col("comparable"), 6)))
 
 
@@ -45,8 +56,17 @@ def boundary_precision(spans: DataFrame, gold: DataFrame, stops: list[int], by:
     """stop, cuts, right_strict (grade 1), right_lenient (grade 1 or 2), strict, lenient for each stop length; `by` names
     columns of gold to part the counts by."""
     at = spans.select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.ix", "s.span_len").join(gold.select("sent_id", "ix", "grade", *by), ["sent_id", "ix"])
-    cut = at.select(*by, "grade", F.explode(F.filter(F.array(*map(F.lit, stops)), lambda x: x < F.col("span_len"))).alias("stop"))
-    out = cut.groupBy(*by, "stop").agg(F.count("*").alias("cuts"), F.count_if(F.col("grade") == 1).alias("right_strict"), F.count_if(F.col("grade") <= 2).alias("right_lenient"))
+    return boundaries(at, stops, by)
+
+
+def boundaries(at: DataFrame, stops: list[int], by: list[str] = ()) -> DataFrame:
+    """boundary_precision from gaps with span_len and grade. Gaps are counted before stop lengths are told apart: nodes longer than
+    all of them count alike."""
+    size = F.least("span_len", F.lit(max(stops, default=0) + 1)).alias("span_len")
+    counted = at.groupBy(*by, "grade", size).agg(F.count("*").alias("n"))
+    cut = counted.select(*by, "grade", "n", F.explode(F.filter(F.array(*map(F.lit, stops)), lambda x: x < F.col("span_len"))).alias("stop"))
+    of = lambda keep: F.sum(F.when(keep, F.col("n")).otherwise(F.lit(0)))
+    out = cut.groupBy(*by, "stop").agg(F.sum("n").alias("cuts"), of(F.col("grade") == 1).alias("right_strict"), of(F.col("grade") <= 2).alias("right_lenient"))
     return out.select("*", F.round(F.col("right_strict") / F.col("cuts"), 6).alias("strict"), F.round(F.col("right_lenient") / F.col("cuts"), 6).alias("lenient"))
 
 
@@ -124,6 +144,13 @@ def agreement(annotations: DataFrame) -> DataFrame:
     return sent.agg(F.count("*").alias("sentences"), F.count_if("same").alias("agreed")).withColumn("rate", F.round(F.col("agreed") / F.col("sentences"), 6))
 
 
+def agreement_of(rows: DataFrame, names: list[str]) -> DataFrame:
+    """agreement from rows of sentences with an array of grades for each assessor."""
+    same = [F.col(names[0]) == F.col(n) for n in names[1:]]
+    sent = rows.filter(F.size(names[0]) > 0).select(reduce(lambda a, b: a & b, same).alias("same"))
+    return sent.agg(F.count("*").alias("sentences"), F.count_if("same").alias("agreed")).withColumn("rate", F.round(F.col("agreed") / F.col("sentences"), 6))
+
+
 def average_precision(run: DataFrame, qrels: DataFrame) -> DataFrame:
     """qid, relevant, ap, r_precision of topics with a relevant document. run: qid, doc_id, rk; qrels: qid, doc_id."""
     total = qrels.groupBy("qid").agg(F.count("*").alias("relevant"))

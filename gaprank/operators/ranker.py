@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -101,6 +102,29 @@ def hinge(graded: DataFrame, weights: dict[str, float], use: tuple[str, ...] = N
     return {"pairs": int(row["p"] or 0), "objective": 0.5 * float(w_vec @ w_vec) + C * float(row["loss"] or 0) / p, "gradient": {n: float(weights[n] + C * (row[n] or 0) / p) for n in use}}
 
 
+def hinge_of(rows: DataFrame, weights: dict[str, float], use: tuple[str, ...] = NAMES, C: float = 1.0) -> dict:
+    """hinge of sentences from rows of sent_id and arrays of features and grades: sums of each batch leave a task, no gap does."""
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for b in batches:
+            lens = b.column("grade").value_lengths().to_numpy(zero_copy_only=False).astype(int)
+            grade = b.column("grade").flatten().to_numpy(zero_copy_only=False).astype(int)
+            if not len(grade):
+                continue
+            sent = np.repeat(np.arange(len(lens)), lens)
+            of = lambda g: np.bincount(sent[grade == g], minlength=len(lens))
+            p = int((of(3) * (of(1) + of(2)) + of(2) * of(1)).sum())
+            x = {f: b.column(f).flatten().to_numpy(zero_copy_only=False).astype(float) for f in use}
+            loss, slope = Tagged(sent, grade, x).risk(np.stack([x[f] for f in use], 1))(np.array([float(weights[f]) for f in use]))
+            yield pa.RecordBatch.from_arrays([pa.array([p], pa.int64()), *(pa.array([float(v) * p]) for v in (loss, *slope))], names=["p", "loss", *use])
+
+    row = rows.select(*use, "grade").mapInArrow(run, ", ".join(["p long", "loss double", *(f"{f} double" for f in use)])).agg(*(F.sum(c).alias(c) for c in ("p", "loss", *use))).first()
+    p = max(1, row["p"] or 0)
+    return {"pairs": int(row["p"] or 0), "objective": 0.5 * sum(float(weights[n]) ** 2 for n in use) + C * (row["loss"] or 0) / p, "gradient": {n: float(weights[n] + C * (row[n] or 0) / p) for n in use}}
+
+
 #: Ranges of strength among which the running sums of scope 'all' are dealt.
 RANGES = 64
 

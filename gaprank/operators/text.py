@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Marks of the sentence ends.
 BEGIN, END = "^", "$"
+#: Letters of a slice of sentences that a worker takes at once; a longer sentence is a slice of its own.
+SLICE = 1 << 20
 BREAKS = r"[.!?,;:\n|]+"
 #: Possessive, so that a clause of any length is matched by a loop and not by recursion.
 CLAUSE = r"^\p{L}++(?: \p{L}++)++$"
@@ -67,3 +71,23 @@ def gap_structs(units: Column, n: Column) -> Column:
 def gaps(sents: DataFrame) -> DataFrame:
     """One row per gap (sent_id, ix, v, x, y, w); a sentence of n units has n - 1. No window, no shuffle."""
     return sents.select("sent_id", F.explode(gap_structs(F.col("units"), F.col("n"))).alias("g")).select("sent_id", "g.*")
+
+
+def slices(lens, most: int = SLICE) -> Iterator[tuple[int, int]]:
+    """Ranges of sentences of `most` letters together, or of one sentence."""
+    lo, size = 0, 0
+    for i, n in enumerate(lens):
+        if i > lo and size + n > most:
+            yield lo, i
+            lo, size = i, 0
+        size += n
+    if lo < len(lens):
+        yield lo, len(lens)
+
+
+def lists(values, lens):
+    """An Arrow array of lists of the given lengths, one after the other."""
+    import numpy as np
+    import pyarrow as pa
+
+    return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lens))).astype(np.int32)), values)

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators import baselines, features, gold, lexicon, metrics, ranker, retrieval, segment, stats, text, tree
 from ..sources.tables import table, titles
+from . import rowlocal
 
 #: Feature sets of the ablation, in its order.
 FEATURE_SETS = {"MI": ("mi",), "DTS": ("dts",), "F": ("freq",), "MI+DTS": ("mi", "dts"), "MI+DTS+F": ("mi", "dts", "freq"), "MI+DTS+D": ("mi", "dts", "dict"), "MI+DTS+F+D": ("mi", "dts", "dict", "freq")}
@@ -110,13 +111,59 @@ class Data:
         return features.assemble(text.gaps(text.sentences(clauses)), self.pairs, self.unigrams, self.bigrams, boundary)
 
     def graded(self, clauses: DataFrame) -> DataFrame:
-        return self.features(clauses).join(gold.grades(clauses, self.words), ["sent_id", "ix"])
+        rows = self.lines(clauses, features.NAMES, common={"grade": 5})
+        if rows is None:
+            return self.features(clauses).join(gold.grades(clauses, self.words), ["sent_id", "ix"])
+        at = rows.select("sent_id", F.posexplode(F.arrays_zip(*features.NAMES, "grade")).alias("ix", "g"))
+        return at.select("sent_id", (F.col("ix") + 1).alias("ix"), *(F.col("g")[f].alias(f) for f in features.NAMES), F.col("g")["grade"].cast("int").alias("grade"))
+
+    def lines(self, clauses: DataFrame, want: tuple[str, ...] = (), model: ranker.GapModel | None = None, common: dict | None = None, cuts: dict | None = None) -> DataFrame | None:
+        """rowlocal.lines of clauses: features, strengths, grades, nodes and segments of a sentence in its own row. None where a table
+        is too large to be sent to every worker, or nothing was counted; the same rows then come from joins."""
+        scorer = rowlocal.scorer_of(self.pairs, self.unigrams, self.bigrams, "sentinel", None)
+        words = gold.known_words(self.words, min(common.values())) if common and scorer else None
+        if scorer is None or common and words is None:
+            return None
+        return rowlocal.lines(clauses, want, scorer, model, words, common, cuts)
+
+    def inverted(self, clauses: DataFrame, model: ranker.GapModel = FIXED) -> DataFrame:
+        """metrics.inversions of clauses scored by a model."""
+        rows = self.lines(clauses, ("inversions", "tied", "comparable"), model, {"grade": 5})
+        if rows is None:
+            return metrics.inversions(ranker.score(self.graded(clauses), model))
+        return metrics.with_tau(rows.filter(F.size("grade") > 0).select("sent_id", "inversions", "tied", "comparable"))
+
+    def cut(self, clauses: DataFrame, cuts: dict[str, tuple[str, int]], model: ranker.GapModel = FIXED) -> DataFrame:
+        """sent_id and arrays of segments by name; cuts: the stop length ('span_len', n) or levels ('depth', n) of each."""
+        rows = self.lines(clauses, (), model, cuts=cuts)
+        if rows is not None:
+            return rows
+        spans, out = self.spans(clauses, model), None
+        for name, (by, n) in cuts.items():
+            one = (segment.by_length(spans, n) if by == "span_len" else segment.by_depth(spans, n)).select("sent_id", F.col("segments").alias(name))
+            out = one if out is None else out.join(one, "sent_id")
+        return out
 
     def collected(self, clauses: DataFrame, model: ranker.GapModel = FIXED) -> DataFrame:
         return tree.collect(ranker.score(self.features(clauses), model), text.sentences(clauses))
 
     def spans(self, clauses: DataFrame, model: ranker.GapModel = FIXED, how: str = "arrow") -> DataFrame:
-        return tree.spans(self.collected(clauses, model), how)
+        if how == "expressions":
+            return tree.spans(self.collected(clauses, model), how)
+        return rowlocal.spans(text.sentences(clauses), self.pairs, self.unigrams, self.bigrams, model)
+
+    def nodes(self, clauses: DataFrame, model: ranker.GapModel = FIXED) -> DataFrame:
+        """sent_id, spans of clauses."""
+        rows = self.lines(clauses, ("spans",), model)
+        return self.spans(clauses, model).select("sent_id", "spans") if rows is None else rows
+
+    def bounded(self, clauses: DataFrame, model: ranker.GapModel = FIXED) -> DataFrame:
+        """sent_id, span_len, grade of the gaps of clauses."""
+        rows = self.lines(clauses, ("span_len",), model, {"grade": 5})
+        if rows is None:
+            at = self.spans(clauses, model).select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.ix", "s.span_len")
+            return at.join(gold.grades(clauses, self.words), ["sent_id", "ix"]).select("sent_id", "span_len", "grade")
+        return rows.select("sent_id", F.explode(F.arrays_zip("span_len", "grade")).alias("g")).select("sent_id", F.col("g")["span_len"].alias("span_len"), F.col("g")["grade"].cast("int").alias("grade"))
 
     def tagged(self, n: int = TRAIN) -> ranker.Tagged:
         """The tagged training sentences, in the driver's memory (a bound of the fit, see ranker.LOCAL_GAPS)."""
@@ -187,14 +234,13 @@ def size_sweep(data: Data, sizes=tuple(range(100, 1000, 100)), sets=SETS, use=FE
 def stop_lengths(data: Data, model: ranker.GapModel | None = None, sets=TEST_SETS, stops=tuple(range(2, 13))) -> DataFrame:
     """set, stop, cuts, right_strict, right_lenient, strict, lenient: boundary precision of the trained ranker by stop length."""
     clauses = data.tests(sets)
-    spans = data.spans(clauses, model or data.trained())
-    return metrics.boundary_precision(spans, gold.grades(clauses, data.words).withColumn("set", set_of()), list(stops), ["set"])
+    return metrics.boundaries(data.bounded(clauses, model or data.trained()).withColumn("set", set_of()), list(stops), ["set"])
 
 
 def segmented(data: Data, clauses: DataFrame, method: str, model: ranker.GapModel | None = None, stop: int = 2) -> DataFrame:
     """sent_id, segments by 'ranker', a matching baseline, 'lattice' or 'tagger'."""
     if method == "ranker":
-        return segment.by_length(data.spans(clauses, model or data.trained()), stop).select("sent_id", "segments")
+        return data.cut(clauses, {"segments": ("span_len", stop)}, model or data.trained())
     if method == "tagger":
         return baselines.tagger(text.sentences(clauses), data.statistics)
     return baselines.segment(text.sentences(clauses), data.matching, method)

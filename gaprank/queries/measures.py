@@ -6,9 +6,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import metrics, ranker, text
-from ..operators import baselines, gold, segment
+from ..operators import baselines
 from ..plans import workloads
-from ..plans.workloads import FIXED, Data, shared
+from ..plans.workloads import Data, shared
 from . import base, query
 from .base import with_
 
@@ -17,18 +17,16 @@ _GRADED = ",\n".join([base.scored("test"), base.grades_cte("test"), "tg AS (SELE
 _INV = "inv AS (SELECT a.sent_id, count(*) FILTER (a.ias < b.ias) AS inversions, count(*) FILTER (a.ias = b.ias) AS tied, count(*) AS comparable FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade GROUP BY a.sent_id)"
 
 
-def graded(d: Data) -> DataFrame:
-    return ranker.score(d.graded(d.sample("A")), FIXED)
-
-
 @query("inversions", with_(_GRADED + ",\n" + _INV, "SELECT s.sent_id, coalesce(inversions, 0) AS inversions, coalesce(tied, 0) AS tied, coalesce(comparable, 0) AS comparable, CASE WHEN comparable > 0 THEN round(1 - (2 * inversions + tied) / comparable::DOUBLE, 6) END AS tau FROM (SELECT DISTINCT sent_id FROM tg) s LEFT JOIN inv USING (sent_id)"))
 def inversions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.inversions(graded(shared(spark, sf_dir)))
+    d = shared(spark, sf_dir)
+    return d.inverted(d.sample("A"))
 
 
 @query("rank_precision", with_(_GRADED + ",\n" + _INV, "SELECT sum(inversions)::BIGINT AS inversions, sum(comparable)::BIGINT AS comparable, sum(tied)::BIGINT AS tied_pairs, round(1 - (sum(inversions) + 0.5 * sum(tied)) / sum(comparable), 6) AS value FROM inv"))
 def rank_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.rank_precision(graded(shared(spark, sf_dir)), ties="half")
+    d = shared(spark, sf_dir)
+    return metrics.precision(d.inverted(d.sample("A")), ties="half")
 
 
 @query(
@@ -41,8 +39,7 @@ def rank_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
 )
 def boundary_precision(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    test = d.sample("A")
-    return metrics.boundary_precision(d.spans(test), gold.grades(test, d.words), STOPS)
+    return metrics.boundaries(d.bounded(d.sample("A")), STOPS)
 
 
 _SEG = ",\n".join([base.scored("test"), base.TREE, base.segments_cte("span_len > 2", "test"), base.spans_cte("seg", "pred"), base.spans_cte("(SELECT sent_id, replace(clause, ' ', '/') AS segments FROM test)", "gold")])
@@ -56,7 +53,7 @@ _NOVEL = "SELECT words, found, CASE WHEN words > 0 THEN round(found / words::DOU
 def predicted(d: Data, method: str) -> DataFrame:
     test = d.sample("A")
     if method == "ranker":
-        return segment.by_length(d.spans(test), 2).select("sent_id", "segments")
+        return d.cut(test, {"segments": ("span_len", 2)})
     return baselines.segment(text.sentences(test), d.matching, method)
 
 
@@ -80,7 +77,7 @@ def _single(feature: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         d = shared(spark, sf_dir)
         one = ranker.GapModel({feature: 1.0})
-        return metrics.rank_precision(ranker.score(d.graded(d.sample("A")), one), ties="strict")
+        return metrics.precision(d.inverted(d.sample("A"), one), ties="strict")
 
     return run
 
@@ -94,7 +91,8 @@ for _f in ("mi", "dts", "freq", "dict"):
 @query("rank_precision_strict", with_(_GRADED + ",\n" + _INV, _STRICT))
 def rank_precision_strict(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Equation 7 as it stands: tied pairs aren't discordant."""
-    return metrics.rank_precision(graded(shared(spark, sf_dir)), ties="strict")
+    d = shared(spark, sf_dir)
+    return metrics.precision(d.inverted(d.sample("A")), ties="strict")
 
 
 @query("rank_precision_by_set")

@@ -123,13 +123,14 @@ _ASSESSED = ",\n".join([base.COUNTS, *(base.grades_cte("train", c, f"g_{a}") for
 @query("adjudicated_grades", with_(_ASSESSED, "SELECT sent_id, ix, median(grade)::INTEGER AS grade FROM said GROUP BY sent_id, ix"))
 def adjudicated_grades(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return gold.adjudicate(gold.assess(d.parts["training"], d.words))
+    return gold.adjudicated(d.parts["training"], d.words)
 
 
 @query("annotator_agreement", with_(_ASSESSED, "SELECT count(*) AS sentences, count(*) FILTER (same) AS agreed, round(count(*) FILTER (same) / count(*)::DOUBLE, 6) AS rate FROM (SELECT sent_id, bool_and(same) AS same FROM (SELECT sent_id, ix, min(grade) = max(grade) AS same FROM said GROUP BY sent_id, ix) GROUP BY sent_id)"))
 def annotator_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return metrics.agreement(gold.assess(d.parts["training"], d.words))
+    rows = gold.grade_rows(d.parts["training"], d.words, gold.ASSESSORS)
+    return metrics.agreement_of(rows, list(gold.ASSESSORS)) if rows is not None else metrics.agreement(gold.assess(d.parts["training"], d.words))
 
 
 _TRAIN = ",\n".join([base.COUNTS, base.gaps_cte("train"), base.features_cte(), base.grades_cte("train"), "tg AS (SELECT * FROM feat JOIN grade USING (sent_id, ix))"])
@@ -150,7 +151,9 @@ def rank_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("hinge_objective", with_(_TRAIN, "SELECT count(*) AS pairs, round(0.5 * 0.5 + avg(greatest(0, 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)))), 6) AS objective, round(0.5 - avg(CASE WHEN 1 - (0.5 * (a.mi - b.mi) + 0.5 * (a.dict - b.dict)) > 0 THEN a.mi - b.mi ELSE 0 END), 5) AS g_mi FROM tg a JOIN tg b ON a.sent_id = b.sent_id AND a.grade > b.grade"))
 def hinge_objective(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    h = ranker.hinge(d.graded(d.parts["training"]), {"mi": 0.5, "dict": 0.5}, ("mi", "dict"))
+    weights, use = {"mi": 0.5, "dict": 0.5}, ("mi", "dict")
+    rows = d.lines(d.parts["training"], use, common={"grade": 5})
+    h = ranker.hinge_of(rows, weights, use) if rows is not None else ranker.hinge(d.graded(d.parts["training"]), weights, use)
     return spark.createDataFrame([(h["pairs"], round(h["objective"], 6), round(h["gradient"]["mi"], 5))], "pairs long, objective double, g_mi double")
 
 
@@ -186,13 +189,13 @@ _TREE = base.scored("clause") + ",\n" + base.TREE
 @query("cut_tree", with_(_TREE, "SELECT * FROM tree", True))
 def cut_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return d.spans(d.clauses).select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.*")
+    return d.nodes(d.clauses).select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.*")
 
 
 @query("cut_tree_arrow", with_(_TREE, "SELECT * FROM tree", True))
 def cut_tree_arrow(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return d.spans(d.clauses, how="arrow").select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.*")
+    return d.nodes(d.clauses).select("sent_id", F.explode("spans").alias("s")).select("sent_id", "s.*")
 
 
 @query("cut_tree_rowlocal", with_(_TREE, "SELECT * FROM tree", True))
@@ -205,7 +208,7 @@ def cut_tree_rowlocal(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _by_length(stop: int):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         d = shared(spark, sf_dir)
-        return joined(segment.by_length(d.spans(d.clauses), stop))
+        return joined(d.cut(d.clauses, {"segments": ("span_len", stop)}))
 
     return run
 
@@ -217,7 +220,7 @@ for _stop in (2, 3, 4, 6):
 @query("segments_depth", with_(_TREE + ",\n" + base.segments_cte("depth < 2", "clause"), "SELECT * FROM seg", True))
 def segments_depth(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return joined(segment.by_depth(d.spans(d.clauses), 2))
+    return joined(d.cut(d.clauses, {"segments": ("depth", 2)}))
 
 
 _RANKED = base.scored("clause") + ",\ntree AS (SELECT sent_id, ix, ias, row_number() OVER (PARTITION BY sent_id ORDER BY ias, ix) AS r FROM scored),\n"
@@ -240,7 +243,9 @@ def segments_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("granularity_levels", with_(",\n".join([_TREE, *(base.segments_cte(f"span_len > {s}", "clause", f"seg{s}") for s in (2, 4, 8))]), " UNION ALL ".join(f"SELECT sent_id, {s} AS level, segments FROM seg{s}" for s in (2, 4, 8)), True))
 def granularity_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return segment.levels(d.spans(d.clauses), [2, 4, 8]).select("sent_id", F.explode("levels").alias("level", "s")).select("sent_id", "level", F.array_join("s", "/").alias("segments"))
+    levels = d.cut(d.clauses, {f"level{n}": ("span_len", n) for n in (2, 4, 8)})
+    by = F.create_map(*(x for n in (2, 4, 8) for x in (F.lit(n), F.col(f"level{n}"))))
+    return levels.select("sent_id", F.explode(by).alias("level", "s")).select("sent_id", "level", F.array_join("s", "/").alias("segments"))
 
 
 @query(
@@ -254,7 +259,7 @@ def stoplist_split(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("novel_words", with_(_TREE + ",\n" + base.segments_cte("span_len > 6", "clause"), "SELECT term, count(*) AS n FROM (SELECT unnest(string_split(segments, '/')) AS term FROM seg) WHERE length(term) >= 2 AND term NOT IN (SELECT term FROM word WHERE df >= 2) GROUP BY term", True))
 def novel_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return segment.novel_words(segment.by_length(d.spans(d.clauses), 6), d.matching)
+    return segment.novel_words(d.cut(d.clauses, {"segments": ("span_len", 6)}), d.matching)
 
 
 _COUNTS_M = base.COUNTS + ",\n" + base.MATCHING
