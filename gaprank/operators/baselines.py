@@ -61,6 +61,48 @@ def best_path(units: list[str], words: dict[str, int], longest: int, total: int
     return out[::-1]
 
 
+class Lattice:
+    """best_path over a whole dictionary: an automaton names the words that end at each unit, so no other string is looked up."""
+
+    def __init__(self, words: dict[str, int], longest: int, total: int):
+        import ahocorasick
+
+        self.own = (words, longest, total)
+        scale = (total or sum(words.values())) + 1
+        self.single = {w: math.log(n / scale) for w, n in words.items() if len(w) == 1 and n}
+        self.unknown = math.log(0.1 / scale)
+        self.tree = ahocorasick.Automaton()
+        for w, n in words.items():
+            if len(w) > 1 and n:
+                self.tree.add_word(w, (len(w), math.log(n / scale)))
+        if len(self.tree):
+            self.tree.make_automaton()
+
+    def __call__(self, units: list[str]) -> list[str]:
+        line, single, unknown = "".join(units), self.single, self.unknown
+        if len(line) != len(units) or not len(self.tree):
+            return best_path(units, *self.own)
+        ends: list = [()] * len(line)
+        for end, word in self.tree.iter(line):
+            ends[end] = (*ends[end], word)
+        best, back = [0.0], [0]
+        for j, u in enumerate(units):
+            top, by = best[j] + single.get(u, unknown), 1
+            for k, log in ends[j]:
+                s = best[j + 1 - k] + log
+                if s > top or (s == top and k < by):
+                    top, by = s, k
+            best.append(top)
+            back.append(by)
+        out, j = [], len(line)
+        while j:
+            out.append(line[j - back[j] : j])
+            j -= back[j]
+        return out[::-1]
+
+
+#: Bytes of a dictionary that a worker turns into an automaton; a larger one is looked up string by string.
+AUTOMATON_BYTES = 32 << 20
 METHODS: dict[str, Callable] = {"fmm": forward, "bmm": backward, "bimm": both_ways, "lattice": best_path}
 
 
@@ -69,7 +111,8 @@ def segment(sents: DataFrame, lexicon: DataFrame, method: str = "fmm", limit: in
     a larger one is joined with the strings of the sentences, and each sentence gets the words that it holds."""
     size = lexicon.agg(F.coalesce(F.max(F.length("term")), F.lit(1)).alias("longest"), F.coalesce(F.sum("df"), F.lit(0)).alias("total")).first()
     longest, total, how = size["longest"], size["total"], METHODS[method]
-    if sizing.bytes_of(lexicon, ("term",)) <= (sizing.BROADCAST_BYTES if limit is None else limit):
+    held = sizing.bytes_of(lexicon, ("term",))
+    if held <= (sizing.BROADCAST_BYTES if limit is None else limit):
         known = lexicon.select("term", "df").toPandas()
         sent = sents.sparkSession.sparkContext.broadcast(dict(zip(known["term"], known["df"].tolist())))
 
@@ -77,8 +120,9 @@ def segment(sents: DataFrame, lexicon: DataFrame, method: str = "fmm", limit: in
             import pyarrow as pa
 
             words = sent.value
+            one = Lattice(words, longest, total) if method == "lattice" and held <= AUTOMATON_BYTES else lambda u: how(u, words, longest, total)
             for b in batches:
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array([how(u, words, longest, total) for u in b.column(1).to_pylist()], pa.list_(pa.string()))], names=["sent_id", "segments"])
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array([one(u) for u in b.column(1).to_pylist()], pa.list_(pa.string()))], names=["sent_id", "segments"])
 
         return sents.select("sent_id", "units").mapInArrow(run, "sent_id string, segments array<string>")
 
