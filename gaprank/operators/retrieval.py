@@ -6,7 +6,6 @@ are counted in the undelimited documents by one pass of a multi-pattern automato
 
 from __future__ import annotations
 
-import re
 import uuid
 from collections.abc import Iterator
 from functools import reduce
@@ -110,6 +109,28 @@ def _in_blocks(coll: DataFrame, wanted: DataFrame, strings: tuple[str, ...], lim
     return out
 
 
+def near_runs(body: str, a: str, b: str) -> int:
+    """Runs of a and b within a window, in either order, counted from the left without overlaps; the widest at each place, a first
+    where both begin there: as a.{0,WINDOW}b|b.{0,WINDOW}a matches, but only places around the longer string are looked at."""
+    rare, other = (a, b) if len(a) >= len(b) else (b, a)
+    n, m, found = len(rare), len(other), []
+    x = body.find(rare)
+    while x >= 0:
+        q = body.rfind(other, x + n, x + n + WINDOW + m)
+        if q >= 0:
+            found.append((x, rare != a, q + m))
+        o = body.find(other, max(0, x - m - WINDOW), x)
+        while o >= 0:
+            found.append((o, other != a, body.rfind(rare, o + m, o + m + WINDOW + n) + n))
+            o = body.find(other, o + 1, x)
+        x = body.find(rare, x + 1)
+    count = end = 0
+    for start, _, stop in sorted(found):
+        if start >= end:
+            count, end = count + 1, stop
+    return count
+
+
 def match_scan(coll: DataFrame, wanted: DataFrame, limit: int = SCAN_BYTES) -> DataFrame:
     """kind, a, b, doc_id, len, tf for every distinct clique that occurs in a document.
 
@@ -131,7 +152,7 @@ def match_scan(coll: DataFrame, wanted: DataFrame, limit: int = SCAN_BYTES) -> D
             for kind, a, b in by[s]:
                 if kind != "U":
                     yield kind, a, b, doc, n, count
-                elif b in found and (near := len(re.findall(f"{a}.{{0,{WINDOW}}}{b}|{b}.{{0,{WINDOW}}}{a}", body))):
+                elif b in found and (near := near_runs(body, a, b)):
                     yield kind, a, b, doc, n, near
 
     fields = (("kind", "string"), ("a", "string"), ("b", "string"), ("doc_id", "long"), ("len", "long"), ("tf", "long"))
@@ -155,6 +176,61 @@ def match_index(postings: DataFrame, wanted: DataFrame, lens: DataFrame) -> Data
     return one.unionByName(two).join(lens.select("doc_id", "len"), "doc_id")
 
 
+def _bits(places: list[int], n: int) -> int:
+    """A number with the given bits of n; one pass, also in a long text."""
+    if n <= 4096:
+        return sum(1 << p for p in places)
+    import numpy as np
+
+    one = np.zeros(n, np.uint8)
+    one[places] = 1
+    return int.from_bytes(np.packbits(one, bitorder="little").tobytes(), "little")
+
+
+def match_lines(lines: DataFrame, wanted: DataFrame, limit: int = SCAN_BYTES) -> DataFrame:
+    """As match_index, for a stated query set: each document (doc_id, segments) is its own small index of the wanted terms, whose
+    positions are the bits of a number, so that no posting is shuffled or repeated for each clique."""
+
+    def build(rows):
+        by: dict[str, list] = {}
+        for kind, a, b in rows:
+            by.setdefault(a, []).append((kind, b))
+        return by, {*by, *(b for _, _, b in rows if b is not None)}
+
+    def matches(made, doc, body, n):
+        by, terms = made
+        near: dict[str, int] = {}
+        places: dict[str, list] = {}
+        for p, w in enumerate(body):
+            if w in terms:
+                places.setdefault(w, []).append(p)
+        at = {w: _bits(ps, n) for w, ps in places.items()}
+        for a, own in at.items():
+            for kind, b in by.get(a, ()):
+                if kind == "T":
+                    yield kind, a, b, doc, n, own.bit_count()
+                    continue
+                other = at.get(b)
+                if other is None:
+                    continue
+                if kind == "O":
+                    hit = own & other >> 1
+                else:
+                    around = near.get(b)
+                    if around is None:
+                        around = 0
+                        for k in range(1, WINDOW + 1):
+                            around |= other << k | other >> k
+                        near[b] = around
+                    hit = own & around
+                if hit:
+                    yield kind, a, b, doc, n, hit.bit_count()
+
+    fields = (("kind", "string"), ("a", "string"), ("b", "string"), ("doc_id", "long"), ("len", "long"), ("tf", "long"))
+    coll = lines.select("doc_id", F.col("segments").alias("body"), F.size("segments").alias("len"))
+    return _in_blocks(coll, wanted.select("kind", "a", "b").distinct(), ("a", "b"), limit, fields, build, matches)
+
+
 def score(found: DataFrame, wanted: DataFrame, coll: DataFrame, model: str = "sd", mu: float = MU, mix: dict[int, float] | None = None) -> DataFrame:
     """qid, doc_id, score of documents with at least one clique; cliques that a document lacks count their background.
 

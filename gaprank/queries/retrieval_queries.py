@@ -113,13 +113,13 @@ hit AS (
 
 def _index_scores(model: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        """Scores from an inverted index of the documents' words."""
+        """Scores from positions of the documents' words, indexed document by document for the stated topics."""
         d = shared(spark, sf_dir)
         words = F.filter(F.split(F.lower("text"), r"[^\p{L}]+"), lambda x: x != "")
         lines = table(spark, sf_dir, "documents").select("doc_id", words.alias("segments"))
         sizes = lines.select("doc_id", F.size("segments").alias("len"))
         wanted = retrieval.cliques(workloads.queries_of(d, "gold"), model)
-        return retrieval.score(retrieval.match_index(retrieval.index(lines), wanted, sizes), wanted, sizes, model)
+        return retrieval.score(retrieval.match_lines(lines, wanted), wanted, sizes, model)
 
     return run
 
