@@ -88,7 +88,7 @@ def test_hinge_in_rows(data, odd):
 
 
 #: Queries that shuffled gaps before: keyed by their place, by the parts of words, or to collect them again.
-NARROW = "gold_grades adjudicated_grades".split()
+NARROW = "gold_grades adjudicated_grades annotator_agreement".split()
 
 
 @pytest.mark.parametrize("name", NARROW)
