@@ -88,7 +88,7 @@ def test_hinge_in_rows(data, odd):
 
 
 #: Queries that shuffled gaps before: keyed by their place, by the parts of words, or to collect them again.
-NARROW = "gold_grades adjudicated_grades annotator_agreement boundary_precision gold_by_lang rank_precision_dict rank_precision_mi rank_precision_strict cut_tree cut_tree_arrow gold_two_class granularity_levels novel_words rank_precision rank_precision_dts rank_precision_freq segments_depth segments_len2".split()
+NARROW = "gold_grades adjudicated_grades annotator_agreement boundary_precision gold_by_lang rank_precision_dict rank_precision_mi rank_precision_strict cut_tree cut_tree_arrow gold_two_class granularity_levels novel_words rank_precision rank_precision_dts rank_precision_freq segments_depth segments_len2 segments_len3".split()
 
 
 @pytest.mark.parametrize("name", NARROW)
