@@ -96,3 +96,9 @@ def test_gaps_are_not_shuffled(spark, sf, name):
     plan = library.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString().split("InMemoryRelation")[0]
     assert not any(k in plan for k in ("head#", "tail#", "collect_list", "Window ["))
     assert not any("Exchange hashpartitioning" in x and "ix#" in x for x in plan.splitlines())
+
+
+def test_held_out_ids_are_broadcast(data):
+    """The clauses themselves aren't shuffled a second time to leave the other test sets out."""
+    plan = data.parts["training"]._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin [sent_id" in plan and "SortMergeJoin" not in plan
