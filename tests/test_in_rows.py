@@ -98,7 +98,12 @@ def test_gaps_are_not_shuffled(spark, sf, name):
     assert not any("Exchange hashpartitioning" in x and "ix#" in x for x in plan.splitlines())
 
 
-def test_held_out_ids_are_broadcast(data):
-    """The clauses themselves aren't shuffled a second time to leave the other test sets out."""
-    plan = data.parts["training"]._jdf.queryExecution().executedPlan().toString()
-    assert "BroadcastHashJoin [sent_id" in plan and "SortMergeJoin" not in plan
+def test_held_out_ids_are_broadcast(spark, sf):
+    """The clauses themselves aren't shuffled a second time to leave the other test sets out, however small Spark's own limit is."""
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = Data(spark, sf).parts["training"]._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
