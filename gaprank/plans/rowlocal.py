@@ -99,15 +99,15 @@ def strengths(f: dict, weights: list) -> object:
     return rounded(total)
 
 
-#: Rounds of jumps after which a stack finishes what is left.
+#: Rounds of jumps after which a stack finishes the sentences that are left.
 ROUNDS = 64
 
 
 def trees(ias, gaps) -> tuple:
     """lo, hi, depth of the nodes of the gaps of sentences, one after the other, as tree.nodes gives them.
 
-    Gaps jump to the nearest weaker ones all at once, along the jumps of those they meet; a slice in which some need many
-    jumps is finished sentence by sentence.
+    Gaps jump to the nearest weaker ones all at once, along the jumps of those they meet. A gap beside a long run of equal ones
+    needs as many jumps: its sentence, and no other of the slice, is finished by a stack.
     """
     import numpy as np
 
@@ -116,21 +116,22 @@ def trees(ias, gaps) -> tuple:
     stop = start + np.repeat(gaps, gaps)
     hi, lo = np.arange(1, n + 1), np.arange(-1, n - 1)
 
-    def jumped(to, inside, further) -> bool:
+    def jumped(to, inside, further):
+        """Gaps that are not there yet."""
         left = np.flatnonzero(inside(to, slice(None)))
         left = left[further(to[left], left)]
         for _ in range(ROUNDS):
             if not len(left):
-                return True
+                break
             to[left] = to[to[left]]
             left = left[inside(to[left], left)]
             left = left[further(to[left], left)]
-        return not len(left)
+        return left
 
-    done = jumped(hi, lambda to, i: to < stop[i], lambda to, i: ias[to] >= ias[i]) and jumped(lo, lambda to, i: to >= start[i], lambda to, i: ias[to] > ias[i])
-    if not done:
-        found = [x for a, g in zip((np.cumsum(gaps) - gaps).tolist(), gaps.tolist()) for x in tree.nodes(ias[a : a + g].tolist(), g + 1)]
-        return tuple(np.array(found, np.int32).reshape(-1, 3).T)
+    late = jumped(hi, lambda to, i: to < stop[i], lambda to, i: ias[to] >= ias[i]), jumped(lo, lambda to, i: to >= start[i], lambda to, i: ias[to] > ias[i])
+    for a, z in sorted({(int(start[i]), int(stop[i])) for i in np.concatenate(late).tolist()}):
+        own = np.array(tree.nodes(ias[a:z].tolist(), z - a + 1), np.int64)
+        lo[a:z], hi[a:z] = own[:, 0] + a - 1, own[:, 1] + a - 1
     left, right = lo >= start, hi < stop
     up = np.where(left & ~right, lo, np.where(right, hi, -1))
     both = np.flatnonzero(left & right)

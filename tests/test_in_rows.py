@@ -43,6 +43,14 @@ def test_trees_equal_the_stack(monkeypatch):
     assert list(zip(*(x.tolist() for x in rowlocal.trees(falling, np.array([5001]))))) == tree.nodes(falling.tolist(), 5002)
 
 
+def test_a_run_of_equal_gaps_holds_up_its_own_sentence_only(monkeypatch):
+    seen, nodes = [], tree.nodes
+    monkeypatch.setattr(tree, "nodes", lambda ias, n: seen.append(n) or nodes(ias, n))
+    ias, gaps = np.array([3.0, 1.0, 2.0, *[5.0] * 500, 4.0, 2.0, 1.0]), np.array([3, 501, 2])
+    got = list(zip(*(x.tolist() for x in rowlocal.trees(ias, gaps))))
+    assert seen == [502] and got == [x for a, g in ((0, 3), (3, 501), (504, 2)) for x in nodes(ias[a : a + g].tolist(), g + 1)]
+
+
 def test_rounding_is_that_of_sql():
     assert rowlocal.rounded(np.array([0.0078125, -0.0078125, 0.0])).tolist() == [0.007813, -0.007813, 0.0]
 
