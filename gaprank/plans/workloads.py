@@ -73,13 +73,17 @@ class Data:
     def unigrams(self) -> DataFrame:
         return self._kept("unigrams", lambda: stats.unigrams_of(self.bigrams))
 
+    @property
+    def counted(self) -> DataFrame:
+        return self._kept("counted", lambda: stats.counted(self.statistics))
+
     @property
     def bigrams(self) -> DataFrame:
-        return self._kept("bigrams", lambda: stats.bigrams(text.sentences(self.statistics)))
+        return self._kept("bigrams", lambda: self.counted.filter("y IS NOT NULL").select("x", "y", F.col("n").alias("r_xy")))
 
     @property
     def words(self) -> DataFrame:
-        return self._kept("words", lambda: lexicon.word_counts(self.statistics))
+        return self.counted.filter("y IS NULL").select(F.col("x").alias("term"), F.length("x").alias("len"), F.col("n").alias("df"))
 
     @property
     def lexicon(self) -> DataFrame:

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gaprank import queries as library
-from gaprank.operators import features, gold, metrics, ranker, segment, sizing, text, tree
+from gaprank.operators import features, gold, lexicon, metrics, ranker, segment, sizing, stats, text, tree
 from gaprank.plans import rowlocal
 from gaprank.plans.workloads import FIXED, Data
 
@@ -80,6 +80,15 @@ def test_assessors_in_rows(data, odd):
     assert metrics.agreement_of(gold.grade_rows(odd, data.words, gold.ASSESSORS), list(gold.ASSESSORS)).first() == metrics.agreement(every).first()
 
 
+@pytest.mark.parametrize("held", [200_000, 3])
+def test_counts_of_one_pass(monkeypatch, data, odd, held):
+    monkeypatch.setattr(stats, "HELD", held)
+    got = stats.counted(odd.union(odd))
+    assert rows_of(got.filter("y IS NOT NULL").withColumnRenamed("n", "r_xy")) == rows_of(stats.bigrams(text.sentences(odd.union(odd))))
+    assert rows_of(got.filter("y IS NULL").select("x", "n")) == rows_of(lexicon.word_counts(odd.union(odd)).select(F.col("term").alias("x"), F.col("df").alias("n")))
+    assert data.words.dtypes == lexicon.word_counts(odd).dtypes and data.bigrams.dtypes == stats.bigrams(text.sentences(odd)).dtypes
+
+
 def test_tables_beyond_the_limit(monkeypatch, data, odd):
     cuts = {"a": ("span_len", 2), "b": ("depth", 2)}
     make = lambda: [data.graded(odd), data.inverted(odd), data.cut(odd, cuts), metrics.boundaries(data.bounded(odd), [2, 5]), data.nodes(odd)]
