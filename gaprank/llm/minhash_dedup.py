@@ -8,8 +8,9 @@ Plan. Documents with equal shingle sets form a class, and only class representat
 of a band doesn't list its pairs: (1) each member is compared with one member of the bucket, and what the
 exact sets confirm is merged into components; (2) buckets that hold several components still are compared across
 components by sketch, in blocks, and the documents that may link across form clusters; (3) a cluster is compared by
-its exact sets, again in blocks. Tasks pass on links that join something only, never pairs, so what leaves a
-task is no more than its rows, and no link between components that meet in a bucket is left out.
+its exact sets, again in blocks: pairs that share a band, and no others that happen to stand in the same cluster. Tasks pass on
+links that join something only, never pairs, so what leaves a task is no more than its rows, and no link between components
+that meet in a bucket is left out, however large the bucket is and however it is parted.
 
 """
 
@@ -228,8 +229,8 @@ def near_duplicates(
     mixed = _parted(_mixed(met, known), sets, percent).join(reps.select("key", "sketch"), "key")
     likely = stored(_blocks(mixed, "bucket", F.count("*") / BLOCK).mapInArrow(_likely(most), "u long, v long"), "likely")
     clusters = components(likely).toDF("key", "cluster")
-    full = clusters.join(reps.select("key", "sketch", "n_shingles"), "key").join(known.toDF("key", "component"), "key", "left").join(sets, "key")
-    full = full.select("cluster", "key", F.coalesce("component", "key").alias("component"), "sketch", "set", "n_shingles")
+    full = clusters.join(reps.select("key", "sketch", "bands", "n_shingles"), "key").join(known.toDF("key", "component"), "key", "left").join(sets, "key")
+    full = full.select("cluster", "key", F.coalesce("component", "key").alias("component"), "sketch", "bands", "set", "n_shingles")
     size = F.greatest(F.count("*") / BLOCK, F.sum("n_shingles") / BLOCK_SHINGLES)
     links = _blocks(full, "cluster", size).mapInArrow(_links(most, percent), "u long, v long")
     last = stored(components(stored(links, "links").union(known)), "classes")
@@ -356,7 +357,8 @@ def _likely(most: int):
 
 
 def _links(most: int, percent: int):
-    """Links between components that the exact sets confirm: those that join components not joined so far in the group."""
+    """Links between components that the exact sets confirm, of pairs with a band in common: those that join components not
+    joined so far in the group. Pairs without one would depend on what else is in their cluster."""
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -370,9 +372,10 @@ def _links(most: int, percent: int):
             owner = np.repeat(np.arange(len(size)), size)
             order = np.argsort(items, kind="stable")
             items_sorted, owner = items[order], owner[order]
-            made, forest = [], Forest()
+            made, forest, bands = [], Forest(), _rows_of(t, "bands")
             for i, js in _near(_rows_of(t, "sketch"), component, own, t.column("p")[0].as_py(), t.column("q")[0].as_py(), most):
                 ci = int(component[i])
+                js = js[(bands[js] == bands[i]).any(axis=1)]
                 js = [j for j in js.tolist() if forest.find(int(component[j])) != forest.find(ci)]
                 if not js:
                     continue

@@ -62,3 +62,23 @@ def test_pipeline_stage_does_not_depend_on_hot(spark, monkeypatch, sf):
     want = sorted(map(tuple, corpus_pipeline.near_duplicates(spark, docs, sf).collect()))
     monkeypatch.setattr(minhash_dedup, "HOT", 2)
     assert sorted(map(tuple, corpus_pipeline.near_duplicates(spark, docs, sf).collect())) == want
+
+
+@pytest.mark.parametrize("hot", [1, 8192])
+def test_links_need_a_band_of_their_own(spark, monkeypatch, sf, hot):
+    """1 and 3 are alike but share no band; 2 is unlike them, and shares a band and, by chance, a sketch with each. Whether 1 and 3 met
+    in one cluster depended on the size of the buckets."""
+    monkeypatch.setattr(minhash_dedup, "HOT", hot)
+    word = lambda name, n: " ".join(f"{name}{i}" for i in range(n))
+    texts = {1: word("a", 100) + " x", 2: word("b", 100), 3: word("a", 100) + " y", 4: word("c", 100), 5: word("d", 100), 6: word("d", 100) + " z"}
+    own = {1: [10, 1], 2: [10, 20], 3: [3, 20], 4: [10, 4], 5: [5, 50], 6: [6, 50]}
+    far = {k: (1 << 62) - 1 if k == 4 else 0 for k in texts}
+
+    def signed(df, *a):
+        rows = [(k, 97 if k in (1, 3, 6) else 96, bytes([k]) * 16, own[k], [far[k]] * minhash_dedup.SKETCH_WORDS) for k in texts]
+        return spark.createDataFrame(rows, minhash_dedup.SIGNED)
+
+    monkeypatch.setattr(minhash_dedup, "signatures", signed)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in near_duplicates(docs).collect()}
+    assert got == {1: 1, 2: 2, 3: 3, 4: 4, 5: 5, 6: 5}
