@@ -189,4 +189,5 @@ def long_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("gold_by_lang", with_(base.COUNTS + ",\n" + base.grades_cte("clause"), "SELECT lang, grade, count(*) AS n FROM grade JOIN clause USING (sent_id) GROUP BY lang, grade"))
 def gold_by_lang(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = shared(spark, sf_dir)
-    return gold.grades(d.clauses, d.words).join(d.clauses.select("sent_id", "lang"), "sent_id").groupBy("lang", "grade").agg(F.count("*").alias("n"))
+    spoken = d.clauses.select(F.col("lang").alias("sent_id"), "clause")  # a gap needs its clause's language only, so that names its clause
+    return gold.grades(spoken, d.words).groupBy(F.col("sent_id").alias("lang"), "grade").agg(F.count("*").alias("n"))

@@ -115,6 +115,11 @@ def test_gaps_are_not_shuffled(spark, sf, name):
     assert not any("Exchange hashpartitioning" in x and "ix#" in x for x in plan.splitlines())
 
 
+def test_languages_travel_with_their_clauses(spark, sf):
+    plan = library.QUERIES["gold_by_lang"](spark, sf)._jdf.queryExecution().optimizedPlan().toString().split("InMemoryRelation")[0]
+    assert "Join" not in plan
+
+
 def test_held_out_ids_are_broadcast(spark, sf):
     """The clauses themselves aren't shuffled a second time to leave the other test sets out, however small Spark's own limit is."""
     was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
